@@ -99,8 +99,9 @@ def to_batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], f.type) for k, f in enumerate(schema)], schema=schema)
 
 
-def arrow_schema(ddl: str) -> pa.Schema:
-    from pyspark.sql.pandas.types import to_arrow_schema
-    from pyspark.sql.types import StructType
+_ARROW = {"long": pa.int64(), "int": pa.int32(), "double": pa.float64(), "float": pa.float32(), "string": pa.string(), "boolean": pa.bool_(), "binary": pa.binary(), "array<string>": pa.list_(pa.string()), "array<int>": pa.list_(pa.int32()), "array<long>": pa.list_(pa.int64())}
+
 
-    return to_arrow_schema(StructType.fromDDL(ddl))
+def arrow_schema(ddl: str) -> pa.Schema:
+    """The Arrow form of a flat DDL schema; works in workers, where no session is."""
+    return pa.schema([(name, _ARROW[kind]) for name, kind in (x.strip().split(" ", 1) for x in ddl.split(","))])
