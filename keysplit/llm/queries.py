@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, context_tree, decontaminate, packing, simhash, suffixes, token_counts
+from . import common, context_tree, decontaminate, language_id, media, packing, simhash, suffixes, token_counts
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_docs(spark, sf_dir))
 
 
+def op3_progressive_jpeg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.read_back(media.store(_docs(spark, sf_dir)))
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.judge(_docs(spark, sf_dir), common.table(spark, sf_dir, "benchmark"))
 
@@ -39,14 +43,20 @@ def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.counted(_docs(spark, sf_dir), common.scratch_path(spark, "token-counts"))
 
 
+def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(_docs(spark, sf_dir))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_packing": op2_packing,
+        "op3_progressive_jpeg": op3_progressive_jpeg,
         "op4_decontamination": op4_decontamination,
         "op5_context_tree": op5_context_tree,
         "op7_simhash": op7_simhash,
         "op8_suffix_dedup": op8_suffix_dedup,
         "op9_token_counts": op9_token_counts,
+        "op10_language_id": op10_language_id,
     }
 
 
