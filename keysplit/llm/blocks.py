@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 
 from . import common
 
-SIZE = 8 << 20
+SIZE = 4 << 20
 
 
 def packed(value: object) -> bytes:

@@ -64,6 +64,19 @@ def doubled(data: bytes, at: np.ndarray, first: np.ndarray | None = None) -> np.
     return x ^ (x >> np.uint64(29)) + np.roll(b, 1, axis=1)
 
 
+def _least(data: bytes, start: int, many: int) -> np.ndarray:
+    """For each of the windows over ``many`` positions from ``start``: where its least hash is, counted from there."""
+    words = np.ndarray((many + GRAM - 8,), "<u8", data, start, (1,)) * np.uint64(0x9E3779B97F4A7C15)
+    h = (words[:many] ^ (words[8 : many + 8] >> np.uint64(23))) * np.uint64(0xC2B2AE3D27D4EB4F)
+    h &= np.uint64(0xFFFFFFFF00000000)
+    h |= np.arange(many, dtype=np.uint64)
+    grid = np.concatenate([h, np.full(-many % WINDOW, np.uint64(2**64 - 1))]).reshape(-1, WINDOW)
+    left = np.minimum.accumulate(grid, axis=1).ravel()
+    right = np.minimum.accumulate(grid[:, ::-1], axis=1)[:, ::-1].ravel()
+    m = many - WINDOW + 1
+    return (np.minimum(right[:m], left[WINDOW - 1 : WINDOW - 1 + m]) & np.uint64(0xFFFFFFFF)).astype(np.int64)
+
+
 def anchors(data: bytes, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Anchor positions, rising, and the first position each stands for (they stand for runs of positions).
 
@@ -72,23 +85,17 @@ def anchors(data: bytes, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarr
     n = len(data)
     if n < SPAN:
         return np.empty(0, np.int64), np.empty(0, np.int64)
-    words = np.ndarray((n - 7,), "<u8", data, strides=(1,))
-    mixed = words * np.uint64(0x9E3779B97F4A7C15)
-    h = (mixed[: n - GRAM + 1] ^ (mixed[8 : n - GRAM + 9] >> np.uint64(23))) * np.uint64(0xC2B2AE3D27D4EB4F)
-    h &= np.uint64(0xFFFFFFFF00000000)
-    h |= np.arange(len(h), dtype=np.uint64)
-    pad = -len(h) % WINDOW
-    grid = np.concatenate([h, np.full(pad, np.uint64(2**64 - 1))]).reshape(-1, WINDOW)
-    left = np.minimum.accumulate(grid, axis=1).ravel()
-    right = np.minimum.accumulate(grid[:, ::-1], axis=1)[:, ::-1].ravel()
-    m = len(h) - WINDOW + 1
-    least = (np.minimum(right[:m], left[WINDOW - 1 : WINDOW - 1 + m]) & np.uint64(0xFFFFFFFF)).astype(np.int64)
+    m = n - GRAM - WINDOW + 2  # windows
+    least = np.empty(m, np.int32)
+    for a in range(0, m, 1 << 18):
+        b = min(m, a + (1 << 18))
+        least[a:b] = a + _least(data, a, b - a + WINDOW - 1)[: b - a]
     change = np.zeros(n + 1, np.int8)
     long = ends - starts >= SPAN
     change[starts[long]] += 1
     change[ends[long] - SPAN + 1] -= 1
     at = np.flatnonzero(np.cumsum(change[:n], dtype=np.int8) > 0)
-    of = least[at]
+    of = least[at].astype(np.int64)
     new = np.flatnonzero(np.concatenate([[True], (np.diff(of) != 0) | (np.diff(at) != 1)])) if len(at) else at
     return of[new], at[new]
 
