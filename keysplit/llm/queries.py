@@ -7,13 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, context_tree, decontaminate, language_id, media, packing, simhash, suffixes, token_counts
+from . import common, context_tree, decontaminate, language_id, media, packing, personal, simhash, suffixes, token_counts, toxicity
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return common.table(spark, sf_dir, "documents")
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.scored(_docs(spark, sf_dir), common.table(spark, sf_dir, "labels"))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_docs(spark, sf_dir))
 
@@ -30,6 +34,10 @@ def op5_context_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return context_tree.score(_docs(spark, sf_dir))
 
 
+def op6_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return personal.find(_docs(spark, sf_dir)).drop("mark")
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(_docs(spark, sf_dir))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -49,10 +57,12 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_toxicity": op1_toxicity,
         "op2_packing": op2_packing,
         "op3_progressive_jpeg": op3_progressive_jpeg,
         "op4_decontamination": op4_decontamination,
         "op5_context_tree": op5_context_tree,
+        "op6_personal_data": op6_personal_data,
         "op7_simhash": op7_simhash,
         "op8_suffix_dedup": op8_suffix_dedup,
         "op9_token_counts": op9_token_counts,
