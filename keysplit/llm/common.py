@@ -105,3 +105,19 @@ _ARROW = {"long": pa.int64(), "int": pa.int32(), "double": pa.float64(), "float"
 def arrow_schema(ddl: str) -> pa.Schema:
     """The Arrow form of a flat DDL schema; works in workers, where no session is."""
     return pa.schema([(name, _ARROW[kind]) for name, kind in (x.strip().split(" ", 1) for x in ddl.split(","))])
+
+
+def filtered(df: DataFrame, keep: Callable[[pa.RecordBatch], list[bool]]) -> DataFrame:
+    """The rows, with all their columns, that ``keep`` says stay; it sees slices of bounded size."""
+    ship(df.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, 2048):
+                yield part.filter(pa.array(keep(part), pa.bool_()))
+
+    return df.mapInArrow(run, df.schema)
+
+
+def text_of(batch: pa.RecordBatch) -> list[str | None]:
+    return batch.column(batch.schema.get_field_index("text")).to_pylist()

@@ -104,6 +104,10 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFra
 
 def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated: hit words make up a twentieth or more."""
+    return _judged(scan(docs, benchmark, window).select("doc_id", "n_words", "hit", "items"), "doc_id")
+
+
+def _judged(scanned: DataFrame, key: str) -> DataFrame:
     def rows(ids, n_words, masks, items):
         out = []
         for i, n, m, found in zip(ids, n_words, masks, items, strict=True):
@@ -111,7 +115,7 @@ def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFr
             out.append((i, n, n_hit, len(found), hashlib.sha256(",".join(found).encode()).hexdigest(), n_hit > 0 and 20 * n_hit >= n))
         return out
 
-    return common.by_rows(scan(docs, benchmark, window).select("doc_id", "n_words", "hit", "items"), "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean", rows, 4096)
+    return common.by_rows(scanned, f"{key} long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean", rows, 4096)
 
 
 def without_spans(text: str | None, mask: np.ndarray) -> str | None:
@@ -127,3 +131,27 @@ def without_spans(text: str | None, mask: np.ndarray) -> str | None:
         kept.append(data[at : starts[a]])
         at = ends[b - 1]
     return (b"".join(kept) + data[at:]).decode()
+
+
+def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+    """The rows, whole, that are not contaminated."""
+    slices = _slices(benchmark)
+    if len(slices) > 1:  # hits of a text add up over slices; the verdict is the same for equal texts
+        mark = F.xxhash64(F.col("text").cast("string"))
+        verdict = F.xxhash64("text").alias("of_mark")
+        bad = _judged(scan(docs, benchmark, window).select(verdict, "n_words", "hit", "items"), "of_mark").filter("contaminated").select("of_mark").distinct()
+        return docs.withColumn("of_mark", mark).join(bad, "of_mark", "left_anti").select(*docs.columns)
+    shared = docs.sparkSession.sparkContext.broadcast(slices[0])
+    made: dict[int, Windows] = {}
+
+    def keep(part) -> list[bool]:
+        if not made:
+            made[0] = Windows(shared.value, window)
+        out = []
+        for text in common.text_of(part):
+            ws = words(text)
+            n = int(made[0].hits(ws)[0].sum())
+            out.append(not (n > 0 and 20 * n >= len(ws)))
+        return out
+
+    return common.filtered(docs, keep)

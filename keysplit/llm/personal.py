@@ -19,6 +19,7 @@ from __future__ import annotations
 import hashlib
 import re
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -193,3 +194,34 @@ def masked(text: str | None, spans_of: str) -> str | None:
         elif -b > at:  # what stands out beyond an overlap goes too
             at = -b
     return "".join([*out, text[at:]])
+
+
+def mask(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+    """All rows, with every span of ``text`` replaced by its kind in brackets (and n_chars, if there, to match)."""
+    scanned = common.settled(_scan(docs), "mentions")
+    accepted = _accepted(_graph(scanned), rounds)
+    names, types, text = docs.columns, dict(docs.dtypes), docs.schema
+    more = None
+    if accepted.limit(1).count():
+        part = F.split(F.col("m"), "\t")
+        loose = scanned.select("mark", F.explode("mentions").alias("m")).filter("m like '0%'").select("mark", part[1].alias("kind"), F.concat_ws(":", part[1], part[2], part[3]).alias("span"), part[4].alias("instance"))
+        more = loose.join(accepted, ["kind", "instance"]).groupBy("mark").agg(F.concat_ws(",", F.collect_set("span")).alias("added_spans")).withColumnRenamed("mark", "of_mark")
+    own = docs.select(*names, F.xxhash64(F.col("text").cast("string")).alias("of_mark"))
+    own = own.join(more, "of_mark", "left").select(*names, "added_spans") if more is not None else own.select(*names, F.lit(None).cast("string").alias("added_spans"))
+
+    def run(batches):
+        for batch in batches:
+            for part in common.slices(batch, 2048):
+                added = part.column(part.num_columns - 1).to_pylist()
+                new = []
+                for t, a in zip(common.text_of(part), added, strict=True):
+                    both = [x for x in (spans(seeds(t)) if t else "", a or "") if x]
+                    new.append(masked(t, ",".join(both)))
+                columns = [part.column(k) for k in range(len(names))]
+                columns[names.index("text")] = pa.array(new, columns[names.index("text")].type)
+                if "n_chars" in names and types["n_chars"] in ("bigint", "int"):
+                    k = names.index("n_chars")
+                    columns[k] = pa.array([c if t == u else len(u or "") for c, t, u in zip(columns[k].to_pylist(), common.text_of(part), new, strict=True)], columns[k].type)
+                yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    return own.mapInArrow(run, text)

@@ -151,11 +151,36 @@ def _ball(hot: DataFrame) -> DataFrame:
     return near.join(least, "mid").filter("fp <> a").select("a", F.col("fp").alias("b")).distinct()
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 4) -> DataFrame:
-    """doc_id, fp (signed) and component_id (smallest doc_id reachable through links) of every row."""
+def _classes(docs: DataFrame, shingle: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, fp) of every row; (fp, root, component_id) of every fingerprint."""
     marked = common.settled(fingerprints(docs, shingle), "simhash-fp")
     distinct = common.settled(marked.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "simhash-distinct")
     joined = components(links(distinct.select("fp")))  # node, root: of linked fingerprints only
     rooted = distinct.join(joined.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    return marked.join(rooted.join(least, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    return marked, rooted.join(least, "root").select("fp", "root", "component_id")
+
+
+def near_duplicates(docs: DataFrame, shingle: int = 4) -> DataFrame:
+    """doc_id, fp (signed) and component_id (smallest doc_id reachable through links) of every row."""
+    marked, classes = _classes(docs, shingle)
+    return marked.join(classes.select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+
+
+def representatives(docs: DataFrame, shingle: int = 4) -> DataFrame:
+    """One whole row of each group of near-duplicates: the one of the smallest doc_id.
+
+    Of rows that repeat that doc_id one stays; of groups without any doc_id one row stays each.
+    """
+    marked, classes = _classes(docs, shingle)
+    classes = common.settled(classes, "simhash-classes")
+    kept = common.settled(marked.filter("doc_id is not null").join(classes, "fp").filter("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n")), "simhash-kept")
+    out = docs.join(kept.select("doc_id").hint("shuffle_hash"), "doc_id", "left_semi").select(*docs.columns)
+    if kept.filter("n > 1").limit(1).count():
+        out = out.dropDuplicates(["doc_id"])
+    if classes.filter("component_id is null").limit(1).count():
+        nameless = common.by_rows(common.texts(docs.filter("doc_id is null")).select("text"), "text string, fp long", lambda ts: [(t, signed(fingerprint(t, shingle))) for t in ts])
+        chosen = nameless.join(classes.filter("component_id is null").select("fp", "root"), "fp").groupBy("root").agg(F.min("text").alias("text")).select(F.coalesce("text", F.lit("")).alias("of_text"))
+        rest = docs.filter("doc_id is null").withColumn("of_text", F.coalesce(F.col("text"), F.lit(""))).join(chosen, "of_text", "left_semi")
+        out = out.unionByName(rest.dropDuplicates(["of_text"]).select(*docs.columns))
+    return out

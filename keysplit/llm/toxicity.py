@@ -232,3 +232,9 @@ def scored(docs: DataFrame, labels: DataFrame, held_mod: int = 3, held_rest: int
                 yield common.to_batch([(i, h, s, int(s >= THRESHOLD)) for i, h, s in zip(ids, held, scores, strict=True)], schema)
 
     return common.texts(docs).withColumn("held", common.remainder(held_mod) == held_rest).mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
+
+
+def ordinary(docs: DataFrame, labels: DataFrame, held_mod: int = 3, held_rest: int = 1) -> DataFrame:
+    """The rows, whole, that are not predicted toxic."""
+    shared = docs.sparkSession.sparkContext.broadcast(fit(sample(docs, labels, held_mod, held_rest)))
+    return common.filtered(docs, lambda part: [not shared.value or shared.value.score(t) < THRESHOLD for t in common.text_of(part)])
