@@ -150,14 +150,14 @@ for _kind in ("intersect", "except"):
     _node(f"{_kind}_local", lambda s, k=_kind: SetOp("o", k, Select("x", s, {"src": "src", "dst": "dst"}, "len > 49 AND t < 900"), Select("y", s, {"src": "src", "dst": "dst"}, "len > 49 AND t >= 900")), FULL, sql.on_l(f"SELECT src, dst FROM pkt WHERE len > 49 AND t < 900 {_kind.upper()} SELECT src, dst FROM pkt WHERE len > 49 AND t >= 900"))
 _node(
     "window_lag_local",
-    lambda s: Select("w2", Windowed("w", Select("w0", s, {c: c for c in sets.PKT_L}), ("src", "dst"), ("t", "seq", "len", "sport", "dport", "flags"), {"gap": "t - lag(t)", "place": "rank()"}), {"src": "src", "dst": "dst", "t": "t", "len": "len", "place": "place"}),
+    lambda s: Select("w2", Windowed("w", Select("w0", s, {c: c for c in sets.PKT_L}), ("src", "dst"), ("t", "seq", "len", "sport", "dport", "flags"), {"before": "lag(t)", "place": "rank()"}), {"src": "src", "dst": "dst", "t": "t", "len": "len", "gap": "t - before", "place": "place"}),
     FULL,
-    sql.on_l("SELECT src, dst, t, len, CAST(rank() OVER (PARTITION BY src, dst ORDER BY t, seq, len, sport, dport, flags) AS INTEGER) AS place FROM pkt"),
+    sql.on_l("SELECT src, dst, t, len, t - lag(t) OVER w AS gap, CAST(rank() OVER w AS INTEGER) AS place FROM pkt WINDOW w AS (PARTITION BY src, dst ORDER BY t, seq, len, sport, dport, flags)"),
 )
 _node("topk_two_phase", lambda s: TopK("k", Select("x", s, _S | {"seq": "seq", "sport": "sport", "dport": "dport"}), ("len desc", "t desc", "seq desc", "src", "dst", "sport", "dport"), 25), NAIVE, sql.on_l("SELECT src, dst, t, len, seq, sport, dport FROM pkt ORDER BY len DESC, t DESC, seq DESC, src, dst, sport, dport LIMIT 25"))
 
 
-@query("sliding_by_panes", sql.on_l("SELECT p + k AS w, src, CAST(sum(n) AS BIGINT) AS n_bytes FROM (SELECT t // 90 AS p, src, sum(len) AS n FROM pkt GROUP BY ALL), range(4) r(k) GROUP BY ALL"))
+@query("sliding_by_panes", sql.on_l("SELECT p + off AS w, src, CAST(sum(n) AS BIGINT) AS n_bytes FROM (SELECT t // 90 AS p, src, sum(len) AS n FROM pkt GROUP BY ALL), range(4) r(off) GROUP BY ALL"))
 def sliding_by_panes(spark, sf_dir):
     """Windows of four panes, one pane apart: each pane is summed once and counted to the windows it is in."""
     panes = answer(spark, sf_dir, QuerySet(Aggregate("panes", sets.stream(), {"p": "t div 90", "src": "src"}, {"n": ("sum", "len")})), FULL)
@@ -185,7 +185,12 @@ _subsuper("subsuper_avg", {"mean_len": ("avg", "len")}, "CAST(sum(len) AS DOUBLE
 _subsuper("subsuper_bits", {"o": ("bit_or", "flags"), "a": ("bit_and", "flags + 64"), "x": ("bit_xor", "len"), "every": ("bool_and", "len > 0"), "some": ("bool_or", "len > 49")}, "bit_or(flags) AS o, bit_and(flags + 64) AS a, bit_xor(len) AS x, bool_and(len > 0) AS every, bool_or(len > 49) AS some")
 _subsuper("subsuper_distinct", {"n_src": ("count_distinct", "src")}, "count(DISTINCT src) AS n_src")
 _subsuper("subsuper_first_last", {"first_seq": ("min_by", "seq|t * 1000000 + seq"), "last_seq": ("max_by", "seq|t * 1000000 + seq")}, "arg_min(seq, t * 1000000 + seq) AS first_seq, arg_max(seq, t * 1000000 + seq) AS last_seq")
-_subsuper("subsuper_lists", {"ports": ("collect_set", "dport")}, "list_sort(list(DISTINCT dport)) AS ports")
+
+
+@query("subsuper_lists", sql.on_l("SELECT dst, sport, array_to_string(list_sort(list(DISTINCT dport)), ',') AS ports FROM pkt GROUP BY ALL"))
+def subsuper_lists(spark, sf_dir):
+    qs = QuerySet(Aggregate("g", sets.stream(), {"dst": "dst", "sport": "sport"}, {"ports": ("collect_set", "dport")}))
+    return answer(spark, sf_dir, qs, OPTIMISED).select("dst", "sport", F.array_join(F.col("ports").cast("array<string>"), ",").alias("ports"))
 
 
 @query("subsuper_var", sql.on_l("SELECT dst, sport, CAST(round(var_pop(len) * 1000) AS BIGINT) AS var_milli, CAST(round(stddev_pop(len) * 1000) AS BIGINT) AS dev_milli, CAST(round(covar_pop(len, t) * 10) AS BIGINT) AS cov_deci FROM pkt GROUP BY ALL"))
@@ -287,9 +292,9 @@ _EXPRS = [
 
 
 def _reconciled(name: str, cases: list) -> None:
-    cols = ["n", "one", "other", "both"]
+    cols = ["n", "one", "other", "meeting"]
     rows = [(k, shown(frozenset(p)), shown(frozenset(q)), shown(frozenset(r))) for k, (p, q, r) in enumerate(cases)]
-    query(name, sql.values(cols, rows))(lambda spark, sf_dir: frame(spark, "n long, one string, other string, both string", [(k, shown(frozenset(p)), shown(frozenset(q)), shown(reconcile(frozenset(p), frozenset(q)))) for k, (p, q, _) in enumerate(cases)]))
+    query(name, sql.values(cols, rows))(lambda spark, sf_dir: frame(spark, "n long, one string, other string, meeting string", [(k, shown(frozenset(p)), shown(frozenset(q)), shown(reconcile(frozenset(p), frozenset(q)))) for k, (p, q, _) in enumerate(cases)]))
 
 
 _reconciled("reconcile_attrs", _RECONCILED)
