@@ -74,6 +74,12 @@ def balance(df: DataFrame, m: int) -> DataFrame:
     return per.agg(F.sum("rows").alias("n_rows"), F.count("*").alias("used"), (F.lit(m) - F.count("*")).alias("empty"), F.max("rows").alias("largest")).withColumn("skew_pct", F.call_function("div", F.col("largest") * F.col("used") * 100, F.col("n_rows")))
 
 
+def fanout(df: DataFrame, keys: frozenset[KeyTerm], exact: bool = False) -> DataFrame:
+    """One row: distinct values of a key set; below a few times m, a split leaves slices empty or uneven."""
+    value = F.struct(*[to_column(t).alias(f"k{i}") for i, t in enumerate(sorted(keys))])
+    return df.agg((F.count_distinct(value) if exact else F.approx_count_distinct(value)).alias("key_values"))
+
+
 @dataclass(frozen=True)
 class Capability:
     """What splitting hardware can do; ``None`` sets no limit."""
@@ -98,4 +104,4 @@ def restrict(keys: frozenset[KeyTerm], cap: Capability) -> frozenset[KeyTerm]:
     return frozenset(sorted(out)[: cap.max_terms]) if cap.max_terms is not None else frozenset(out)
 
 
-__all__ = ["Capability", "HID", "KeySet", "PID", "assign_hid", "assign_pid", "assign_random", "assign_round_robin", "balance", "keyset", "moved", "restrict", "shown", "slice_of"]
+__all__ = ["Capability", "HID", "KeySet", "PID", "assign_hid", "assign_pid", "assign_random", "assign_round_robin", "balance", "fanout", "keyset", "moved", "restrict", "shown", "slice_of"]

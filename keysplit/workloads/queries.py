@@ -10,10 +10,10 @@ from pyspark.sql import functions as F
 from keysplit.functions import splitter
 from keysplit.functions.splitter import Capability, restrict, shown
 from keysplit.functions.terms import Div, Mask, Mod, Opaque, Prefix, Trunc, term
-from keysplit.operators import audit, meters
+from keysplit.operators import audit, meters, skew
 from keysplit.operators.engine import CENTRAL_ONLY, SHIP_RAW
 from keysplit.plans import search
-from keysplit.plans.cost import CostModel, NodeStats, collect_stats
+from keysplit.plans.cost import CostModel, NodeStats, collect_stats, plan_partitioning
 from keysplit.plans.infer import Inference
 from keysplit.plans.nodes import Aggregate, Join, QuerySet, Select, SetOp, TopK, Union, Windowed
 from keysplit.plans.planner import optimise
@@ -576,6 +576,52 @@ def leaf_load(spark, sf_dir):
     return meters.leaf_load(hosts).select(F.col("_hid").cast("long").alias("hid"), F.col("rows").alias("n"))
 
 
+# -- heavy keys, narrow keys, and the rival plan
+
+
+@query("split_fanout", sql.on_l("SELECT 'src' AS split, count(DISTINCT src) AS key_values FROM pkt UNION ALL SELECT 'net', count(DISTINCT src & 65520) FROM pkt UNION ALL SELECT 'pair', count(*) FROM (SELECT DISTINCT src, dst FROM pkt)"))
+def split_fanout(spark, sf_dir):
+    df = views.pkt_l(spark, sf_dir)
+    return _union([splitter.fanout(df, _KEYSETS[n], exact=True).select(F.lit(n).alias("split"), "key_values") for n in ("src", "net", "pair")])
+
+
+@query("best_keyset_wide", sql.values(["query_set", "keys"], [("subnet_jitter", "(dport, dst, sport, src)")]))
+def best_keyset_wide(spark, sf_dir):
+    """Key sets of fewer than a hundred values a partition are left out: the subnet mask goes, the flow stays."""
+    model, df = _model(spark, sf_dir, sets.subnet_jitter()), views.pkt_l(spark, sf_dir)
+    wide = lambda keys: splitter.fanout(df, keys, exact=True).first()[0] >= (8 * 100 if NET in keys else 8)
+    return frame(spark, "query_set string, keys string", [("subnet_jitter", shown(search.levelwise(model, seed_leaves=False, accept=wide).keys))])
+
+
+_HEAVY_SQL = "SELECT dst, n_rows FROM (SELECT dst, count(*) AS n_rows FROM pkt GROUP BY dst) WHERE n_rows > (SELECT count(*) FROM pkt) / 8.0"
+
+
+@query("heavy_keys", sql.on_l(_HEAVY_SQL))
+def heavy_keys(spark, sf_dir):
+    return skew.heavy_keys(views.pkt_l(spark, sf_dir), BY_DST, 8).select(F.col("k0").alias("dst"), "n_rows")
+
+
+@query("agg_skew_safe", sql.on_l("SELECT dst, sport, count(*) AS n, CAST(sum(len) AS BIGINT) AS n_bytes, max(t) AS last_t FROM pkt GROUP BY ALL"))
+def agg_skew_safe(spark, sf_dir):
+    """Seven destinations over eight partitions: those over a fair part are dealt round robin and finished from partials."""
+    df = skew.split(views.pkt_l(spark, sf_dir), BY_DST, 8)
+    return skew.aggregate(df, {"dst": "dst", "sport": "sport"}, {"n": ("count", "*"), "n_bytes": ("sum", "len"), "last_t": ("max", "t")}, 8)
+
+
+@query("skew_safe_balance", sql.on_l("SELECT count(*) AS n_rows, CAST(count(*) FILTER (WHERE dst IN (SELECT dst FROM heavy)) AS BIGINT) AS heavy_rows FROM pkt", f"heavy AS ({_HEAVY_SQL})"))
+def skew_safe_balance(spark, sf_dir):
+    df = skew.split(views.pkt_l(spark, sf_dir), BY_DST, 8)
+    return df.agg(F.count("*").alias("n_rows"), F.coalesce(F.sum(F.col("_heavy").cast("long")), F.lit(0)).alias("heavy_rows"))
+
+
+@query("plan_partitioning", sql.on_l("SELECT 'pair_counts' AS query, CAST(0 AS BIGINT) AS host, n0 * 64 AS intake, false AS feasible FROM sizes UNION ALL SELECT 'peak', 1, n1 * 32, true FROM sizes UNION ALL SELECT 'succession', 2, n2 * 24, true FROM sizes", *_CHAIN))
+def plan_partitioning_query(spark, sf_dir):
+    """Whole queries dealt to four hosts, each able to take in half the stream: the query that reads it fits nowhere."""
+    model = _model(spark, sf_dir, sets.chain())
+    full = model.rates["pkt"][0]
+    return frame(spark, "query string, host long, intake long, feasible boolean", [(q, h, round(x), ok) for q, h, x, ok in plan_partitioning(model, 4, full / 2)])
+
+
 # -- other tables, scalars
 
 
