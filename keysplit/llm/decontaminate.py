@@ -16,6 +16,7 @@ repeated items each count; an empty benchmark gives no hits; an empty table give
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -62,17 +63,17 @@ class Windows:
         return mask, items
 
 
-def _slices(benchmark: DataFrame) -> list[list[tuple[str, str]]]:
-    """Item ids (as strings) and texts, in lists of bounded size; rows arrive one by one."""
-    out, size = [[]], 0
+def _slices(benchmark: DataFrame) -> Iterator[list[tuple[str, str]]]:
+    """Item ids (as strings) and texts, in lists of bounded size; rows arrive one by one, at least one list comes."""
+    out, size = [], 0
     rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).filter("text is not null and item_id is not null")
     for item, text in rows.toLocalIterator():
         if size and size + len(text) > SLICE_BYTES:
-            out.append([])
-            size = 0
-        out[-1].append((item, text))
+            yield out
+            out, size = [], 0
+        out.append((item, text))
         size += len(text)
-    return out
+    yield out
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -80,7 +81,9 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFra
     spark = docs.sparkSession
     out = common.texts(docs).withColumns({"hit": F.lit(None).cast("binary"), "items": F.array().cast("array<string>")})
     slices = _slices(benchmark)
-    for k, items in enumerate(slices):
+    items = next(slices)
+    while items is not None:
+        after = next(slices, None)
         shared = spark.sparkContext.broadcast(items)
         made: dict[int, Windows] = {}
 
@@ -97,8 +100,9 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFra
             return out
 
         out = common.by_rows(out.select("doc_id", "text", "hit", "items"), "doc_id long, text string, n_words long, hit binary, items array<string>", rows)
-        if k < len(slices) - 1:
+        if after is not None:
             out = common.settled(out, "benchmark-slice")
+        items = after
     return out
 
 
@@ -136,12 +140,13 @@ def without_spans(text: str | None, mask: np.ndarray) -> str | None:
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The rows, whole, that are not contaminated."""
     slices = _slices(benchmark)
-    if len(slices) > 1:  # hits of a text add up over slices; the verdict is the same for equal texts
+    first = next(slices)
+    if next(slices, None) is not None:  # hits of a text add up over slices; the verdict is the same for equal texts
         mark = F.xxhash64(F.col("text").cast("string"))
         verdict = F.xxhash64("text").alias("of_mark")
         bad = _judged(scan(docs, benchmark, window).select(verdict, "n_words", "hit", "items"), "of_mark").filter("contaminated").select("of_mark").distinct()
         return docs.withColumn("of_mark", mark).join(bad, "of_mark", "left_anti").select(*docs.columns)
-    shared = docs.sparkSession.sparkContext.broadcast(slices[0])
+    shared = docs.sparkSession.sparkContext.broadcast(first)
     made: dict[int, Windows] = {}
 
     def keep(part) -> list[bool]:
