@@ -4,8 +4,8 @@ Windows are cut where documents or sentences end, by dynamic programming over th
 costs its padding plus a truncation penalty for the place it ends at. As padding is the window's
 length short of the limit, the best start of a window ending at e minimises cost(s) + s over the last
 ``limit`` tokens, a sliding minimum kept in a monotone queue: one pass, each place enters and leaves
-once. Where no document or sentence ends for long, places at even distances are added at a higher
-penalty, so that every text can be cut.
+once. Between far ends, places at even distances are added at a higher penalty, so that every text can be
+cut.
 
 The order kept is that of the rows within an input partition; a task packs its own rows, buffer by
 buffer, and holds a bounded number of tokens. The last window of a task, if short, is split into
@@ -35,9 +35,9 @@ CLOSING_ID = 2
 class Costs:
     """Truncation penalties in padded tokens: a window ending inside a document, between or within sentences."""
 
-    sentence: int = 16
-    inside: int = 64
-    stride: int = 128
+    sentence: int = 8
+    inside: int = 24
+    stride: int = 24
     short: int = 24
 
 
@@ -45,7 +45,7 @@ def places(n: int, doc_ends: np.ndarray, sentence_ends: np.ndarray, limit: int,
     """Cut places (token offsets in 1..n, rising, the last is n) and their penalties."""
     at = np.union1d(np.union1d(doc_ends, sentence_ends), [n])
     gaps = np.diff(np.concatenate([[0], at]))
-    wide = np.flatnonzero(gaps > min(costs.stride * 2, limit))
+    wide = np.flatnonzero(gaps > min(costs.stride, limit))
     step = min(costs.stride, limit)
     extra = [np.arange(at[k] - gaps[k] + step, at[k], step) for k in wide]
     if extra:
