@@ -1,8 +1,9 @@
 """Personal data by bootstrapped contextual extraction.
 
 Seeds are what four patterns of form find for certain (e-mail and IP addresses, card numbers that pass
-Luhn, international phone numbers). The words around seeds induce lexical patterns; looser candidates (tokens
-that could be written forms of a kind but are no seeds) meet the same patterns. Spark scores the graph of
+Luhn, international phone numbers). The words around seeds induce lexical patterns; looser candidates (spans
+of any length that could be written forms of a kind but are no seeds, blanks inside them included; every way
+to read neighbouring groups of digits is one) meet the same patterns. Spark scores the graph of
 patterns and instances in turns: a pattern by the share of sure instances among all it meets, an instance
 by the patterns that meet it. Candidates met by at least ``PATTERNS`` patterns of high confidence become
 instances of their kind and lift patterns in the next turn. Seeds always stay.
@@ -35,17 +36,18 @@ _DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+")
 _IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(r"(?<![0-9])[0-9](?:[ -]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
-_SIGN = re.compile(r"[0-9@]|[\[(]at[\])]")
-_SPACE = re.compile(r"\s")
 _EDGE = ".,;:!?\"'()[]{}<>"
 _DIGITS = re.compile(r"[^0-9]")
 #: written forms of each kind that are looser than the seeds'
-_LOOSE = (
-    ("email", re.compile(r"[\w.%+-]+(?:@|\(at\)|\[at\])[\w.()\[\]-]+")),
-    ("ip", re.compile(r"[0-9]{1,3}(?:[-_:,]|\[\.\]|\(\.\))[0-9]{1,3}(?:(?:[-_:,.]|\[\.\]|\(\.\))[0-9]{1,3}){2}")),
-    ("card", re.compile(r"[0-9](?:[ ./_-]?[0-9]){12,18}")),
-    ("phone", re.compile(r"\(?[0-9](?:[ ().0-9/-]*[0-9])?")),
-)
+_AT = re.compile(r"@|\(at\)|\[at\]")
+_SITE = re.compile(r"[\w.()\[\]-]++")
+_BEFORE_AT = frozenset("_.%+-")
+_GAP = r"(?:[-_:,.]|\[\.\]|\(\.\))"
+_LOOSE_IP = re.compile(r"(?<![0-9])(?=([0-9]{1,3}(?:[-_:,]|\[\.\]|\(\.\))[0-9]{1,3}(?:" + _GAP + r"[0-9]{1,3}){2})(?![0-9]))")
+_RUN = re.compile(r"[0-9]++(?:[ ()./_-]++[0-9]++)*")
+_GROUP = re.compile(r"[0-9]++")
+_LOOSE_CARD = re.compile(r"[0-9](?:[ ./_-]?[0-9]){12,18}")
+_LOOSE_PHONE = re.compile(r"\(?[0-9](?:[ ().0-9/-]*[0-9])?")
 
 
 def luhn(digits: str) -> bool:
@@ -85,28 +87,59 @@ def seeds(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
-def candidates(text: str, taken: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
-    """Tokens of a looser written form of a kind, outside the certain spans."""
-    out, done = [], 0
-    for m in _SIGN.finditer(text):
-        if m.start() < done:
+def _readings(text: str, at: int, end: int) -> list[tuple[str, int, int]]:
+    """Every span of text[at:end] that is of a looser form of a kind; they may overlap."""
+    out, free = [], at
+    for m in _AT.finditer(text, at, end):
+        if m.start() < free:
             continue
         start = m.start()
-        while start > done and not text[start - 1].isspace():
+        while start > free and (text[start - 1].isalnum() or text[start - 1] in _BEFORE_AT):
             start -= 1
-        space = _SPACE.search(text, m.end())
-        end = done = space.start() if space else len(text)
-        while start < end and text[start] in _EDGE:
-            start += 1
-        while end > start and text[end - 1] in _EDGE:
-            end -= 1
-        if not 6 <= end - start <= 64 or any(a < end and start < b for _, a, b in taken):
+        site = _SITE.match(text, m.end(), end)
+        if site and start < m.start():
+            a, b = start, free = start, site.end()
+            while a < m.start() and text[a] in _EDGE:
+                a += 1
+            while b > m.end() and text[b - 1] in _EDGE:
+                b -= 1
+            if a < m.start() and b > m.end():
+                out.append(("email", a, b))
+    out += [("ip", *m.span(1)) for m in _LOOSE_IP.finditer(text, at, end)]
+    for run in _RUN.finditer(text, at, end):
+        if run.end() - run.start() < 7:
             continue
-        token = text[start:end]
-        for kind, form in _LOOSE:
-            if form.fullmatch(token) and (kind != "phone" or 7 <= len(_DIGITS.sub("", token)) <= 15):
-                out.append((kind, start, end))
-                break
+        groups = [m.span() for m in _GROUP.finditer(text, *run.span())]
+        for k, (a, _) in enumerate(groups):
+            opened = a > at and text[a - 1] == "("
+            n = 0
+            for c, b in groups[k:]:
+                n += b - c
+                if n > 19:
+                    break
+                if n >= 13 and _LOOSE_CARD.fullmatch(text, a, b):
+                    out.append(("card", a, b))
+                if 7 <= n <= 15 and _LOOSE_PHONE.fullmatch(text, a, b):
+                    out.append(("phone", a - (opened and ")" in text[a:b]), b))
+    return out
+
+
+def candidates(text: str, taken: list[tuple[str, int, int]]) -> list[tuple[str, int, int, bool]]:
+    """Spans of a looser written form of a kind outside the certain spans, blanks inside them included.
+
+    Neighbouring numbers can be read together or apart, and all readings are given. The last field says
+    whether a reading is the main one, the longest from the left; the others overlap one that is.
+    """
+    found, at = [], 0
+    for a, b in [*sorted((a, b) for _, a, b in taken), (len(text), len(text))]:
+        if a > at:
+            found += _readings(text, at, a)
+        at = max(at, b)
+    out, free = [], 0
+    for kind, a, b in sorted(found, key=lambda x: (x[1], -x[2], KINDS.index(x[0]))):
+        out.append((kind, a, b, a >= free))
+        if a >= free:
+            free = b
     return out
 
 
@@ -130,9 +163,8 @@ def _scan(docs: DataFrame) -> DataFrame:
             t = t or ""
             sure = seeds(t)
             mentions = []
-            for flag, found in (("1", sure), ("0", candidates(t, sure))):
-                for k, a, b in found:
-                    mentions.append("\t".join((flag, k, str(a), str(b), " ".join(t[a:b].lower().split()), *around(t, a, b))))
+            for flag, k, a, b in [*(("1", *x) for x in sure), *(("0" if x[3] else "-1", *x[:3]) for x in candidates(t, sure))]:
+                mentions.append("\t".join((flag, k, str(a), str(b), " ".join(t[a:b].lower().split()), *around(t, a, b))))
             text = spans(sure)
             n = [sum(k == kind for k, _, _ in sure) for kind in KINDS]
             out.append((i, h, *n, hashlib.sha256(text.encode()).hexdigest(), text, mentions))
@@ -143,7 +175,10 @@ def _scan(docs: DataFrame) -> DataFrame:
 
 
 def _graph(scanned: DataFrame) -> DataFrame:
-    """kind, instance, sure, pattern: each pair once, whatever the number of copies."""
+    """kind, instance, pattern, sure: each pair once, whatever the number of copies.
+
+    sure: 1 of seeds, 0 of main readings, -1 of what is only another reading of a place.
+    """
     part = F.split(F.col("m"), "\t")
     m = scanned.select(F.explode("mentions").alias("m")).select(part[0].cast("int").alias("sure"), part[1].alias("kind"), part[4].alias("instance"), part[5].alias("l2"), part[6].alias("l1"), part[7].alias("r1"))
     forms = F.array(F.when(F.col("l1") != "", F.concat(F.lit("l "), "l1")), F.when((F.col("l1") != "") & (F.col("l2") != ""), F.concat(F.lit("ll "), "l2", F.lit(" "), "l1")), F.when(F.col("r1") != "", F.concat(F.lit("r "), "r1")), F.when((F.col("l1") != "") & (F.col("r1") != ""), F.concat(F.lit("lr "), "l1", F.lit(" "), "r1")))
@@ -153,17 +188,18 @@ def _graph(scanned: DataFrame) -> DataFrame:
 def _accepted(graph: DataFrame, rounds: int) -> DataFrame:
     """kind and instance of the candidates that the patterns vouch for."""
     edges = common.settled(graph, "patterns")
-    if not edges.filter("sure = 0").limit(1).count():
+    if not edges.filter("sure < 1").limit(1).count():
         return edges.select("kind", "instance").limit(0)
     known = None
     for _ in range(rounds):
-        score = F.col("sure") if known is None else F.greatest("sure", F.coalesce("vouched", F.lit(0)))
+        score = F.greatest("sure", F.lit(0)) if known is None else F.greatest("sure", F.coalesce("vouched", F.lit(0)))
         lifted = edges if known is None else edges.join(known.withColumn("vouched", F.lit(1)), ["kind", "instance"], "left")
         # over all kinds: a pattern that also meets other things is no sign of this one
-        met = lifted.groupBy("pattern").agg(F.count("*").alias("n"))
+        # one place counts once against it, however many readings it has
+        met = lifted.groupBy("pattern").agg(F.count_if((F.col("sure") >= 0) | (score > 0)).alias("n"))
         sure = lifted.groupBy("kind", "pattern").agg(F.sum(score).alias("good"))
         confident = sure.join(met, "pattern").filter((F.col("good") >= SUPPORT) & (F.col("good") >= CONFIDENCE * F.col("n"))).select("kind", "pattern")
-        known = common.settled(edges.filter("sure = 0").join(confident, ["kind", "pattern"]).groupBy("kind", "instance").agg(F.count("*").alias("n")).filter(F.col("n") >= PATTERNS).select("kind", "instance"), "vouched")
+        known = common.settled(edges.filter("sure < 1").join(confident, ["kind", "pattern"]).groupBy("kind", "instance").agg(F.count("*").alias("n")).filter(F.col("n") >= PATTERNS).select("kind", "instance"), "vouched")
     return known
 
 
@@ -172,7 +208,7 @@ def find(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     scanned = common.settled(_scan(docs), "mentions")
     accepted = _accepted(_graph(scanned), rounds)
     part = F.split(F.col("m"), "\t")
-    loose = scanned.select("doc_id", "mark", F.explode("mentions").alias("m")).filter("m like '0%'").select("doc_id", "mark", part[1].alias("kind"), part[2].cast("int").alias("start"), part[3].cast("int").alias("stop"), part[4].alias("instance"))
+    loose = scanned.select("doc_id", "mark", F.explode("mentions").alias("m")).filter("m not like '1%'").select("doc_id", "mark", part[1].alias("kind"), part[2].cast("int").alias("start"), part[3].cast("int").alias("stop"), part[4].alias("instance"))
     more = loose.join(accepted, ["kind", "instance"]).select("doc_id", "mark", F.concat_ws(":", "kind", "start", "stop").alias("span")).distinct()
     added = more.groupBy("doc_id", "mark").agg(F.collect_list("span").alias("added"))  # the spans of one text
     added = added.select(F.col("doc_id").alias("of"), F.col("mark").alias("of_mark"), "added")
@@ -204,7 +240,7 @@ def mask(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     more = None
     if accepted.limit(1).count():
         part = F.split(F.col("m"), "\t")
-        loose = scanned.select("mark", F.explode("mentions").alias("m")).filter("m like '0%'").select("mark", part[1].alias("kind"), F.concat_ws(":", part[1], part[2], part[3]).alias("span"), part[4].alias("instance"))
+        loose = scanned.select("mark", F.explode("mentions").alias("m")).filter("m not like '1%'").select("mark", part[1].alias("kind"), F.concat_ws(":", part[1], part[2], part[3]).alias("span"), part[4].alias("instance"))
         more = loose.join(accepted, ["kind", "instance"]).groupBy("mark").agg(F.concat_ws(",", F.collect_set("span")).alias("added_spans")).withColumnRenamed("mark", "of_mark")
     own = docs.select(*names, F.xxhash64(F.col("text").cast("string")).alias("of_mark"))
     own = own.join(more, "of_mark", "left").select(*names, "added_spans") if more is not None else own.select(*names, F.lit(None).cast("string").alias("added_spans"))

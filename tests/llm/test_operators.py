@@ -292,6 +292,21 @@ def test_bootstrapping_finds_what_stands_like_seeds(spark):
     assert masked[50]["n_chars"] == len(masked[50]["text"]) and len(masked) == len(rows)
 
 
+def test_candidates_may_hold_blanks_and_be_long(spark):
+    rows = [(k, f"note {'xyz'[k % 3]} call me under number +1 415 555 {1000 + k} today please, {BASE[: 20 + k]}") for k in range(12)]
+    rows += [(20 + k, f"so {'xyz'[k % 3]} pay with account 4111 1111 1111 {c} before noon, {BASE[: 20 + k]}") for k, c in enumerate(["1111", "1129", "1137", "1145", "1152", "1160"])]
+    rows += [(40 + k, f"do {'xyz'[k % 3]} write to address joe{k}@site.org for more, {BASE[: 20 + k]}") for k in range(6)]
+    long = "j" * 80 + "(at)site.org"
+    rows += [(50, "call me under number (415) 555 7777 today"), (51, "call me under number 415 555 8888 2 today"), (52, "pay with account 4111 1111 1111 1112 before noon"), (53, f"write to address {long} for more"), (54, "call me under number 415-555-7777 415-555-9999 today")]
+    rows += [(55, "version 415 555 8889 of it")]
+    got = {r["doc_id"]: r["text"] for r in personal.mask(frame(spark, rows)).collect()}
+    assert got[50] == "call me under number [phone] today" and got[51] == "call me under number [phone] today"
+    assert got[52] == "pay with account [card] before noon" and got[53] == "write to address [email] for more"
+    assert "415-555-7777" not in got[54] and got[55] == rows[-1][1]
+    found = {(k, t[a:b]) for t in ["(415) 555 7777 415 555 8888 10[.]0[.]0[.]7"] for k, a, b, _ in personal.candidates(t, [])}
+    assert {("phone", "(415) 555 7777"), ("phone", "415 555 8888"), ("ip", "10[.]0[.]0[.]7")} <= found
+
+
 def test_personal_odd(odd, empty, docs):
     assert personal.find(odd).count() == len(ODD) and personal.find(empty).count() == 0 and personal.mask(empty).count() == 0
     got = {r["doc_id"]: r for r in personal.find(docs).collect()}
