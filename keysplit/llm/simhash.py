@@ -20,7 +20,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common
@@ -151,36 +151,41 @@ def _ball(hot: DataFrame) -> DataFrame:
     return near.join(least, "mid").filter("fp <> a").select("a", F.col("fp").alias("b")).distinct()
 
 
-def _classes(docs: DataFrame, shingle: int) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, fp) of every row; (fp, root, component_id) of every fingerprint."""
-    marked = common.settled(fingerprints(docs, shingle), "simhash-fp")
+def _rooted(marked: DataFrame) -> DataFrame:
+    """(fp, root, component_id) of every fingerprint of rows (doc_id, fp)."""
     distinct = common.settled(marked.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "simhash-distinct")
     joined = components(links(distinct.select("fp")))  # node, root: of linked fingerprints only
     rooted = distinct.join(joined.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    return marked, rooted.join(least, "root").select("fp", "root", "component_id")
+    return rooted.join(least, "root").select("fp", "root", "component_id")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 4) -> DataFrame:
     """doc_id, fp (signed) and component_id (smallest doc_id reachable through links) of every row."""
-    marked, classes = _classes(docs, shingle)
-    return marked.join(classes.select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    marked = common.settled(fingerprints(docs, shingle), "simhash-fp")
+    return marked.join(_rooted(marked).select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+
+
+def _digests(text: Column) -> tuple[Column, Column]:
+    """128 bits that stand for a text."""
+    return F.xxhash64(text).alias("_mark"), F.xxhash64(F.lit(1), text).alias("_more")
 
 
 def representatives(docs: DataFrame, shingle: int = 4) -> DataFrame:
-    """One whole row of each group of near-duplicates: the one of the smallest doc_id.
+    """One whole row of each group of near-duplicates: the one of the smallest doc_id, if any has one.
 
-    Of rows that repeat that doc_id one stays; of groups without any doc_id one row stays each.
+    Of texts of the group that share that doc_id (or have none) the one of the smallest digest stays, of
+    rows that repeat both any one. A doc_id on texts of several groups stands for each of them by itself.
     """
-    marked, classes = _classes(docs, shingle)
-    classes = common.settled(classes, "simhash-classes")
-    kept = common.settled(marked.filter("doc_id is not null").join(classes, "fp").filter("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n")), "simhash-kept")
-    out = docs.join(kept.select("doc_id").hint("shuffle_hash"), "doc_id", "left_semi").select(*docs.columns)
+    read = common.texts(docs).select("doc_id", "text", *_digests(F.col("text")))
+    row = lambda ids, ts, marks, more: [(i, signed(fingerprint(t, shingle)), a, b) for i, t, a, b in zip(ids, ts, marks, more, strict=True)]
+    marked = common.settled(common.by_rows(read, "doc_id long, fp long, _mark long, _more long", row), "simhash-fp")
+    each = marked.groupBy("doc_id", "fp", "_mark", "_more").agg(F.count("*").alias("n"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "_mark", "_more", "n"))
+    kept = common.settled(each.join(_rooted(marked), "fp").groupBy("root").agg(first.alias("x")).select("x.*"), "simhash-kept")
+    own = docs.select("*", docs["doc_id"].cast("long").alias("_id"), *_digests(docs["text"].cast("string")))
+    same = [own["_id"].eqNullSafe(kept["doc_id"]), own["_mark"] == kept["_mark"], own["_more"] == kept["_more"]]
+    out = own.join(kept.hint("shuffle_hash"), same, "left_semi")
     if kept.filter("n > 1").limit(1).count():
-        out = out.dropDuplicates(["doc_id"])
-    if classes.filter("component_id is null").limit(1).count():
-        nameless = common.by_rows(common.texts(docs.filter("doc_id is null")).select("text"), "text string, fp long", lambda ts: [(t, signed(fingerprint(t, shingle))) for t in ts])
-        chosen = nameless.join(classes.filter("component_id is null").select("fp", "root"), "fp").groupBy("root").agg(F.min("text").alias("text")).select(F.coalesce("text", F.lit("")).alias("of_text"))
-        rest = docs.filter("doc_id is null").withColumn("of_text", F.coalesce(F.col("text"), F.lit(""))).join(chosen, "of_text", "left_semi")
-        out = out.unionByName(rest.dropDuplicates(["of_text"]).select(*docs.columns))
-    return out
+        out = out.dropDuplicates(["_id", "_mark", "_more"])
+    return out.select(*docs.columns)

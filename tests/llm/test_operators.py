@@ -159,6 +159,20 @@ def test_simhash(request, which):
     assert sorted(map(str, kept)) == sorted(map(str, set(least.values()))) + ["None"] * len(set(root) - set(least))
 
 
+def test_one_row_of_each_group_stays_whatever_its_doc_id(spark):
+    rng = random.Random(5)
+    far = [" ".join(str(rng.random()) for _ in range(40)) for _ in range(8)]
+    rows = [(7, t) for t in far[:5]] + [(1, far[5]), (9, far[5]), (9, far[6]), (2, far[7]), (None, far[7]), (None, "nameless " + far[0] + far[1]), (7, far[0])]
+    fps = [plain_fingerprint(t) for _, t in rows]
+    root = brute_components(fps)
+    assert len(set(root)) == 9
+    kept = sorted(map(str, texts(simhash.representatives(frame(spark, rows)))))
+    want = {}
+    for (i, t), r in zip(rows, root, strict=True):
+        want[r] = min(want.get(r, (2,)), (i is None, i or 0, t))
+    assert kept == sorted(str((None if no else i, t)) for no, i, t in want.values())
+
+
 def test_close_fingerprints_link_in_every_way(spark, monkeypatch):
     rng = random.Random(9)
     centre = [rng.getrandbits(64) for _ in range(6)]
