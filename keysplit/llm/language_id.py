@@ -4,8 +4,9 @@ Texts are cut into windows of ``WINDOW`` bytes, each read in both directions fro
 position is labelled from the two states, and a document's probabilities pool the log probabilities of
 all its positions. The network is trained in numpy by backpropagation through time with Adam, on a
 bounded sample: about ``SAMPLE`` texts a language, ``PIECE`` characters of each from a place that its hash
-chooses, of the ``LANGUAGES`` most frequent languages. The sample is drawn by hash, its size does not grow
-with the input; prediction reads every byte of every text.
+chooses. Every language of the training rows is learnt; where there are so many that the sample would pass
+about ``ROWS`` texts, they share these evenly, with one text each at least. The sample is drawn by hash, its
+size does not grow with the rows of a language; prediction reads every byte of every text.
 
 Defined results: ``und`` with score 0 for a null text or one without a letter; with no labelled text at
 all every text is ``und``; repeated rows get the same answer; an empty table gives no rows.
@@ -17,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
@@ -25,7 +26,7 @@ from . import common
 WINDOW = 128
 SAMPLE = 800
 PIECE = 1024
-LANGUAGES = 64
+ROWS = 51_200
 HIDDEN = 6
 STEPS = 260
 BATCH = 192
@@ -117,9 +118,10 @@ class Network:
         return logit.sum(axis=0)
 
 
-def train(texts: list[bytes], labels: list[str], steps: int = STEPS, seed: int = 11) -> Network:
-    """Adam over windows drawn evenly by language, then at random within a text."""
+def train(texts: list[bytes], labels: list[str], steps: int | None = None, seed: int = 11) -> Network:
+    """Adam over windows drawn evenly by language, then at random within a text; many languages take more steps."""
     names = sorted(set(labels))
+    steps = steps or STEPS * -(-len(names) // 64)
     net, rng = Network(names), np.random.default_rng(seed)
     of = [[t for t, x in zip(texts, labels, strict=True) if x == name] for name in names]
     first, second = ({k: np.zeros_like(v) for k, v in net.p.items()} for _ in range(2))
@@ -154,7 +156,7 @@ def predict(net: Network, texts: list[bytes], values: int = 1 << 14) -> list[tup
     full = n_win > 0
     lengths[last[full]] = sizes[full] - (n_win[full] - 1) * WINDOW
     sums = np.zeros((len(rows), len(net.names)))
-    windows = max(256, min(4096, values // len(net.names)))
+    windows = max(16, min(4096, values // len(net.names)))
     order = np.argsort(lengths, kind="stable")  # short windows together need few steps
     for k in range(0, len(rows), windows):
         part = order[k : k + windows]
@@ -168,18 +170,21 @@ def predict(net: Network, texts: list[bytes], values: int = 1 << 14) -> list[tup
 
 
 def sample(docs: DataFrame, held_mod: int, held_rest: int) -> list[tuple[bytes, str]]:
-    """The training sample, by hash: about SAMPLE texts of each of the most frequent languages."""
+    """The training sample, by hash: about SAMPLE texts of each language, or an even share of ROWS."""
     known = docs.filter("lang is not null and text is not null and trim(text) <> ''").filter(common.remainder(held_mod) != held_rest)
-    counts = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
+    h = F.xxhash64(F.col("doc_id"), F.lit("language sample"))
+    known = known.withColumn("h", h).withColumn("place", F.shiftrightunsigned("h", 11))
+    counts = known.groupBy("lang").agg(F.count("*").alias("n"), F.min("place").alias("least")).collect()
     if not counts:
         return []
-    h = F.xxhash64(F.col("doc_id"), F.lit("language sample"))
-    share = F.lit(0.0)
-    for r in counts:
-        share = F.when(F.col("lang") == r["lang"], F.lit(min(1.0, SAMPLE / r["count"]))).otherwise(share)
-    start = F.pmod(h, F.greatest(F.length("text") - PIECE, F.lit(1))).cast("int") + 1
-    picked = known.filter(F.shiftrightunsigned(h, 11) < share * float(1 << 53)).select("lang", F.substring("text", start, F.lit(PIECE)).alias("text"), h.alias("h"))
-    rows = picked.orderBy("h", "text").limit(2 * SAMPLE * len(counts)).collect()
+    each = max(1, min(SAMPLE, ROWS // len(counts)))
+    # the least hash of a language is always in, so that none is left out by chance
+    limits = [(r["lang"], max(r["least"], int(min(1.0, each / r["n"]) * (1 << 53)))) for r in counts]
+    limit = docs.sparkSession.createDataFrame(limits, "lang string, most long")
+    start = F.pmod("h", F.greatest(F.length("text") - PIECE, F.lit(1))).cast("int") + 1
+    picked = known.join(F.broadcast(limit), "lang").filter("place <= most").select("lang", F.substring("text", start, F.lit(PIECE)).alias("text"), "h")
+    order = Window.partitionBy("lang").orderBy("h", "text")
+    rows = picked.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= 2 * each).orderBy("h", "text").collect()
     return [(r["text"].encode(), r["lang"]) for r in rows]
 
 

@@ -413,6 +413,19 @@ def test_language(spark, docs, odd, empty):
     assert li.identify(empty).count() == 0
 
 
+def test_every_language_is_learnt(spark, monkeypatch):
+    from keysplit.llm import language_id as li
+
+    rows = [(k, f"text {k} of this language", f"l{min(k % 100, 69):02d}", "s", 1, "x") for k in range(2000)] + [(5000, "only one", "rare", "s", 1, "x"), (None, "no id", "lost", "s", 1, "x")]
+    df = spark.createDataFrame(rows * 2, SCHEMA)
+    trained = {r[2] for r in rows if zlib.crc32(str("" if r[0] is None else r[0]).encode()) % 4 != 2}
+    assert len(trained) > 70
+    for most in (51_200, 140, 3):
+        monkeypatch.setattr(li, "ROWS", most)
+        got = li.sample(df, 4, 2)
+        assert {x for _, x in got} == trained and len(got) <= max(2 * most, 2 * len(trained))
+
+
 def test_gradients():
     from keysplit.llm.language_id import Network
 
