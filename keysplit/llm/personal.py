@@ -6,7 +6,8 @@ of any length that could be written forms of a kind but are no seeds, blanks ins
 to read neighbouring groups of digits is one) meet the same patterns. Spark scores the graph of
 patterns and instances in turns: a pattern by the share of sure instances among all it meets, an instance
 by the patterns that meet it. Candidates met by at least ``PATTERNS`` patterns of high confidence become
-instances of their kind and lift patterns in the next turn. Seeds always stay.
+instances of their kind and lift patterns in the next turn, until a turn accepts nothing new (more than
+``ROUNDS`` turns are an error). Seeds always stay.
 
 What an instance is scored on are counts over the whole corpus; a pattern that meets a large share of all
 rows (a frequent word) is only ever an aggregate, never a gathered group.
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 from . import common
 
 KINDS = ("email", "ip", "card", "phone")
-ROUNDS = 2
+ROUNDS = 1000
 SUPPORT = 4
 CONFIDENCE = 0.8
 PATTERNS = 2
@@ -190,7 +191,7 @@ def _accepted(graph: DataFrame, rounds: int) -> DataFrame:
     edges = common.settled(graph, "patterns")
     if not edges.filter("sure < 1").limit(1).count():
         return edges.select("kind", "instance").limit(0)
-    known = None
+    known, size = None, 0
     for _ in range(rounds):
         score = F.greatest("sure", F.lit(0)) if known is None else F.greatest("sure", F.coalesce("vouched", F.lit(0)))
         lifted = edges if known is None else edges.join(known.withColumn("vouched", F.lit(1)), ["kind", "instance"], "left")
@@ -200,7 +201,11 @@ def _accepted(graph: DataFrame, rounds: int) -> DataFrame:
         sure = lifted.groupBy("kind", "pattern").agg(F.sum(score).alias("good"))
         confident = sure.join(met, "pattern").filter((F.col("good") >= SUPPORT) & (F.col("good") >= CONFIDENCE * F.col("n"))).select("kind", "pattern")
         known = common.settled(edges.filter("sure < 1").join(confident, ["kind", "pattern"]).groupBy("kind", "instance").agg(F.count("*").alias("n")).filter(F.col("n") >= PATTERNS).select("kind", "instance"), "vouched")
-    return known
+        n = known.count()
+        if n == size:  # the accepted only ever grow, as a turn's scores do
+            return known
+        size = n
+    raise RuntimeError(f"personal data did not settle in {rounds} rounds")
 
 
 def find(docs: DataFrame, rounds: int = ROUNDS) -> DataFrame:

@@ -321,6 +321,21 @@ def test_candidates_may_hold_blanks_and_be_long(spark):
     assert {("phone", "(415) 555 7777"), ("phone", "415 555 8888"), ("ip", "10[.]0[.]0[.]7")} <= found
 
 
+def test_bootstrapping_goes_on_until_nothing_is_new(spark):
+    stage = [(f"cue{k} tag{k}", f"cue{k + 1} tag{k + 1}") for k in range(4)]
+    rows, i = [], 0
+    for n in range(6):  # seeds vouch for the first cue
+        rows.append((i := i + 1, f"cue0 tag0 +1 415 555 {2000 + n} mid{i}"))
+    for k, pair in enumerate(stage):  # each number stands at a cue that is known and at the next
+        for n in range(6):
+            for cue in pair:
+                rows.append((i := i + 1, f"{cue} {300 + k}-555-{4000 + n} mid{i}"))
+    got = {r["doc_id"]: r["spans"] for r in personal.find(frame(spark, rows)).collect()}
+    assert all(got[i].count("phone") == 1 for i, _ in rows)
+    with pytest.raises(RuntimeError):
+        personal.find(frame(spark, rows), rounds=2)
+
+
 def test_personal_odd(odd, empty, docs):
     assert personal.find(odd).count() == len(ODD) and personal.find(empty).count() == 0 and personal.mask(empty).count() == 0
     got = {r["doc_id"]: r for r in personal.find(docs).collect()}
