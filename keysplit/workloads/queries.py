@@ -387,7 +387,7 @@ def best_keyset(spark, sf_dir):
 
 
 def _trace(spark, sf_dir, **flags) -> DataFrame:
-    found = search.levelwise(_model(spark, sf_dir, sets.chain()), **flags)
+    found = search.levelwise(_model(spark, sf_dir, sets.chain()), every_group=True, **flags)
     return frame(spark, "level long, members string, keys string, cost long", [(lv, " + ".join(m), shown(k), round(c)) for lv, m, k, c in found.trace])
 
 
@@ -423,13 +423,10 @@ def w2_conflict_costs(spark, sf_dir):
 
 @query("w6_best_keyset", sql.values(["queries", "keys"], [(50, "(src & 65520)")]))
 def w6_best_keyset(spark, sf_dir):
+    """The level-wise search over fifty queries of one stream, on counted statistics."""
     qs = sets.large()
-    inference = Inference(spark, qs)
-    stats = {n.name: NodeStats(1_000_000, 1_000_000 if n.name == "pkt" else 100_000 // (1 + k), 32) for k, n in enumerate(qs.nodes)}
-    model = CostModel(inference, stats)
-    keys = search.fold_all(inference)
-    found = min((keys, *{k for k in inference.all_keys().values() if k}), key=model.rank)
-    return frame(spark, "queries long, keys string", [(len(qs.queries), shown(found))])
+    found = search.levelwise(_model(spark, sf_dir, qs))
+    return frame(spark, "queries long, keys string", [(len(qs.queries), shown(found.keys))])
 
 
 _TRACED = [("none", "pair_counts", "root"), ("none", "peak", "root"), ("none", "succession", "root"), ("pair", "pair_counts", "partition"), ("pair", "peak", "root"), ("pair", "succession", "root"), ("src", "pair_counts", "partition"), ("src", "peak", "partition"), ("src", "succession", "partition"), ("dst", "pair_counts", "partition"), ("dst", "peak", "root"), ("dst", "succession", "root")]

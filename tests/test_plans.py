@@ -151,3 +151,19 @@ def test_edges(spark):
             got = sorted(map(str, e.run(config).results["succession"].collect()))
             want = got if want is None else want
             assert got == want
+
+
+def test_search_of_fifty_queries_ends(spark):
+    import time
+
+    qs = sets.large()
+    stats = {n.name: NodeStats(1_000_000, 1_000_000 if n.name == "pkt" else 100_000 // (1 + k), 32) for k, n in enumerate(qs.nodes)}
+    model = CostModel(Inference(spark, qs), stats)
+    began = time.time()
+    found = search.levelwise(model)
+    assert len({k for _, _, k, _ in found.trace}) == len(found.trace) < 1000
+    assert search.fold_all(model.inference) in {k for _, _, k, _ in found.trace}
+    assert time.time() - began < 60
+    small = CostModel(Inference(spark, sets.chain()), {n.name: NodeStats(1000, 1000 // (1 + k), 32) for k, n in enumerate(sets.chain().nodes)})
+    for flags in ({}, {"seed_leaves": False, "grow_adjacent": False}):
+        assert search.levelwise(small, **flags).keys == search.levelwise(small, every_group=True, **flags).keys
