@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import pickle
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import pyarrow as pa
 import zstandard
@@ -20,8 +21,8 @@ from . import common
 SIZE = 4 << 20
 
 
-def packed(value: object) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(pickle.dumps(value, protocol=5))
+def packed(value: object, level: int = 1) -> bytes:
+    return zstandard.ZstdCompressor(level=level).compress(pickle.dumps(value, protocol=5))
 
 
 def unpacked(data: bytes) -> object:
@@ -54,8 +55,19 @@ def buckets_for(docs: DataFrame) -> int:
     return max(8, 2 * docs.rdd.getNumPartitions())
 
 
-def by_kind(df: DataFrame, tag: str) -> DataFrame:
-    """``df`` written to the shared folder, one part of it for each value of its column ``kind``."""
+@dataclass(frozen=True)
+class Kinds:
+    """A table written to the shared folder, one part of it for each value of its column ``kind``."""
+
+    df: DataFrame
+    path: str
+
+    def drop(self, *kinds: str) -> None:
+        """Deletes parts that nothing will read any more."""
+        common.delete(self.df.sparkSession, *[f"{self.path}/kind={k}" for k in kinds])
+
+
+def by_kind(df: DataFrame, tag: str) -> Kinds:
     path = common.scratch_path(df.sparkSession, tag)
     df.write.partitionBy("kind").option("compression", "none").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return Kinds(df.sparkSession.read.schema(df.schema).parquet(path), path)

@@ -34,21 +34,29 @@ def remainder(n: int) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is configured (tests)."""
+    """The folder that driver and executors share; a local one only in local mode, and only where none is configured."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         found = spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         found = "file://" + tempfile.mkdtemp(prefix="keysplit-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+def delete(spark: SparkSession, *paths: str) -> None:
+    """Removes folders of the shared folder, if they are there."""
+    for path in paths:
+        hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
+
+
 def _drop_scratch() -> None:
     for spark, path in _scratch:
         try:
-            hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-            hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
+            delete(spark, path)
         except Exception:  # the session may be gone at exit; its folder is then the cluster's to clear
             return
 

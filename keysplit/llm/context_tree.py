@@ -340,7 +340,7 @@ def score(docs: DataFrame, held_mod: int = 7, held_rest: int = 2) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score (log10) of every row."""
     text = common.texts(docs)
     buckets = blocks.buckets_for(text)
-    parts = blocks.by_kind(text.mapInArrow(_gather(buckets, held_mod, held_rest), PARTS), "contexts")
+    parts = blocks.by_kind(text.mapInArrow(_gather(buckets, held_mod, held_rest), PARTS), "contexts").df
     asked = parts.filter("kind = 'pair'").select("bucket", "block", "payload").groupBy("bucket")
     sums = asked.applyInArrow(_upper_sums, SUMS).groupBy("length", "bit", "key").agg(F.sum("zeros").alias("zeros"), F.sum("ones").alias("ones"), F.sum("below").alias("below"))
     shared = docs.sparkSession.sparkContext.broadcast(upper_levels(sums.collect()))  # at most 65,280 rows

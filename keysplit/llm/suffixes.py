@@ -1,29 +1,31 @@
 """Repeated byte strings by distributed prefix doubling.
 
-A position's name for span h stands for its next h bytes. Names are made for growing spans (200, 385 and
-``SPAN`` = 400 bytes, the last from the names at the position and 200 bytes on); a position whose name is
-unique at one span is unique at all longer ones and drops out. In each round Spark deals the names out to
-buckets, each bucket sorts its names and reranks them as unique or repeated, and only repeated ones go on.
+A position's rank for span h stands for its next h bytes: Spark deals the names of positions out by range,
+sorts them, and numbers the distinct ones (``ranked``). The rank for twice the span comes from sorting the
+pairs (rank at p, rank at p + h) the same way (``doubled``). A position whose rank is its own drops out after
+each sort; the doubling ends at ``SPAN`` = 400 bytes. First ranks are those of the next 200 bytes, named by
+128 bits; pairs of ranks are compared as they are.
 
-Naming every position of a corpus at span 200 would move many times the corpus, so the first two rounds
-run over positions that stand for others, chosen by content alone:
+Ranking every position of a corpus would move tens of times the corpus per round, so positions that cannot
+be repeated, and such as surely are, are taken out first, by content alone:
 
 1. Anchors: the least 16-byte hash of each window of ``WINDOW`` positions. A repeated 400-byte string has
    the anchor of its own first window at the same place in each occurrence, with 200 bytes after it inside
-   the string, so a position can only be repeated if its anchor's 200-byte name is.
+   the string, so a position can only be repeated if its anchor's rank for 200 bytes is.
 2. Cells: up to 16 neighbouring positions at the same distances from their anchor. All their strings share
    the cell's 385-byte core; unless that is repeated, none of them is. If the cell's whole stretch (from
    its first position to 400 bytes after its last) is repeated, all of them are. Only cells with repeated
    cores that are cut off somewhere inside the stretch, and one cell of each distinct stretch with such a
    core, go on.
-3. Positions: all of those cells' positions are named at span 400.
+3. Positions: all of those cells' positions p, and p + 200, are ranked for 200 bytes; then the pairs.
 
-No repeated position is missed and none is made up: names are fingerprints of 64 bits besides the
-bucket's. Within a block equal names are merged before they are sent, so that a text with very many copies
-costs each block one name.
+No repeated position is missed; names, cores and stretches are fingerprints of 128 bits. Within a block equal
+anchors and equal stretches are merged before they are sent, so that a text with very many copies costs each
+block one name.
 
 Defined results: null and empty texts have no bytes and nothing removed; repeated rows are each
-other's copies, also under one doc_id; matches never cross documents; an empty table gives no rows.
+other's copies, also under one doc_id; matches never cross documents; an empty table gives no rows. A text
+is held whole by one task, up to the 2 GB that Spark allows a value.
 """
 
 from __future__ import annotations
@@ -41,9 +43,11 @@ from . import blocks, common
 
 SPAN = 400
 HALF = SPAN // 2
+FIRST, SECOND = 1, 2  # a position is ranked as the first or the second half of a string
 GRAM = 16
 WINDOW = HALF - GRAM
 CELL = 16
+LEVEL = 5  # of compression of what blocks hold
 CORE = SPAN - CELL + 1
 WITHIN = 0x80  # a cell whose stretch is repeated within its block
 ALL, NAMED = 1, 2  # a cell's repeated as a whole; its positions are to be named
@@ -56,14 +60,6 @@ def names(data: bytes, at: np.ndarray, width: int = HALF) -> np.ndarray:
     return np.frombuffer(b"".join([digest(data[p : p + width]) for p in at.tolist()]), "<u8").reshape(-1, 2)
 
 
-def doubled(data: bytes, at: np.ndarray, first: np.ndarray | None = None) -> np.ndarray:
-    """Names for twice the span: from those at the position and at HALF after it."""
-    a = names(data, at) if first is None else first
-    b = names(data, at + HALF)
-    x = (a * np.uint64(0x9E3779B97F4A7C15)) ^ ((b ^ (b >> np.uint64(31))) * np.uint64(0xC2B2AE3D27D4EB4F))
-    return x ^ (x >> np.uint64(29)) + np.roll(b, 1, axis=1)
-
-
 def _least(data: bytes, start: int, many: int) -> np.ndarray:
     """For each of the windows over ``many`` positions from ``start``: where its least hash is, counted from there."""
     words = np.ndarray((many + GRAM - 8,), "<u8", data, start, (1,)) * np.uint64(0x9E3779B97F4A7C15)
@@ -100,75 +96,99 @@ def anchors(data: bytes, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarr
     return of[new], at[new]
 
 
-def _sent(block: int, at: np.ndarray, name: np.ndarray, buckets: int) -> list[tuple]:
-    """Rows that pack a block's names by bucket; a name repeated within the block is sent once, without a position."""
-    bucket = (name[:, 1] % np.uint64(buckets)).astype(np.int64)
-    order = np.lexsort((name[:, 0], bucket))
-    key, bucket, at = name[order, 0], bucket[order], at[order]
-    first = np.concatenate([[True], (key[1:] != key[:-1]) | (bucket[1:] != bucket[:-1])]) if len(key) else np.empty(0, bool)
+def _names(block: int, at: np.ndarray, name: np.ndarray, role: np.ndarray) -> pa.RecordBatch:
+    """Rows of names to be ranked."""
+    n, half = len(at), name.view(np.int64)
+    return _rows(n, kind=pa.repeat("name", n), block=pa.repeat(block, n), hi=pa.array(half[:, 1]), lo=pa.array(half[:, 0]), at=pa.array(at.astype(np.int32)), role=pa.array(role.astype(np.int32)))
+
+
+def _anchors_sent(block: int, at: np.ndarray, name: np.ndarray) -> tuple[list[tuple], pa.RecordBatch]:
+    """A block's anchors: a name repeated within the block is sent once, without a position."""
+    order = np.lexsort((name[:, 0], name[:, 1]))
+    key, at = name[order], at[order]
+    first = np.concatenate([[True], (key[1:] != key[:-1]).any(axis=1)])
     run = np.cumsum(first) - 1
-    many = np.bincount(run) > 1 if len(run) else np.empty(0, bool)
-    out = []
-    if many.any():
-        out.append(("reply", -1, block, blocks.packed(at[many[run]].astype(np.uint32))))
-    key, bucket, at = key[first], bucket[first], np.where(many, -1, at[first]).astype(np.int32)
-    edge = np.concatenate([[0], np.flatnonzero(np.diff(bucket)) + 1, [len(bucket)]])
-    for a, b in zip(edge[:-1], edge[1:], strict=True):
-        if b > a:
-            out.append(("name", int(bucket[a]), block, key[a:b].tobytes() + at[a:b].tobytes()))
-    return out
+    many = np.bincount(run) > 1
+    own = [("reply", -1, block, blocks.packed(at[many[run]].astype(np.uint32)))] if many.any() else []
+    return own, _names(block, np.where(many, -1, at[first]), key[first], np.full(int(first.sum()), FIRST))
+
+
+def _rerank(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (a, b, block, at, role) sorted by (a, b), to (block, at, role, rank) of those whose (a, b) occurs again.
+
+    Ranks rise with (a, b) over the whole table: a task's partition, then the distinct pairs within it.
+    """
+    from pyspark import TaskContext
+
+    base, rank = TaskContext.get().partitionId() << 40, 0
+    key, first, again = None, None, False  # the run that goes on: its pair, its first row, whether that has been given
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        a, b, block, at, role = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+        new = np.concatenate([[key != (a[0], b[0])], (a[1:] != a[:-1]) | (b[1:] != b[:-1])])
+        ranks = rank + np.cumsum(new)
+        same = ~new
+        same[:-1] |= ~new[1:]
+        if not new[0] and not again:
+            yield _ranks([first[0]], [first[1]], [first[2]], [base + rank])
+        yield _ranks(block[same], at[same], role[same], base + ranks[same])
+        key, rank, again = (a[-1], b[-1]), int(ranks[-1]), bool(same[-1])
+        first = (block[-1], at[-1], role[-1])
+
+
+def _ranks(block, at, role, rank) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(block, pa.int64()), pa.array(at, pa.int32()), pa.array(role, pa.int32()), pa.array(rank, pa.int64())], names=["block", "at", "role", "rank"])
+
 
+def ranked(pairs: DataFrame, parts: int) -> DataFrame:
+    """block, at, role and rank of the rows (a, b, block, at, role) whose pair (a, b) is not the only one of its kind."""
+    dealt = pairs.repartitionByRange(parts, "a", "b").sortWithinPartitions("a", "b")
+    return dealt.mapInArrow(_rerank, "block long, at int, role int, rank long")
 
-def _reranked(table: pa.Table) -> pa.Table:
-    """One bucket's names, sorted; each block gets its positions whose name is repeated."""
-    block, keys, at, source = table.column("block").to_pylist(), [], [], []
-    for k, data in enumerate(table.column("payload").to_pylist()):
-        n = len(data) // 12
-        keys.append(np.frombuffer(data, "<u8", n))
-        at.append(np.frombuffer(data, np.int32, n, 8 * n))
-        source.append(np.full(n, k))
-    key, at, source = (np.concatenate(x) for x in (keys, at, source))
-    order = np.argsort(key, kind="stable")
-    same = key[order][1:] == key[order][:-1]
-    again = np.zeros(len(key), bool)
-    again[order[1:]] |= same
-    again[order[:-1]] |= same
-    hit = np.flatnonzero(again & (at >= 0))
-    cut = np.searchsorted(source[hit], np.arange(len(block) + 1))  # sources rise
-    return _replies([(b, blocks.packed(at[hit[cut[k] : cut[k + 1]]].astype(np.uint32))) for k, b in enumerate(block) if cut[k + 1] > cut[k]])
+
+def doubled(ranks: DataFrame, span: int, parts: int) -> DataFrame:
+    """Ranks for twice the span of the positions that were ranked as FIRST, from those at p and at p + span."""
+    first, second = (F.when(F.col("role").bitwiseAND(r) > 0, F.struct((F.col("at") - d).alias("at"), F.lit(r).alias("half"), "rank")) for r, d in ((FIRST, 0), (SECOND, span)))
+    halves = ranks.select("block", F.explode(F.array(first, second)).alias("x")).filter("x is not null").select("block", "x.*")
+    at = lambda r: F.max(F.when(F.col("half") == r, F.col("rank")))
+    both = halves.groupBy("block", "at").agg(at(FIRST).alias("a"), at(SECOND).alias("b")).filter("a is not null and b is not null")
+    return ranked(both.select("a", "b", "block", "at", F.lit(FIRST).alias("role")), parts)
+
+
+CELL_ROW = np.dtype([("core", "<u8", 2), ("stretch", "<u8", 2), ("low", "<u4"), ("more", "u1")])
 
 
 def _sent_cells(block: int, low: np.ndarray, more: np.ndarray, core: np.ndarray, stretch: np.ndarray, buckets: int) -> list[tuple]:
     """Rows that pack a block's cells by their cores' buckets; of equal stretches one cell is sent, marked WITHIN."""
     bucket = (core[:, 1] % np.uint64(buckets)).astype(np.int64)
-    order = np.lexsort((stretch[:, 0], core[:, 0], bucket))
-    bucket, core, stretch, low, more = bucket[order], core[order, 0], stretch[order, 0], low[order], more[order].astype(np.uint8)
-    first = np.concatenate([[True], (core[1:] != core[:-1]) | (stretch[1:] != stretch[:-1]) | (bucket[1:] != bucket[:-1])])
+    order = np.lexsort((stretch[:, 0], stretch[:, 1], core[:, 0], core[:, 1], bucket))
+    bucket, core, stretch, low, more = bucket[order], core[order], stretch[order], low[order], more[order].astype(np.uint8)
+    first = np.concatenate([[True], (core[1:] != core[:-1]).any(axis=1) | (stretch[1:] != stretch[:-1]).any(axis=1)])
     run = np.cumsum(first) - 1
     many = np.bincount(run) > 1
     out = []
     if many.any():
         out.append(("reply", -1, block, blocks.packed((low[many[run]].astype(np.uint32), more[many[run]], np.full(int(many[run].sum()), ALL, np.uint8)))))
-    bucket, core, stretch, low, more = bucket[first], core[first], stretch[first], low[first].astype(np.uint32), np.where(many, more[first] | WITHIN, more[first]).astype(np.uint8)
+    rows = np.empty(int(first.sum()), CELL_ROW)
+    rows["core"], rows["stretch"], rows["low"], rows["more"] = core[first], stretch[first], low[first], np.where(many, more[first] | WITHIN, more[first])
+    bucket = bucket[first]
     edge = np.concatenate([[0], np.flatnonzero(np.diff(bucket)) + 1, [len(bucket)]])
     for a, b in zip(edge[:-1], edge[1:], strict=True):
-        out.append(("name", int(bucket[a]), block, core[a:b].tobytes() + stretch[a:b].tobytes() + low[a:b].tobytes() + more[a:b].tobytes()))
+        out.append(("cell", int(bucket[a]), block, rows[a:b].tobytes()))
     return out
 
 
 def _reranked_cells(table: pa.Table) -> pa.Table:
     """One bucket's cells, sorted by core and stretch; each block gets those repeated as a whole, or to be named."""
-    block, parts, source = table.column("block").to_pylist(), [], []
-    for k, data in enumerate(table.column("payload").to_pylist()):
-        n = len(data) // 21
-        parts.append((np.frombuffer(data, "<u8", n), np.frombuffer(data, "<u8", n, 8 * n), np.frombuffer(data, "<u4", n, 16 * n), np.frombuffer(data, np.uint8, n, 20 * n)))
-        source.append(np.full(n, k))
-    core, stretch, low, more = (np.concatenate(x) for x in zip(*parts, strict=True))
-    source = np.concatenate(source)
-    order = np.lexsort((stretch, core))
+    block = table.column("block").to_pylist()
+    parts = [np.frombuffer(data, CELL_ROW) for data in table.column("payload").to_pylist()]
+    rows, source = np.concatenate(parts), np.repeat(np.arange(len(parts)), [len(p) for p in parts])
+    core, stretch, low, more = (rows[c] for c in ("core", "stretch", "low", "more"))
+    order = np.lexsort((stretch[:, 0], stretch[:, 1], core[:, 0], core[:, 1]))
     core, stretch, within = core[order], stretch[order], (more[order] & WITHIN) > 0
-    new_core = np.concatenate([[True], core[1:] != core[:-1]])
-    new = np.concatenate([[True], new_core[1:] | (stretch[1:] != stretch[:-1])])
+    new_core = np.concatenate([[True], (core[1:] != core[:-1]).any(axis=1)])
+    new = np.concatenate([[True], new_core[1:] | (stretch[1:] != stretch[:-1]).any(axis=1)])
     of_core, of = np.cumsum(new_core) - 1, np.cumsum(new) - 1
     whole = ((np.bincount(of) > 1) | (np.bincount(of, within) > 0))[of]
     repeated = ((np.bincount(of_core) > 1) | (np.bincount(of_core, within) > 0))[of_core]
@@ -185,37 +205,46 @@ def _replies(rows: list[tuple]) -> pa.Table:
     return pa.table({"block": pa.array([r[0] for r in rows], pa.int64()), "payload": pa.array([r[1] for r in rows], pa.binary())})
 
 
-PARTS = "kind string, bucket int, block long, payload binary, doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+PARTS = "kind string, bucket int, block long, payload binary, hi long, lo long, at int, role int, doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+SCHEMA = common.arrow_schema(PARTS)
+
+
+def _rows(n: int, **columns: pa.Array) -> pa.RecordBatch:
+    """A batch of the given columns of PARTS, the others null."""
+    return pa.RecordBatch.from_arrays([columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in SCHEMA], schema=SCHEMA)
 
 
-def _part(rows: list[tuple], done: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
+def _part(rows: list[tuple], done: list[tuple]) -> pa.RecordBatch:
     """Packed rows (kind, bucket, block, payload) and finished documents, as one batch."""
-    return common.to_batch([(*r, None, None, None, None, None) for r in rows] + [("done", None, None, None, *d) for d in done], schema)
+    no = (None,) * 4
+    return common.to_batch([(*r, *no, None, None, None, None, None) for r in rows] + [("done", None, None, None, *no, *d) for d in done], SCHEMA)
 
 
 def _whole(doc: int | None, text: bytes) -> tuple:
     return doc, len(text), 0, 0, hashlib.sha256(text).hexdigest()
 
 
-def _first(buckets: int):
-    schema = common.arrow_schema(PARTS)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for block, ids, texts in blocks.gathered(batches):
-            done = [_whole(d, t) for d, t in zip(ids, texts, strict=True) if len(t) < SPAN]
-            long = [(d, t) for d, t in zip(ids, texts, strict=True) if len(t) >= SPAN]
-            rows = []
-            if long:
-                ids, texts = [d for d, _ in long], [t for _, t in long]
-                data, sizes = b"".join(texts), np.array([len(t) for t in texts])
-                ends = np.cumsum(sizes)
-                at, stands = anchors(data, ends - sizes, ends)
-                spot = np.unique(at)
-                rows += _sent(block, spot, names(data, spot), buckets)
-                rows.append(("block", -1, block, blocks.packed((ids, sizes, data, at.astype(np.uint32), stands.astype(np.uint32)))))
-            yield _part(rows, done, schema)
+def _steps(rising: np.ndarray) -> np.ndarray:
+    """Rising numbers as their differences, which compress well."""
+    return np.diff(rising, prepend=0).astype(np.int32)
 
-    return run
+
+def _first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for block, ids, texts in blocks.gathered(batches):
+        done = [_whole(d, t) for d, t in zip(ids, texts, strict=True) if len(t) < SPAN]
+        long = [(d, t) for d, t in zip(ids, texts, strict=True) if len(t) >= SPAN]
+        rows, sent = [], None
+        if long:
+            ids, texts = [d for d, _ in long], [t for _, t in long]
+            data, sizes = b"".join(texts), np.array([len(t) for t in texts])
+            ends = np.cumsum(sizes)
+            at, stands = anchors(data, ends - sizes, ends)
+            spot = np.unique(at)
+            rows, sent = _anchors_sent(block, spot, names(data, spot))
+            rows.append(("block", -1, block, blocks.packed((ids, sizes, data, _steps(at), _steps(stands)), LEVEL)))
+        yield _part(rows, done)
+        if sent:
+            yield sent
 
 
 def _open(table: pa.Table) -> tuple[tuple, list]:
@@ -224,11 +253,17 @@ def _open(table: pa.Table) -> tuple[tuple, list]:
     for kind, data in zip(table.column("kind").to_pylist(), table.column("payload").to_pylist(), strict=True):
         if kind == "block":
             own = blocks.unpacked(data)
-        else:
+        elif data is not None:
             found.append(blocks.unpacked(data))
     return own, found
 
 
+def _spots(table: pa.Table) -> list[np.ndarray]:
+    """The positions among the answers that came a row each."""
+    at = table.column("at").drop_null().to_numpy()
+    return [at[at >= 0]]
+
+
 def _positions(found: list) -> np.ndarray:
     return np.unique(np.concatenate(found)).astype(np.int64) if found else np.empty(0, np.int64)
 
@@ -252,15 +287,13 @@ def _spread(low: np.ndarray, size: np.ndarray) -> np.ndarray:
 
 
 def _second(buckets: int):
-    schema = common.arrow_schema(PARTS)
-
     def run(table: pa.Table) -> pa.Table:
         (ids, sizes, data, at, stands), found = _open(table)
-        block, at, stands = table.column("block")[0].as_py(), at.astype(np.int64), stands.astype(np.int64)
+        block, at, stands = table.column("block")[0].as_py(), np.cumsum(at, dtype=np.int64), np.cumsum(stands, dtype=np.int64)
         ends = np.cumsum(sizes)
         # an anchor stands for the positions from ``stands`` to the next anchor's, or the last of its document
         last = np.minimum(np.concatenate([stands[1:], [len(data)]]), ends[np.searchsorted(ends, stands, side="right")] - SPAN + 1) - 1
-        good = np.isin(at, _positions(found))
+        good = np.isin(at, _positions(found + _spots(table)))
         at, near, far = at[good], at[good] - last[good], at[good] - stands[good]  # distances to the last and the first position
         k = _spread(near // CELL, far // CELL - near // CELL + 1)
         of = np.repeat(np.arange(len(at)), far // CELL - near // CELL + 1)
@@ -269,8 +302,8 @@ def _second(buckets: int):
         rows = []
         if len(low):
             rows = _sent_cells(block, moved(low), high - low, names(data, at[of] - k * CELL, CORE), _stretches(data, low, high + SPAN), buckets)
-            rows.append(("block", -1, block, blocks.packed(own)))
-        return pa.Table.from_batches([_part(rows, done, schema)])
+            rows.append(("block", -1, block, blocks.packed(own, LEVEL)))
+        return pa.Table.from_batches([_part(rows, done)])
 
     return run
 
@@ -280,30 +313,27 @@ def _stretches(data: bytes, low: np.ndarray, high: np.ndarray) -> np.ndarray:
     return np.frombuffer(b"".join([digest(data[a:b]) for a, b in zip(low.tolist(), high.tolist(), strict=True)]), "<u8").reshape(-1, 2)
 
 
-def _third(buckets: int):
-    schema = common.arrow_schema(PARTS)
-
-    def run(table: pa.Table) -> pa.Table:
-        (ids, sizes, data), found = _open(table)
-        block = table.column("block")[0].as_py()
-        low, more, status = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.empty(0, np.uint8) for _ in range(3))
-        low, more = low.astype(np.int64), more.astype(np.int64)
-        own, done, moved = _narrowed(ids, sizes, data, [low])
-        rows = []
-        if len(low):
-            named, whole = (status & NAMED) > 0, (status & ALL) > 0
-            spot = np.unique(_spread(low[named], more[named] + 1))
-            if len(spot):
-                rows = _sent(block, moved(spot), doubled(data, spot), buckets)
-            rows.append(("block", -1, block, blocks.packed((*own, moved(low[whole]).astype(np.uint32), more[whole].astype(np.uint8)))))
-        return pa.Table.from_batches([_part(rows, done, schema)])
-
-    return run
+def _third(table: pa.Table) -> pa.Table:
+    (ids, sizes, data), found = _open(table)
+    block = table.column("block")[0].as_py()
+    low, more, status = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.empty(0, np.uint8) for _ in range(3))
+    low, more = low.astype(np.int64), more.astype(np.int64)
+    own, done, moved = _narrowed(ids, sizes, data, [low])
+    rows, out = [], []
+    if len(low):
+        named, whole = (status & NAMED) > 0, (status & ALL) > 0
+        spot = np.unique(_spread(low[named], more[named] + 1))
+        if len(spot):
+            both = np.union1d(spot, spot + HALF)
+            role = np.where(np.isin(both, spot, assume_unique=True), FIRST, 0) | np.where(np.isin(both, spot + HALF, assume_unique=True), SECOND, 0)
+            out.append(_names(block, moved(both), names(data, both), role))
+        rows.append(("block", -1, block, blocks.packed((*own, moved(low[whole]).astype(np.uint32), more[whole].astype(np.uint8)), LEVEL)))
+    return pa.Table.from_batches([_part(rows, done), *out])
 
 
 def _fourth(table: pa.Table) -> pa.Table:
-    (ids, sizes, data, low, more), found = _open(table)
-    step, spot, low = np.zeros(len(data) + SPAN + 1, np.int32), _positions(found), low.astype(np.int64)
+    (ids, sizes, data, low, more), _ = _open(table)
+    step, spot, low = np.zeros(len(data) + SPAN + 1, np.int32), _positions(_spots(table)), low.astype(np.int64)
     for at, size in ((spot, np.full(len(spot), SPAN)), (low, more.astype(np.int64) + SPAN)):
         step += np.bincount(at, minlength=len(step)).astype(np.int32)
         step -= np.bincount(at + size, minlength=len(step)).astype(np.int32)
@@ -321,17 +351,32 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and kept_sha256 of every row."""
     text = common.texts(docs)
     buckets = blocks.buckets_for(text)
-    reply = "block long, payload binary"
-
-    def answered(parts: DataFrame, rerank) -> DataFrame:
-        new = parts.filter("kind = 'name'").select("bucket", "block", "payload").groupBy("bucket").applyInArrow(rerank, reply)
-        own = parts.filter("kind in ('block', 'reply')").select("kind", "block", "payload")
-        return own.unionByName(new.select(F.lit("reply").alias("kind"), "block", "payload")).groupBy("block")
-
-    one = blocks.by_kind(text.mapInArrow(_first(buckets), PARTS), "anchors")
-    two = blocks.by_kind(answered(one, _reranked).applyInArrow(_second(buckets), PARTS), "cells")
-    three = blocks.by_kind(answered(two, _reranked_cells).applyInArrow(_third(buckets), PARTS), "positions")
-    last = answered(three, _reranked).applyInArrow(_fourth, ROWS)
-    for p in (one, two, three):
-        last = last.unionByName(p.filter("kind = 'done'").select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"))
+    own = ["kind", "block", "payload"]
+
+    def answered(parts: DataFrame, answers: DataFrame):
+        mine = parts.filter("kind in ('block', 'reply')").select(*own)
+        return mine.unionByName(answers.withColumn("kind", F.lit("reply")), allowMissingColumns=True).groupBy("block")
+
+    def named(parts: DataFrame) -> DataFrame:
+        return parts.filter("kind = 'name'").select(F.col("hi").alias("a"), F.col("lo").alias("b"), "block", "at", "role")
+
+    done = []
+
+    def step(parts: DataFrame, tag: str, before: blocks.Kinds | None) -> blocks.Kinds:
+        """Writes a step; of the one before only finished documents are needed any more."""
+        new = blocks.by_kind(parts, tag)
+        done.append(new.df.filter("kind = 'done'").select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"))
+        if before:
+            before.drop("block", "name", "cell", "reply")
+        return new
+
+    one = step(text.mapInArrow(_first, PARTS), "anchors", None)
+    spots = ranked(named(one.df), buckets).filter("at >= 0").select("block", "at")
+    two = step(answered(one.df, spots).applyInArrow(_second(buckets), PARTS), "cells", one)
+    cells = two.df.filter("kind = 'cell'").select("bucket", "block", "payload").groupBy("bucket").applyInArrow(_reranked_cells, "block long, payload binary")
+    three = step(answered(two.df, cells).applyInArrow(_third, PARTS), "positions", two)
+    repeated = doubled(ranked(named(three.df), buckets), HALF, buckets).select("block", "at")
+    last = answered(three.df, repeated).applyInArrow(_fourth, ROWS)
+    for d in done:
+        last = last.unionByName(d)
     return last

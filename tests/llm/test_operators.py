@@ -207,7 +207,7 @@ def test_suffixes(spark, request, which):
     if which == "made":
         rng = random.Random(4)
         parts = ["".join(rng.choice("abcde \n") for _ in range(rng.randint(200, 900))) for _ in range(12)]
-        df = frame(spark, [(i, "".join(rng.choice(parts)[rng.randint(0, 90) :] for _ in range(rng.randint(1, 4)))) for i in range(60)])
+        df = frame(spark, [(i, "".join(rng.choice(parts)[rng.randint(0, 90) :] for _ in range(rng.randint(1, 4)))) for i in range(60)]).repartition(9)  # a block each
     else:
         df = request.getfixturevalue(which)
     rows = [(i, (t or "").encode()) for i, t in texts(df)]
