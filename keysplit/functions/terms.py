@@ -2,14 +2,18 @@
 
 A term refines another if the other is a function of it. ``meet`` gives the finest term that is a function
 of both, where the families below allow it; ``None`` (drop the term) is always sound, as any subset of a
-compatible key set stays compatible. Quotients, shifts and masks are taken over attributes that are never
-negative, as addresses, ports, lengths and epochs are.
+compatible key set stays compatible.
+
+A term stands for a value, so two sides of a join meet only if their terms are the same, offsets included;
+``partition`` leaves out what only moves values and is what a split is made on. Quotients truncate towards
+zero, shifts and masks round down: they are told apart unless the attribute is ``unsigned`` (addresses,
+ports, lengths), where they coincide.
 """
 
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
@@ -18,7 +22,7 @@ from pyspark.sql import functions as F
 COARSER = {"minute": ("hour", "day", "week", "month", "quarter", "year"), "hour": ("day", "week", "month", "quarter", "year"), "day": ("week", "month", "quarter", "year"), "week": (), "month": ("quarter", "year"), "quarter": ("year",), "year": ()}
 
 
-_SIGNS = {"div": "div", "mask": "&", "mod": "%", "offset": "+"}
+_SIGNS = {"div": "div", "mask": "&", "mod": "%", "rem": "%%", "shift": ">>", "offset": "+"}
 
 
 @dataclass(frozen=True)
@@ -39,13 +43,19 @@ def Mask(m: int) -> Step:
 
 
 def Shift(k: int) -> Step:
-    return Step("div", 1 << int(k))
+    return Step("shift", int(k))
 
 
 def Mod(p: int) -> Step:
+    """The remainder that is never negative."""
     return Step("mod", int(p))
 
 
+def Rem(p: int) -> Step:
+    """The remainder with the sign of its dividend."""
+    return Step("rem", int(p))
+
+
 def Offset(c: int) -> Step:
     return Step("offset", int(c))
 
@@ -66,6 +76,8 @@ def Opaque(name: str, *args: object) -> Step:
 class KeyTerm:
     attr: str
     steps: tuple[Step, ...] = ()
+    #: the attribute is an integer that is never negative
+    unsigned: bool = field(default=False, compare=False)
 
     def __lt__(self, other: KeyTerm) -> bool:
         return (self.attr, str(self)) < (other.attr, str(other))
@@ -84,57 +96,81 @@ class KeyTerm:
         return out
 
     def then(self, *more: Step) -> KeyTerm:
-        return term(self.attr, *self.steps, *more)
+        return term(self.attr, *self.steps, *more, unsigned=self.unsigned)
 
 
-def term(attr: str, *steps: Step) -> KeyTerm:
-    """In canonical form: neighbours of one family are merged, steps that keep the partition are dropped."""
+def term(attr: str, *steps: Step, unsigned: bool = False) -> KeyTerm:
+    """In canonical form: neighbours of one family are merged, steps without effect are dropped; values stay as they are."""
     out: list[Step] = []
     for s in steps:
         last = out[-1] if out else None
-        if s.kind == "mask" and s.arg < 0 and -s.arg & (-s.arg - 1) == 0:
-            s = Div(-s.arg)  # all bits from one place up
+        if unsigned and not out and s.kind in {"shift", "rem"}:
+            s = Div(1 << s.arg) if s.kind == "shift" else Mod(s.arg)
         if last and last.kind == s.kind == "div":
             out[-1] = Div(last.arg * s.arg)
+        elif last and last.kind == s.kind and s.kind in {"shift", "offset"}:
+            out[-1] = Step(s.kind, last.arg + s.arg)
         elif last and last.kind == s.kind == "mask":
             out[-1] = Mask(last.arg & s.arg)
         elif last and last.kind == s.kind == "prefix":
             out[-1] = Prefix(min(last.arg, s.arg))
         elif last and last.kind == s.kind == "trunc" and (s.arg == last.arg or s.arg in COARSER[last.arg]):
             out[-1] = s
-        elif last and last.kind == s.kind == "mod" and last.arg % s.arg == 0:
+        elif last and last.kind == s.kind and s.kind in {"mod", "rem"} and last.arg % s.arg == 0:
             out[-1] = s
-        elif (s.kind == "div" and s.arg == 1) or (s.kind == "offset" and s.arg == 0):
+        elif (s.kind, s.arg) in {("div", 1), ("offset", 0), ("shift", 0), ("mask", -1)}:
             continue
         else:
             out.append(s)
-    while out and out[-1].kind == "offset":  # moves values, keeps the partition
-        out.pop()
-    return KeyTerm(attr, tuple(out))
+        if out[-1] == Offset(0):
+            out.pop()
+    return KeyTerm(attr, tuple(out), unsigned)
 
 
-def _one(t: KeyTerm, kind: str) -> object | None:
-    return t.steps[0].arg if len(t.steps) == 1 and t.steps[0].kind == kind else None
+def partition(t: KeyTerm) -> KeyTerm:
+    """The term without a last offset: it moves values and keeps apart what was apart."""
+    steps = t.steps
+    while steps and steps[-1].kind == "offset":
+        steps = steps[:-1]
+    return KeyTerm(t.attr, steps, t.unsigned)
+
+
+def _mask_of(t: KeyTerm) -> int | None:
+    """The bits that a one-step term keeps apart, if it is a mask, a shift or, unsigned, a quotient by a power of two."""
+    if len(t.steps) != 1:
+        return None
+    kind, arg = t.steps[0].kind, t.steps[0].arg
+    if kind == "shift":
+        return -(1 << arg)
+    if kind == "div" and t.unsigned and arg > 0 and arg & (arg - 1) == 0:
+        return -arg
+    return arg if kind == "mask" else None
 
 
 def _family(f: KeyTerm, g: KeyTerm) -> tuple[str, object, object] | None:
-    if len(f.steps) == len(g.steps) == 1 and f.steps[0].kind == g.steps[0].kind:
-        return f.steps[0].kind, f.steps[0].arg, g.steps[0].arg
-    return None
+    if len(f.steps) != 1 or len(g.steps) != 1:
+        return None
+    (a,), (b,) = f.steps, g.steps
+    if a.kind == b.kind and a.kind != "shift":
+        return a.kind, a.arg, b.arg
+    if {a.kind, b.kind} == {"mod", "rem"}:
+        return a.kind + b.kind, a.arg, b.arg
+    x, y = _mask_of(f), _mask_of(g)
+    return ("mask", x, y) if x is not None and y is not None else None
 
 
 def refines(f: KeyTerm, g: KeyTerm) -> bool:
-    """Is g a function of f?"""
+    """Does f keep apart whatever g keeps apart, so that g's groups are unions of f's?"""
+    f, g = partition(f), partition(g)
     if f.attr != g.attr:
         return False
     if g.steps[: len(f.steps)] == f.steps:  # equal, identity, or the rest of g's steps applied to f
         return True
     if same := _family(f, g):
         kind, a, b = same
-        return {"div": lambda: b % a == 0, "mask": lambda: a & b == b, "mod": lambda: a % b == 0, "prefix": lambda: b <= a, "trunc": lambda: b in COARSER[a]}.get(kind, lambda: False)()
-    p, m = _one(f, "div"), _one(g, "mask")
-    if p is not None and m is not None and p & (p - 1) == 0:
-        return m % p == 0  # no bit of the mask is among those the quotient drops
+        if kind == "modrem":  # the sign is lost
+            return False
+        return {"div": lambda: b % a == 0, "mask": lambda: a & b == b, "mod": lambda: a % b == 0, "rem": lambda: a % b == 0, "remmod": lambda: a % b == 0, "prefix": lambda: b <= a, "trunc": lambda: b in COARSER[a]}.get(kind, lambda: False)()
     return False
 
 
@@ -142,6 +178,7 @@ def meet(f: KeyTerm, g: KeyTerm, depth: str = "full") -> KeyTerm | None:
     """The finest known term that is a function of both; ``simple`` knows equality, identity, quotients and masks."""
     if f.attr != g.attr:
         return None
+    f, g = partition(f), partition(g)
     if depth == "simple" and not (f == g or not f.steps or not g.steps or (_family(f, g) or ("",))[0] in {"div", "mask"}):
         return None
     if refines(f, g):
@@ -150,20 +187,19 @@ def meet(f: KeyTerm, g: KeyTerm, depth: str = "full") -> KeyTerm | None:
         return f
     if same := _family(f, g):
         kind, a, b = same
+        made = None
         if kind == "div":
-            return term(f.attr, Div(math.lcm(a, b)))
-        if kind == "mask":
-            return term(f.attr, Mask(a & b)) if a & b else None
-        if kind == "mod":
-            return term(f.attr, Mod(math.gcd(a, b))) if math.gcd(a, b) > 1 else None
-        if kind == "trunc":
+            made = Div(math.lcm(a, b))
+        elif kind == "mask":
+            made = Mask(a & b) if a & b else None
+        elif kind in {"mod", "modrem", "remmod"}:
+            made = Mod(math.gcd(a, b)) if math.gcd(a, b) > 1 else None
+        elif kind == "rem":
+            made = Rem(math.gcd(a, b)) if math.gcd(a, b) > 1 else None
+        elif kind == "trunc":
             both = [u for u in COARSER[a] if u in COARSER[b]]
-            return term(f.attr, Trunc(both[0])) if both else None
-        return None
-    for x, y in ((f, g), (g, f)):
-        p, m = _one(x, "div"), _one(y, "mask")
-        if p is not None and m is not None and p & (p - 1) == 0 and m & -p:
-            return term(f.attr, Mask(m & -p))
+            made = Trunc(both[0]) if both else None
+        return made and KeyTerm(f.attr, (made,), f.unsigned)
     return None
 
 
@@ -174,8 +210,12 @@ def to_column(t: KeyTerm) -> Column:
             col = F.call_function("div", col, F.lit(s.arg).cast("long"))
         elif s.kind == "mask":
             col = col.bitwiseAND(F.lit(s.arg).cast("long"))
+        elif s.kind == "shift":
+            col = F.shiftright(col, s.arg)
         elif s.kind == "mod":
             col = F.pmod(col, F.lit(s.arg))
+        elif s.kind == "rem":
+            col = col % F.lit(s.arg)
         elif s.kind == "offset":
             col = col + F.lit(s.arg)
         elif s.kind == "prefix":
@@ -207,12 +247,10 @@ def from_catalyst(e: object, lineage: dict[str, KeyTerm | None] | None = None) -
         return term(e.name()) if lineage is None else lineage.get(str(e.exprId().id()))
     if kind in {"Alias", "Cast", "UnresolvedAlias", "KnownNotNull"}:
         t = inner()
-        if kind != "Cast" or t is None:
-            return t
-        return t if any(x in e.dataType().simpleString() for x in ("bigint", "int", "timestamp", "string")) and not t.steps else t.then(Opaque("cast", e.dataType().simpleString()))
+        return t if kind != "Cast" or t is None or _widens(e) else t.then(Opaque("cast", e.dataType().simpleString()))
     step = None
-    if kind in {"IntegralDivide", "BitwiseAnd", "ShiftRight", "Remainder", "Pmod", "Add"} and isinstance(n := number(1), int):
-        step = {"IntegralDivide": Div, "BitwiseAnd": Mask, "ShiftRight": Shift, "Remainder": Mod, "Pmod": Mod, "Add": Offset}[kind](n)
+    if kind in {"IntegralDivide", "BitwiseAnd", "ShiftRight", "Remainder", "Pmod", "Add", "Subtract"} and isinstance(n := number(1), int):
+        step = {"IntegralDivide": Div, "BitwiseAnd": Mask, "ShiftRight": Shift, "Remainder": Rem, "Pmod": Mod, "Add": Offset, "Subtract": lambda c: Offset(-c)}[kind](n)
     elif kind in {"Left", "Substring"} and isinstance(n := number(len(kids) - 1), int) and (kind == "Left" or number(1) == 1):
         step = Prefix(n)
     elif kind == "TruncTimestamp" and isinstance(u := number(0), str):
@@ -227,7 +265,7 @@ def from_catalyst(e: object, lineage: dict[str, KeyTerm | None] | None = None) -
             t = inner(1)
             return t and (t.then(Trunc(values[0])) if values[0].lower() in COARSER else t.then(Opaque(name, values[0])))
         elif name in {"div", "shiftright", "pmod", "mod"} and isinstance(values[1], int):
-            step = {"div": Div, "shiftright": Shift}.get(name, Mod)(values[1])
+            step = {"div": Div, "shiftright": Shift, "pmod": Mod, "mod": Rem}[name](values[1])
         elif name in {"rand", "randn", "uuid", "shuffle"}:
             return None
         elif kids and all(v is not None for v in values[1:]):
@@ -240,6 +278,18 @@ def from_catalyst(e: object, lineage: dict[str, KeyTerm | None] | None = None) -
     return t and t.then(step)
 
 
+_WIDTH = {"tinyint": 1, "smallint": 2, "int": 4, "bigint": 8}
+
+
+def _widens(cast: object) -> bool:
+    """A cast between integers that changes no value (not known of a parsed expression, whose types are open)."""
+    child = cast.child()
+    if not child.resolved():
+        return False
+    a, b = (_WIDTH.get(x.dataType().simpleString(), 0) for x in (child, cast))
+    return 0 < a <= b
+
+
 def _literal(e: object) -> object | None:
     if e.getClass().getSimpleName() == "Cast":
         return _literal(e.child())

@@ -4,6 +4,11 @@ The split's number ``_pid`` is carried through every operator that runs inside p
 grouping and join keys: it is a function of them there, so nothing changes but that Spark sees the data to
 be in place already. One shuffle (the split itself) then serves the whole chain of localised operators.
 ``explicit`` builds one copy of each localised operator per partition instead, for audits.
+
+A key that a large share of the stream has would make one partition's task as long as the rest together.
+With ``Config.heavy`` such keys are found first (``skew``); their rows run the localised operators by Spark's
+own plan, spread over all tasks by the finer keys and from partial aggregates, beside the light rows in
+their partitions. No group or join pair has both kinds of rows, as the split's terms are functions of its keys.
 """
 
 from __future__ import annotations
@@ -20,18 +25,22 @@ from keysplit.plans.infer import Inference
 from keysplit.plans.nodes import Aggregate, Join, Node, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
 from keysplit.plans.planner import CENTRAL, LOCAL, SUBSUPER, TOP_TWO, Plan, agnostic, optimise
 
-from . import decompose
+from . import decompose, skew
 
 
 @dataclass(frozen=True)
 class Config:
-    """How the stream is split (``keys``, or round robin by arrival number) and what happens before the root."""
+    """How the stream is split (``keys``, or round robin by arrival number) and what happens before the root.
+
+    heavy: keys with more than this share of a partition's fair part of the rows are spread; None looks for none.
+    """
 
     name: str
     keys: frozenset | None = None
     partials: str = "off"
     force_central: tuple[str, ...] = ()
     hash: str = "xx"
+    heavy: float | None = None
 
 
 CENTRAL_ONLY = Config("central")
@@ -40,52 +49,85 @@ NAIVE = Config("naive", partials="partition")
 OPTIMISED = Config("optimised", partials="host")
 
 
-def split_by(name: str, keys: frozenset, partials: str = "off", force_central: tuple[str, ...] = (), hash: str = "xx") -> Config:
-    return Config(name, keys, partials, force_central, hash)
+def split_by(name: str, keys: frozenset, partials: str = "off", force_central: tuple[str, ...] = (), hash: str = "xx", heavy: float | None = None) -> Config:
+    return Config(name, keys, partials, force_central, hash, heavy)
 
 
 @dataclass
 class Run:
-    """One evaluation: results by query, and what was shipped to the root (query, frame with ``_hid``)."""
+    """One evaluation: results by query, what was shipped to the root, and what each query read where.
+
+    shipped: (query, frame with ``_hid``). worked: (query, frame with ``_hid``) of rows that queries read on hosts,
+    or without it where they read them at the root.
+    """
 
     results: dict[str, DataFrame] = field(default_factory=dict)
     shipped: list[tuple[str, DataFrame]] = field(default_factory=list)
+    worked: list[tuple[str, DataFrame]] = field(default_factory=list)
     plan: Plan | None = None
 
 
 class Engine:
-    def __init__(self, inference: Inference, sources: dict[str, DataFrame], hosts: int = 4, per_host: int = 2, seq: str = "seq", move: bool = True):
+    """``per_host``: partitions of a host; by default as many as the session's shuffles have in all."""
+
+    def __init__(self, inference: Inference, sources: dict[str, DataFrame], hosts: int = 4, per_host: int | None = 2, seq: str = "seq", move: bool = True):
         self.inference, self.qs, self.sources = inference, inference.qs, sources
+        if per_host is None:
+            per_host = max(2, -(-int(inference.spark.conf.get("spark.sql.shuffle.partitions")) // hosts))
         self.m, self.per_host, self.seq, self.move = hosts * per_host, per_host, seq, move
 
     def run(self, config: Config) -> Run:
         plan = agnostic(self.qs) if config.name == "central" else optimise(self.inference, config.keys or frozenset(), config.partials, config.force_central)
         out = Run(plan=plan)
         frames: dict[str, DataFrame] = {}
+        heavy: dict[str, DataFrame] = {}  # the same of heavy keys' rows, without ``_pid``
         merged: dict[str, DataFrame] = {}
 
+        def spread(n: Node) -> DataFrame:
+            """All of a local node's rows, with the partition that holds or would hold them."""
+            df = frames[n.name]
+            if n.name not in heavy:
+                return df
+            rest = heavy[n.name]
+            return df.unionByName(rest.withColumn(PID, F.pmod(F.xxhash64(*rest.columns), F.lit(self.m)).cast("int")))
+
         def at_root(n: Node) -> DataFrame:
             """A node's rows at the root: shipped once, whoever reads them."""
-            if plan.is_local(n) and n.name not in merged:
-                df = frames[n.name]
+            if plan.is_local(n) and not _static(n) and n.name not in merged:
+                df = spread(n)
                 if config.name != "central":
                     out.shipped.append((n.name, splitter.assign_hid(df, self.per_host)))
                 merged[n.name] = df.drop(PID)
             return merged.get(n.name, frames[n.name])
 
         for n in self.qs.nodes:
+            if _static(n):
+                frames[n.name] = heavy[n.name] = self.sources[n.name]
+                continue
             if isinstance(n, Source):
                 frames[n.name] = self._split(self.sources[n.name], config)
+                if config.heavy and config.keys:
+                    marked = skew.split(self.sources[n.name], config.keys, self.m, self.seq, config.heavy, config.hash)
+                    light = marked.filter(~F.col(skew.HEAVY)).drop(skew.HEAVY)
+                    frames[n.name] = splitter.moved(light, self.m) if self.move else light
+                    heavy[n.name] = marked.filter(F.col(skew.HEAVY)).drop(skew.HEAVY, PID)
                 continue
-            place = plan.place[n.name]
+            place, below = plan.place[n.name], [c for c in n.children if not _static(c)]
+            if place in (LOCAL, SUBSUPER, TOP_TWO):
+                out.worked += [(n.name, splitter.assign_hid(spread(c), self.per_host)) for c in below]
             if place == LOCAL:
                 frames[n.name] = _apply(n, [frames[c.name] for c in n.children], (PID,))
+                if any(c.name in heavy for c in below):
+                    heavy[n.name] = _apply(n, [heavy[c.name] for c in n.children], ())
             elif place == SUBSUPER:
-                frames[n.name] = self._two_steps(n, frames[n.children[0].name], config, out)
+                frames[n.name] = self._two_steps(n, spread(n.children[0]), config, out)
             elif place == TOP_TWO:
-                frames[n.name] = self._two_tops(n, frames[n.children[0].name], out)
+                frames[n.name] = self._two_tops(n, spread(n.children[0]), out)
             else:
-                frames[n.name] = _apply(n, [at_root(c) for c in n.children], ())
+                fed = [at_root(c) for c in n.children]
+                frames[n.name] = _apply(n, fed, ())
+                if config.name != "central":
+                    out.worked += [(n.name, df) for df in fed]
         for r in self.qs.roots:
             out.results[r.name] = at_root(r)
         return out
@@ -100,17 +142,24 @@ class Engine:
 
     def _two_steps(self, n: Aggregate, df: DataFrame, config: Config, out: Run) -> DataFrame:
         keys = list(n.keys)
-        df = splitter.assign_hid(_where(df, n.where), self.per_host).select(PID, HID, *[F.expr(e).alias(c) for c, e in n.keys.items()], *_inputs(n))
-        part = df.groupBy(PID, HID, *keys).agg(*decompose.sub(n.aggs))
+        df = splitter.assign_hid(_where(df, n.where), self.per_host)
+        named = [F.expr(e).alias(c) for c, e in n.keys.items()]
+        value = decompose.regrouped(n.aggs)
+        if value:  # a value that is told apart is a key of the partials
+            named.append(F.expr(value).alias(decompose.VALUE))
+        held = [*keys, *[decompose.VALUE][: bool(value)]]
+        part = df.groupBy(PID, HID, *named).agg(*(decompose.sub(n.aggs) or [F.lit(1).alias("_one")]))
         if config.partials == "host":
-            part = part.groupBy(HID, *keys).agg(*decompose.combine(n.aggs))
+            part = part.groupBy(HID, *held).agg(*(decompose.combine(n.aggs) or [F.lit(1).alias("_one")]))
         out.shipped.append((n.name, part))
+        out.worked.append((n.name, part.drop(PID, HID)))
         return _having(part.groupBy(*keys).agg(*decompose.final(n.aggs)), n.having)
 
     def _two_tops(self, n: TopK, df: DataFrame, out: Run) -> DataFrame:
         order = [F.expr(o[:-5]).desc() if o.endswith(" desc") else F.expr(o).asc() for o in n.order]
         best = df.withColumn("_rank", F.row_number().over(Window.partitionBy(PID).orderBy(*order))).filter(F.col("_rank") <= n.k).drop("_rank")
         out.shipped.append((n.name, splitter.assign_hid(best, self.per_host)))
+        out.worked.append((n.name, best.drop(PID)))
         return best.drop(PID).orderBy(*order).limit(n.k)
 
 
@@ -122,13 +171,18 @@ def _having(df: DataFrame, having: str | None) -> DataFrame:
     return df.filter(having) if having else df
 
 
-def _inputs(n: Aggregate) -> list:
-    """Columns that the aggregates read, besides keys of the same name."""
-    import re
+def _static(n: Node) -> bool:
+    return isinstance(n, Source) and n.static
+
+
+#: a dimension is broadcast if its plan's size in bytes is known to be at most this
+BROADCAST_BYTES = 64 << 20
+
 
-    names = {w for _, a in n.aggs.values() for w in re.findall(r"[A-Za-z_][A-Za-z_0-9]*", re.sub(r"'[^']*'", "", a))}
-    reserved = {"div", "and", "or", "not", "case", "when", "then", "else", "end", "is", "null", "in", "like", "cast", "as", "bigint", "double", "int", "string", "true", "false"}
-    return [F.col(c) for c in sorted(names - reserved - set(n.keys))] if names else []
+def _sized(df: DataFrame) -> DataFrame:
+    """Broadcast if small for certain; otherwise joined as Spark sees fit."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return F.broadcast(df) if size <= BROADCAST_BYTES else df
 
 
 def _apply(n: Node, dfs: list[DataFrame], carried: tuple[str, ...]) -> DataFrame:
@@ -143,12 +197,11 @@ def _apply(n: Node, dfs: list[DataFrame], carried: tuple[str, ...]) -> DataFrame
             df = df.withColumns({c: F.expr(e) for c, e in n.keys.items()})
             grouped = df.groupingSets([[F.col(c) for c in (*carried, *s)] for s in n.sets], *carried, *n.keys)
             return _having(grouped.agg(*decompose.direct(n.aggs)), n.having)
-        df = df.select(*carried, *[F.expr(e).alias(c) for c, e in n.keys.items()], *_inputs(n))
-        return _having(df.groupBy(*carried, *n.keys).agg(*decompose.direct(n.aggs)), n.having)
+        return _having(df.groupBy(*carried, *[F.expr(e).alias(c) for c, e in n.keys.items()]).agg(*decompose.direct(n.aggs)), n.having)
     if isinstance(n, Join):
-        left, right = dfs[0].alias("l"), dfs[1].alias("r")
+        left, right = dfs[0].alias("l"), (_sized(dfs[1]) if _static(n.right) else dfs[1]).alias("r")
         on = F.lit(True)
-        for c in carried:
+        for c in carried if not _static(n.right) else ():
             on = on & (F.col(f"l.{c}") == F.col(f"r.{c}"))
         for a, b in n.on:
             on = on & (F.expr(_of(a, "l", dfs[0])) == F.expr(_of(b, "r", dfs[1])))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 
-from keysplit.functions.terms import KeyTerm, parse, term
+from keysplit.functions.terms import KeyTerm, parse, partition, term
 
 from .nodes import Aggregate, Join, Node, Opaque, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
 from .reconcile import ANY, NONE, compatible, pruned, reconcile
@@ -31,7 +31,7 @@ class Inference:
 
     def _traced(self, n: Node) -> Lineage:
         if isinstance(n, Source):
-            return {c: term(c) for c in n.columns}
+            return dict.fromkeys(n.columns) if n.static else {c: term(c, unsigned=c in n.unsigned) for c in n.columns}
         if isinstance(n, Select):
             below = self.lineage(n.child)
             return {c: self._term(e, below) for c, e in n.columns.items()} if n.columns else below
@@ -66,7 +66,7 @@ class Inference:
         return None
 
     def _usable(self, terms: set[KeyTerm | None]) -> frozenset[KeyTerm]:
-        found = {t for t in terms if t is not None and (self.keep_temporal or t.attr not in self.temporal)}
+        found = {partition(t) for t in terms if t is not None and (self.keep_temporal or t.attr not in self.temporal)}
         return pruned(found) or NONE
 
     def keys(self, n: Node) -> frozenset[KeyTerm]:
@@ -81,11 +81,15 @@ class Inference:
             for names in n.sets:
                 out = reconcile(out, self._usable({self._term(n.keys[c], below) for c in names}))
             return out
+        if isinstance(n, Join) and isinstance(n.right, Source) and n.right.static:
+            # each partition has the whole dimension; its unmatched rows would come once a partition
+            return ANY if n.how in {"inner", "left", "semi", "anti"} else NONE
         if isinstance(n, Join):
             left, right = self.lineage(n.left), self.lineage(n.right)
             pairs = [(self._term(a, left), self._term(b, right)) for a, b in n.on]
             if self.per_stream:
                 return self._usable({a for a, b in pairs if a is not None and b is not None})
+            # partners must have one value of the term: src on one side and src + 1 on the other lie apart
             return self._usable({a for a, b in pairs if a is not None and a == b})
         if isinstance(n, SetOp):
             left, right = self.lineage(n.left), self.lineage(n.right)

@@ -16,11 +16,17 @@ class Node:
 
 @dataclass(eq=False)
 class Source(Node):
-    """A split stream; ``temporal`` attributes grow with arrival and are no keys unless asked for."""
+    """A split stream; ``temporal`` attributes grow with arrival and are no keys unless asked for.
+
+    ``unsigned`` attributes are integers that are never negative. A ``static`` source is a dimension table: it is
+    not split, every partition has all of it, and it may only be the right side of joins.
+    """
 
     columns: tuple[str, ...] = ()
     temporal: frozenset[str] = frozenset()
     width: int = 0
+    unsigned: frozenset[str] = frozenset()
+    static: bool = False
 
 
 @dataclass(eq=False)
@@ -156,3 +162,6 @@ class QuerySet:
     def leaves(self) -> list[Node]:
         """Queries that read the stream itself (through selections and unions, too)."""
         return [n for n in self.queries if all(isinstance(c, Source) for c in n.children)]
+
+    def dimensions(self) -> set[str]:
+        return {n.name for n in self.nodes if isinstance(n, Source) and n.static}

@@ -11,8 +11,8 @@ from dataclasses import dataclass, field
 from keysplit.operators.decompose import decomposable
 
 from .infer import Inference
-from .nodes import Aggregate, Join, Node, QuerySet, Select, Source, TopK, Union
-from .reconcile import compatible
+from .nodes import Aggregate, Join, Node, QuerySet, Source, TopK
+from .reconcile import compatible, is_any
 
 LOCAL, CENTRAL, SUBSUPER, TOP_TWO = "partition", "root", "partials", "local top-k"
 
@@ -65,11 +65,11 @@ def _eligible(n: Node, plan: Plan, inference: Inference, force_central: tuple[st
         return False, "reads what is merged already"
     if not clone and any(len({id(r) for r in plan.qs.consumers(c)}) > 1 for c in n.children):
         return False, "its merge has other readers"
-    if isinstance(n, (Select, Union)):
+    wanted = inference.keys(n)
+    if is_any(wanted):
         return True, "suits any split"
     if not plan.split:
         return False, "the split follows no key"
-    wanted = inference.keys(n)
     if compatible(plan.split, wanted):
         return True, "suits the split" if not isinstance(n, Join) else "both sides suit the split"
     return False, "the split cuts through its groups" if wanted else "no key set suits it"

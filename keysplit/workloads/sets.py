@@ -13,7 +13,7 @@ DAY = 86_400
 
 
 def stream(columns: tuple[str, ...] = PKT_L, name: str = "pkt") -> Source:
-    return Source(name, columns, frozenset({"t", "ts", "seq"}), 8 * len(columns))
+    return Source(name, columns, frozenset({"t", "ts", "seq"}), 8 * len(columns), frozenset(columns) - {"ts"})
 
 
 def pair_bytes() -> QuerySet:
