@@ -4,8 +4,9 @@ Windows are cut where documents or sentences end, by dynamic programming over th
 costs its padding plus a truncation penalty for the place it ends at. As padding is the window's
 length short of the limit, the best start of a window ending at e minimises cost(s) + s over the last
 ``limit`` tokens, a sliding minimum kept in a monotone queue: one pass, each place enters and leaves
-once. Between far ends, places at even distances are added at a higher penalty, so that every text can be
-cut.
+once. Only inside a stretch without an end of more than ``stride`` tokens are further places added, at even
+distances and a penalty that no ordinary padding reaches, so that every text can be cut. ``boundaries`` reports
+what share of the cuts is at ends.
 
 The order kept is that of the rows within an input partition; a task packs its own rows, buffer by
 buffer, and holds a bounded number of tokens. The last window of a task, if short, is split into
@@ -23,7 +24,8 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
 
 from . import common, vocab
 
@@ -33,11 +35,15 @@ CLOSING_ID = 2
 
 @dataclass(frozen=True)
 class Costs:
-    """Truncation penalties in padded tokens: a window ending inside a document, between or within sentences."""
+    """Truncation penalties in padded tokens: a window ending inside a document after a sentence, or within one.
+
+    stride: how long a stretch without an end may be before it can be cut inside. short: what a further, short
+    sequence costs at the end of a task.
+    """
 
     sentence: int = 8
-    inside: int = 24
-    stride: int = 24
+    inside: int = 512
+    stride: int = 1024
     short: int = 24
 
 
@@ -121,10 +127,11 @@ class Packer:
         k, w, a, base = 0, 0, 0, 0
         for b in bounds:
             doc = self.docs[k]
-            out.append((doc[0], doc[2], b - a, vocab.ids_crc(ids[a:b]), doc[1], self.sequence, a - base))
+            over = doc[2] + b - a == doc[1]
+            cut = "document" if over else "sentence" if self.ends[min(int(ids[b - 1]), len(self.ends) - 1)] else "inside"
+            out.append((doc[0], doc[2], b - a, vocab.ids_crc(ids[a:b]), doc[1], self.sequence, a - base, cut))
             doc[2] += b - a
-            if doc[2] == doc[1]:
-                k += 1
+            k += over
             if b == ends[w]:
                 w, base = w + 1, b
                 self.sequence += 1
@@ -134,11 +141,11 @@ class Packer:
 
 
 def pack(docs: DataFrame, limit: int = 4096, tokenizer: str = TOKENIZER, costs: Costs = Costs()) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
+    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, and what ends it (``cut``).
 
-    Sequence ids are unique: the input partition's number in the high bits.
+    Sequence ids are unique: the input partition's number in the high bits. cut: document, sentence or inside.
     """
-    schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+    schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, cut string"
     out = common.arrow_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -157,3 +164,10 @@ def pack(docs: DataFrame, limit: int = 4096, tokenizer: str = TOKENIZER, costs:
             yield common.to_batch(rows, out)
 
     return common.texts(docs).mapInArrow(run, schema)
+
+
+def boundaries(pieces: DataFrame) -> DataFrame:
+    """How many sequences end at the end of a document, of a sentence, or inside one, and their share in per mille."""
+    last = pieces.groupBy("sequence_id").agg(F.max_by("cut", "offset").alias("cut"))
+    per = last.groupBy("cut").agg(F.count("*").alias("n"))  # three rows
+    return per.select("cut", "n", F.call_function("div", F.col("n") * 1000, F.sum("n").over(Window.partitionBy())).alias("permille"))

@@ -87,6 +87,12 @@ def test_packing(request, which):
         assert set(crcs) <= set(exact)
 
 
+def test_cuts_are_at_ends_of_documents_or_sentences(spark):
+    docs = common.table(spark, "/root/testdata/sf0.01", "documents")
+    share = {r["cut"]: r["permille"] for r in packing.boundaries(packing.pack(docs)).collect()}
+    assert share.get("document", 0) + share.get("sentence", 0) > 950 and share.get("inside", 0) < 50
+
+
 def test_windows_are_the_cheapest():
     rng = random.Random(3)
     for _ in range(200):
