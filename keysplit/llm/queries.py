@@ -35,7 +35,7 @@ def op5_context_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return personal.find(_docs(spark, sf_dir)).drop("mark")
+    return personal.find(_docs(spark, sf_dir))
 
 
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -342,6 +342,24 @@ def test_bootstrapping_goes_on_until_nothing_is_new(spark):
         personal.find(frame(spark, rows), rounds=2)
 
 
+def test_what_stands_in_a_slot_may_have_any_form(spark):
+    rows = [(k, f"do {'xyz'[k % 3]} write to address joe{k}@site.org for more, {BASE[: 20 + k]}") for k in range(20)]
+    rows += [(50, "now write to address <joe#42/site>, for more"), (51, "joe#42/site said so"), (52, "write to address nobody for more"), (53, "other joe#43/site here")]
+    got = {r["doc_id"]: r for r in personal.find(frame(spark, rows)).collect()}
+    assert got[50]["spans"] == "email:22:33" and got[51]["spans"] == "email:0:11" and got[50]["n_email"] == 0
+    assert got[52]["spans"] == got[53]["spans"] == ""  # a plain word is no identifier; no slot vouches for the other
+
+
+def test_unseen_identifiers_of_the_given_tables(spark):
+    docs = common.table(spark, "/root/testdata/sf0.1", "documents")
+    by_id = dict(texts(docs))
+    new = set()
+    for r in personal.find(docs).collect():
+        t = by_id[r["doc_id"]] or ""
+        new |= {t[int(a) : int(b)] for k, a, b in (x.split(":") for x in r["spans"].split(",") if x) if (k, int(a), int(b)) not in personal.certain(t)}
+    assert new and all(not personal.certain(x) for x in new)
+
+
 def test_personal_odd(odd, empty, docs):
     assert personal.find(odd).count() == len(ODD) and personal.find(empty).count() == 0 and personal.mask(empty).count() == 0
     got = {r["doc_id"]: r for r in personal.find(docs).collect()}
@@ -351,6 +369,14 @@ def test_personal_odd(odd, empty, docs):
         assert not want or set(want.split(",")) <= set(got[i]["spans"].split(","))
 
 
+@pytest.mark.parametrize("size", [40, 1 << 20])
+def test_personal_slices_change_nothing(spark, monkeypatch, size):
+    monkeypatch.setattr(personal, "SLICE_BYTES", size)
+    rows = [(k, f"do {'xyz'[k % 3]} write to address joe{k}@site.org for more, {BASE[: 20 + k]}") for k in range(20)]
+    rows += [(50 + k, f"now write to address <joe#{k}/site>, for more") for k in range(3)]
+    got = personal.find(frame(spark, rows)).filter("doc_id >= 50").collect()
+    assert len(got) == 3 and all(r["spans"].startswith("email:22:3") for r in got)
+
 # -- media
 
 

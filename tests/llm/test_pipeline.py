@@ -27,8 +27,8 @@ def test_stages(spark, data):
     assert set(rows[3]) == set(rows[2]) - bad
     # nothing certain is left in any text, and clean texts are as they were
     for i, t in rows[4].items():
-        assert t == rows[3][i] or re.search(r"\[(email|ip|card|phone)\]", t)
-        assert bool(personal.seeds(rows[3][i] or "")) <= (t != rows[3][i])
+        assert t == rows[3][i] or re.search(r"\[(email|ip|card|phone|secret)\]", t)
+        assert bool(personal.certain(rows[3][i] or "")) <= (t != rows[3][i])
     want = sum(p["length"] for p in packing.pack(seen[4]).collect())
     assert want == sum(r["length"] for r in docs.collect())
 
