@@ -1,21 +1,22 @@
-"""Compression-distance toxicity: two zstandard dictionaries and calibrated thresholds.
+"""Compression-distance toxicity: two trained zstandard dictionaries and calibrated thresholds.
 
-From a bounded sample of labelled training rows one dictionary is made of stretches typical of toxic text
-and one of stretches and words typical of ordinary text. A text is cut into windows, a word with the blanks
-around it (longer words in overlapping pieces); each window is compressed with either dictionary, and the
-ordinary length less the toxic one tells how much closer the window is to toxic text. A text is judged by
-its closest windows. Threshold and slope are calibrated on sampled rows that the dictionaries were not made
-from.
+From a bounded sample of labelled training rows zstandard trains one dictionary on the windows of ordinary text
+and one on the windows of toxic text that hold a stretch typical of it (the other windows of toxic texts are
+ordinary ones). A window is a word with the blanks around it, longer words in overlapping pieces. Every window
+of a text is compressed with either dictionary, and the ordinary length less the toxic one tells how much closer
+it is to toxic text. A text is judged by its closest windows. Threshold and slope are calibrated on sampled rows
+that the dictionaries were not trained on.
 
 Each byte is written as three before compression, so that what a match saves stands out from what it costs.
 Copies among the sampled rows are thinned out first: they would make chance stretches look typical.
 
-Parameters of the fit: ``TOXIC`` and ``ORDINARY`` rows at most, chosen by hash, ``PIECE`` characters of
-each from a place that its hash chooses. Scoring reads every byte of every text.
+Parameters of the fit: ``TOXIC`` and ``ORDINARY`` rows at most, chosen by hash, of ``CLASS_BYTES`` in all and
+``TEXT_BYTES`` each at most (longer texts are not learned from). Scoring reads every byte of every text.
 
 Defined results: null and empty texts score as no window at all; a doc_id labelled more than once counts as
-toxic if any label says so; null labels are not learned from; without rows of both classes every score is
-0; repeated rows score alike; an empty table gives no rows.
+toxic if any label says so; of a labelled doc_id on several texts the least text is learned from; null labels are
+not learned from; without rows of both classes every score is 0; where there are too few windows to train a
+dictionary on, they are the dictionary as they are; repeated rows score alike; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,15 +29,18 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
 
-TOXIC, ORDINARY, PIECE = 1600, 3200, 8192
+TOXIC, ORDINARY = 1600, 3200
+CLASS_BYTES, TEXT_BYTES = 24 << 20, 1 << 20
 GRAM = 5
 SKEW = 2.3
-DICTIONARY = 4096
+#: sizes of the dictionaries and of the segments they are trained in, in bytes of text
+TOXIC_SIZE, TOXIC_SEGMENT, ORDINARY_SIZE, ORDINARY_SEGMENT = 4096, 15, 16384, 20
+OFTEN = 30  # a frequent ordinary window counts so often at most
 WIDE = 20
 THRESHOLD = 0.7
 CACHE_WORDS = 500_000
@@ -81,41 +85,32 @@ def _typical(own: Counter, other: Counter, n_own: int, n_other: int) -> set[byte
     return {g for g, n in own.items() if n >= least and math.log((n + 0.5) / (n_own + 1)) - math.log((other[g] + 0.5) / (n_other + 1)) > SKEW}
 
 
-def _stretches(texts: list[list[bytes]], good: set[bytes]) -> Counter:
-    """How often each maximal stretch of typical grams occurs."""
+def _windows(word: bytes) -> list[bytes]:
+    """A word with the blanks around it, in overlapping pieces if it is long."""
+    full = b" " + word + b" "
+    return [full[k : k + WIDE] for k in range(0, max(1, len(full) - WIDE // 2), WIDE // 2)]
+
+
+def _window_counts(texts: list[list[bytes]]) -> Counter:
     count: Counter = Counter()
-    cuts: dict[bytes, list[bytes]] = {}
-    for ws in texts:
-        for w in ws:
-            if w not in cuts:
-                full, mask = b" " + w + b" ", bytearray(len(w) + 3)
-                for k in range(len(full) - GRAM + 1):
-                    if full[k : k + GRAM] in good:
-                        mask[k : k + GRAM] = b"\1" * GRAM
-                cuts[w], at = [], mask.find(1)
-                while at >= 0:
-                    end = mask.find(0, at)
-                    cuts[w].append(full[at:end])
-                    at = mask.find(1, end)
-            count.update(cuts[w])
+    for w, n in Counter(w for ws in texts for w in ws).items():
+        for x in _windows(w):
+            count[x] += n
     return count
 
 
-def _joined(items: list[bytes], size: int = DICTIONARY) -> bytes:
-    """The items not yet part of what is there, the first ones last, where matches are cheapest."""
-    out: list[bytes] = []
-    total = 0
-    for w in items:
-        if total + len(w) > size:
-            break
-        if not any(w in x for x in out):
-            out.append(w)
-            total += len(w)
-    return b"".join(reversed(out))
+def _trained(count: Counter, size: int, segment: int) -> bytes:
+    """A dictionary of about ``size`` bytes of text, trained on windows as often as they are counted."""
+    samples = [expanded(w) for w, n in sorted(count.items()) for _ in range(n)]
+    samples = [samples[k] for k in np.random.default_rng(3).permutation(len(samples))]
+    try:
+        return zstandard.train_dictionary(3 * size, samples, k=3 * segment, d=8).as_bytes()
+    except zstandard.ZstdError:  # too few samples
+        return b"".join(expanded(w) for w, _ in reversed(count.most_common(size // WIDE)))
 
 
 class Model:
-    """Two dictionaries (plain bytes), the threshold on the closest window and the slope of the score."""
+    """Two dictionaries, the threshold on the closest window and the slope of the score."""
 
     def __init__(self, toxic: bytes, ordinary: bytes, threshold: float = 9.0, slope: float = 0.8):
         self.toxic, self.ordinary, self.threshold, self.slope = toxic, ordinary, threshold, slope
@@ -132,17 +127,15 @@ class Model:
         kinds = zstandard.ZstdCompressionParameters(window_log=16, hash_log=14, chain_log=14, search_log=3, min_match=7, strategy=zstandard.STRATEGY_FAST, write_checksum=0, write_content_size=0, write_dict_id=0, format=zstandard.FORMAT_ZSTD1_MAGICLESS)
         self.compress = []
         for data in (self.toxic, self.ordinary):
-            own = zstandard.ZstdCompressionDict(expanded(data), dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            own = zstandard.ZstdCompressionDict(data, dict_type=zstandard.DICT_TYPE_AUTO)
             own.precompute_compress(compression_params=kinds)
             self.compress.append(zstandard.ZstdCompressor(dict_data=own, compression_params=kinds).compress)
         self.known: dict[bytes, int] = {}
 
     def closeness(self, word: bytes) -> int:
         """Of the closest window of a word: how much shorter it gets with the toxic dictionary than with the ordinary one."""
-        full = b" " + word + b" "
         best = -WIDE
-        for k in range(0, max(1, len(full) - WIDE // 2), WIDE // 2):
-            window = expanded(full[k : k + WIDE])
+        for window in map(expanded, _windows(word)):
             near, far = (len(c(window)) for c in self.compress)
             best = max(best, far - near)
         return best
@@ -183,26 +176,22 @@ def fit(rows: list[tuple[str, int]]) -> Model | None:
     if not made[0] or not made[1]:
         return None
     grams = {k: _grams(v) for k, v in made.items()}
-    parts = {}
-    for k in (0, 1):
-        found = _stretches(made[k], _typical(grams[k], grams[1 - k], len(made[k]), len(made[1 - k])))
-        parts[k] = [w for w, n in sorted(found.items(), key=lambda x: (-x[1], x[0])) if n >= max(3, 0.004 * len(made[k]))]
-    usual = Counter(b" " + w for ws in made[0] for w in set(ws))
-    marked = {w.rstrip() for w in parts[1]}
-    frequent = [w for w, _ in sorted(usual.items(), key=lambda x: (-x[1], x[0]))[:6000] if len(w) > GRAM + 1 and w not in marked]
-    model = Model(_joined(parts[1]), _joined(parts[0][:40] + frequent, 3 * DICTIONARY))
+    typical = _typical(grams[1], grams[0], len(made[1]), len(made[0]))
+    toxic = Counter({w: n for w, n in _window_counts(made[1]).items() if any(w[k : k + GRAM] in typical for k in range(len(w) - GRAM + 1))})
+    usual = Counter({w: min(n, OFTEN) for w, n in _window_counts(made[0]).items()})
+    model = Model(_trained(toxic, TOXIC_SIZE, TOXIC_SEGMENT), _trained(usual, ORDINARY_SIZE, ORDINARY_SEGMENT))
     _calibrate(model, held)
     return model
 
 
 def _calibrate(model: Model, held: list[tuple[list[bytes], int]]) -> None:
-    """The lowest threshold at which few ordinary rows pass and toxic ones gain: the best rate of catches less eight times the rate of false ones."""
+    """The lowest threshold at which few ordinary rows pass and toxic ones gain: the best rate of catches less four times the rate of false ones."""
     got = [(model.closest(ws)[0], label) for ws, label in held]
     n = [max(1, sum(1 for _, x in got if x == k)) for k in (0, 1)]
     best = (-1.0, model.threshold)
     for t in sorted({d for d, _ in got}):
         caught, wrong = (sum(1 for d, x in got if x == k and d >= t) / n[k] for k in (1, 0))
-        best = max(best, (caught - 8 * wrong, float(t)))
+        best = max(best, (caught - 4 * wrong, float(t)))
     if best[0] > 0:
         model.threshold = best[1]
 
@@ -212,9 +201,10 @@ def sample(docs: DataFrame, labels: DataFrame, held_mod: int, held_rest: int) ->
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).filter("doc_id is not null and toxic in (0, 1)").filter(common.remainder(held_mod) != held_rest)
     known = known.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).withColumn("h", F.xxhash64("doc_id", F.lit("toxicity sample")))
     picked = known.filter("toxic = 1").orderBy("h", "doc_id").limit(TOXIC).union(known.filter("toxic = 0").orderBy("h", "doc_id").limit(ORDINARY))
-    text = common.texts(docs).join(F.broadcast(picked), "doc_id")
-    start = F.pmod(F.col("h"), F.greatest(F.length("text") - PIECE, F.lit(1))).cast("int") + 1
-    rows = text.select("h", "doc_id", "toxic", F.substring("text", start, F.lit(PIECE)).alias("text")).orderBy("h", "doc_id", "text").limit(2 * (TOXIC + ORDINARY)).collect()
+    text = common.texts(docs).join(F.broadcast(picked), "doc_id").groupBy("h", "doc_id", "toxic").agg(F.min("text").alias("text"))
+    text = text.withColumn("size", F.octet_length("text")).filter(F.col("size") <= TEXT_BYTES)
+    upto = F.sum("size").over(Window.partitionBy("toxic").orderBy("h", "doc_id").rowsBetween(Window.unboundedPreceding, 0))
+    rows = text.withColumn("upto", upto).filter(F.col("upto") <= CLASS_BYTES).orderBy("h", "doc_id").select("text", "toxic").collect()  # TOXIC + ORDINARY at most
     return [(r["text"], r["toxic"]) for r in rows]
 
 
