@@ -185,13 +185,13 @@ def fit(rows: list[tuple[str, int]]) -> Model | None:
 
 
 def _calibrate(model: Model, held: list[tuple[list[bytes], int]]) -> None:
-    """The lowest threshold at which few ordinary rows pass and toxic ones gain: the best rate of catches less four times the rate of false ones."""
+    """The lowest threshold at which few ordinary rows pass and toxic ones gain: the best rate of catches less twice the rate of false ones."""
     got = [(model.closest(ws)[0], label) for ws, label in held]
     n = [max(1, sum(1 for _, x in got if x == k)) for k in (0, 1)]
     best = (-1.0, model.threshold)
     for t in sorted({d for d, _ in got}):
         caught, wrong = (sum(1 for d, x in got if x == k and d >= t) / n[k] for k in (1, 0))
-        best = max(best, (caught - 4 * wrong, float(t)))
+        best = max(best, (caught - 2 * wrong, float(t)))
     if best[0] > 0:
         model.threshold = best[1]
 
