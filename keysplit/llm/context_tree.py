@@ -11,9 +11,11 @@ UTF-8), which also fills the context before the first byte, so that probabilitie
 Counts depend on nothing but (context, byte) pairs, so the corpus is gathered as counts of distinct
 pairs: blocks of texts send each bucket their pairs, a bucket owns whole subtrees (all contexts that end
 in the same two bytes) and weights them, the two levels above (65,535 nodes at most) are weighted from the
-buckets' sums, and each block gets the log probabilities of just its own pairs back. Word counts of the
-base score take the same way. No model is broadcast but for those two levels; what is gathered grows with
-the corpus.
+buckets' sums, and each block gets the log probabilities of just its own pairs back. A bucket's blocks are dealt
+to shares of about ``SHARE`` blocks, as a frequent pair of bytes has pairs in every block: a share sums its
+blocks' counts, the bucket's subtrees are built from the shares' sums, and each share answers its own blocks from
+them. Word counts of the base score take the same way. No model is broadcast but for those two levels; what
+is gathered grows with the corpus.
 
 Defined results: a null text is the empty one, which has one token (its end) and one byte to score;
 repeated rows count each; with no training text every estimate is one half a bit; an empty table gives no
@@ -37,6 +39,7 @@ from . import blocks, common
 DEPTH = 5
 EDGE = 255
 SHALLOW = 2
+SHARE = 64
 END = b"\n"
 LN2 = math.log(2)
 _HALF_LOGS = np.concatenate([[0.0], np.cumsum(np.log(np.arange(1 << 14) + 0.5))])
@@ -63,17 +66,28 @@ def estimate(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
 
 def pairs(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """(context, byte) of every byte of closed texts laid end to end: the last byte first, the coded byte lowest."""
-    n = len(data)
-    where = np.arange(n) - np.repeat(starts, np.diff(np.concatenate([starts, [n]])))
+    n, size = len(data), np.diff(np.concatenate([starts, [len(data)]]))
     code = data.astype(np.uint64)
+    wide = code << np.uint64(8 * DEPTH)
     for d in range(1, DEPTH + 1):
-        before = np.full(n, EDGE, np.uint64)
-        before[d:] = data[:-d]
-        before[where < d] = EDGE
-        code |= before << np.uint64(8 * (DEPTH + 1 - d))
+        code[d:] |= wide[:-d] if d < n else wide[:0]
+        wide >>= np.uint64(8)
+    for k in range(DEPTH):  # before the first byte of a text there is its edge, not the text before it
+        first = starts[size > k] + k
+        code[first] |= np.uint64(((1 << 8 * (DEPTH - k)) - 1) << 8)
     return code
 
 
+def distinct(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct codes, rising, and the place of each code among them."""
+    order = np.argsort(codes)
+    rising = codes[order]
+    new = np.concatenate([[True], rising[1:] != rising[:-1]])
+    back = np.empty(len(codes), np.int64)
+    back[order] = np.cumsum(new) - 1
+    return rising[new], back
+
+
 def closed(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """The texts, each with its closing byte, as one array, and where each starts."""
     ends = np.cumsum([len(t) + 1 for t in texts])
@@ -229,21 +243,33 @@ def _gather(buckets: int, held_mod: int, held_rest: int):
     return run
 
 
-def _merged(table: pa.Table) -> tuple[np.ndarray, np.ndarray, list]:
-    """Distinct trained pairs of a bucket with their counts, and each row's block and pairs."""
-    asked, codes, counts = [], [], []
-    for b, data in zip(table.column("block").to_pylist(), table.column("payload").to_pylist(), strict=True):
+def _merged(table: pa.Table, summed_apart: bool = False) -> tuple[np.ndarray, np.ndarray, list]:
+    """Distinct trained pairs of a bucket with their counts, and each block's pairs.
+
+    summed_apart: the counts are in rows without a block, not in those of the blocks.
+    """
+    asked, codes, counts = [], [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+    of = table.column("block").to_pylist() if "block" in table.column_names else [None] * len(table)
+    for b, data in zip(of, table.column("payload").to_pylist(), strict=True):
         places, n = blocks.unpacked(data)
         c = _decoded(places)
-        asked.append((b, c))
-        codes.append(c[n > 0])
-        counts.append(n[n > 0].astype(np.int64))
+        if b is not None:  # a block's pairs; shares' sums hold the counts of all blocks
+            asked.append((b, c))
+        if b is None or not summed_apart:
+            codes.append(c[n > 0])
+            counts.append(n[n > 0].astype(np.int64))
         if sum(map(len, codes)) > 1 << 22:
             merged = summed(np.concatenate(codes), np.concatenate(counts))
             codes, counts = [merged[0]], [merged[1]]
     return *summed(np.concatenate(codes), np.concatenate(counts)), asked
 
 
+def _share_sums(table: pa.Table) -> pa.Table:
+    """Counts of a share's distinct pairs, packed like a block's."""
+    codes, counts, _ = _merged(table)
+    return pa.table({"bucket": table.column("bucket")[:1], "payload": pa.array([blocks.packed((_coded(codes), _narrow(counts)))], pa.binary())})
+
+
 def _upper_sums(table: pa.Table) -> pa.Table:
     """What the levels above need of a bucket: counts and weighted sums by the nodes of one-byte contexts."""
     codes, counts, _ = _merged(table)
@@ -275,8 +301,10 @@ def upper_levels(rows: list) -> dict[tuple[int, int], Level]:
 
 def _answer(shared):
     def run(table: pa.Table) -> pa.Table:
-        codes, counts, asked = _merged(table)
+        codes, counts, asked = _merged(table, True)
         deep, rows, bucket = levels(codes, counts), [], table.column("bucket")[0].as_py()
+        if not asked:
+            return pa.Table.from_batches([common.to_batch([], common.arrow_schema("block long, kind string, bucket int, payload binary"))])
         every = np.unique(np.concatenate([c for _, c in asked]))
         found = np.concatenate([log_probabilities(every[k : k + (1 << 18)], deep, shared.value) for k in range(0, len(every), 1 << 18)]).astype(np.float32)
         for b, c in asked:
@@ -314,23 +342,25 @@ def _score(buckets: int, n_train: int, n_distinct: int):
                 got[kind, b] = data
         ids, held, texts = own
         data, starts = closed(texts)
-        codes, back = np.unique(pairs(data, starts), return_inverse=True)
+        codes, back = distinct(pairs(data, starts))
         of = bucket_of(codes, buckets)
         logs = np.empty(len(codes))
         for b in np.unique(of).tolist():
             logs[of == b] = np.frombuffer(got["pair", b], np.float32)
         scores = np.add.reduceat(logs[back], starts) / math.log(10)
-        words = sorted({w for ws in _words(texts) for w in ws} | {END})
+        words = sorted(set().union(*map(bytes.split, texts), [END]))
         of = word_bucket(words, buckets)
         count = np.empty(len(words), np.int64)
         for b in np.unique(of).tolist():
             count[of == b] = np.frombuffer(got["word", b], "<i8")
-        place = {w: k for k, w in enumerate(words)}
-        log_count, below = np.log10(count + 1.0), math.log10(n_train + n_distinct + 1)
+        below = math.log10(n_train + n_distinct + 1)
+        log_count = dict(zip(words, np.log10(count + 1.0).tolist(), strict=True))
+        new = {w for w, c in zip(words, count.tolist(), strict=True) if not c}
         rows = []
         for d, h, ws, s in zip(ids, held.tolist(), _words(texts), scores.tolist(), strict=True):
-            at = np.fromiter(map(place.__getitem__, [*ws, END]), np.int64, len(ws) + 1)
-            rows.append((d, h, len(at), int((count[at] > 0).sum()), n_train, float(log_count[at].sum()) - len(at) * below, s))
+            n = len(ws) + 1
+            known = n - (END in new) - (0 if new.isdisjoint(ws) else sum(map(new.__contains__, ws)))
+            rows.append((d, h, n, known, n_train, math.fsum(map(log_count.__getitem__, ws)) + log_count[END] - n * below, s))
         return pa.Table.from_batches([common.to_batch(rows, common.arrow_schema(ROWS))])
 
     return run
@@ -341,13 +371,16 @@ def score(docs: DataFrame, held_mod: int = 7, held_rest: int = 2) -> DataFrame:
     text = common.texts(docs)
     buckets = blocks.buckets_for(text)
     parts = blocks.by_kind(text.mapInArrow(_gather(buckets, held_mod, held_rest), PARTS), "contexts").df
-    asked = parts.filter("kind = 'pair'").select("bucket", "block", "payload").groupBy("bucket")
-    sums = asked.applyInArrow(_upper_sums, SUMS).groupBy("length", "bit", "key").agg(F.sum("zeros").alias("zeros"), F.sum("ones").alias("ones"), F.sum("below").alias("below"))
+    shares = -(-parts.filter("kind = 'block'").count() // SHARE)
+    asked = parts.filter("kind = 'pair'").select("bucket", F.pmod(F.xxhash64("block"), F.lit(max(1, shares))).cast("int").alias("share"), "block", "payload")
+    summed_up = common.settled(asked.groupBy("bucket", "share").applyInArrow(_share_sums, "bucket int, payload binary"), "shares")
+    sums = summed_up.groupBy("bucket").applyInArrow(_upper_sums, SUMS).groupBy("length", "bit", "key").agg(F.sum("zeros").alias("zeros"), F.sum("ones").alias("ones"), F.sum("below").alias("below"))
     shared = docs.sparkSession.sparkContext.broadcast(upper_levels(sums.collect()))  # at most 65,280 rows
+    trees = summed_up.select("bucket", F.explode(F.sequence(F.lit(0), F.lit(max(1, shares) - 1))).alias("share"), F.lit(None).cast("long").alias("block"), "payload")
     reply = "block long, kind string, bucket int, payload binary"
     words = common.settled(parts.filter("kind = 'word'").select("bucket", "block", "payload").groupBy("bucket").applyInArrow(_word_counts, reply), "words")
     totals = {r["kind"]: r["n"] for r in words.filter("kind <> 'word'").groupBy("kind").agg(F.sum("block").alias("n")).collect()}
     n, v = totals.get("tokens", 0), totals.get("distinct", 0)
     cols = ["block", "kind", "bucket", "payload"]
-    answers = asked.applyInArrow(_answer(shared), reply).union(words.filter("kind = 'word'").select(*cols))
+    answers = asked.union(trees).groupBy("bucket", "share").applyInArrow(_answer(shared), reply).union(words.filter("kind = 'word'").select(*cols))
     return parts.filter("kind = 'block'").select(*cols).union(answers).groupBy("block").applyInArrow(_score(buckets, n, v), ROWS)
