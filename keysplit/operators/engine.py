@@ -181,7 +181,7 @@ BROADCAST_BYTES = 64 << 20
 
 def _sized(df: DataFrame) -> DataFrame:
     """Broadcast if small for certain; otherwise joined as Spark sees fit."""
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return F.broadcast(df) if size <= BROADCAST_BYTES else df
 
 

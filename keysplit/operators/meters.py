@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keysplit.functions.splitter import HID
+from keysplit.functions.splitter import HID, PID
+from keysplit.plans.cost import row_width
 
 from .engine import Run
 
@@ -28,6 +29,61 @@ def by_query(run: Run) -> DataFrame:
     return out
 
 
+def work(run: Run) -> DataFrame:
+    """Rows worked, by place: ``_hid`` of a host, or null for the root.
+
+    A host works the rows that its queries read. The root works every row that arrives and every row that its queries
+    read, each side of a join for itself: a stand-in for CPU load that does not depend on the machine.
+    """
+    parts = [df.select(F.lit(None).cast("int").alias(HID)) if HID not in df.columns else df.select(HID) for _, df in run.worked]
+    parts += [df.select(F.lit(None).cast("int").alias(HID)) for _, df in run.shipped]
+    every = [p.groupBy(HID).agg(F.count("*").alias("n")) for p in parts]
+    out = every[0]
+    for p in every[1:]:
+        out = out.union(p)
+    return out.groupBy(HID).agg(F.sum("n").alias("rows"))
+
+
+def cpu_load(run: Run) -> DataFrame:
+    """One row: rows worked at the root and on all hosts."""
+    n = work(run)
+    total = lambda c: F.coalesce(F.sum(F.when(c, F.col("rows"))), F.lit(0))
+    return n.agg(total(F.col(HID).isNull()).alias("root_rows"), total(F.col(HID).isNotNull()).alias("leaf_rows"))
+
+
+def network_bytes(run: Run) -> DataFrame:
+    """One row: bytes that arrive at the root, eight for a column of fixed size (see ``plans.cost.row_width``)."""
+    parts = [df.agg((F.count("*") * row_width(df.drop(*[c for c in (HID, PID) if c in df.columns]))).alias("n")) for _, df in run.shipped]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.union(p)
+    return out.agg(F.sum("n").alias("all_bytes"))
+
+
+def shuffled(df: DataFrame) -> tuple[int, int]:
+    """(bytes, rows) that the exchanges of a frame write when it is run, from Spark's own metrics."""
+    plan = df._jdf.queryExecution().executedPlan()
+    plan.execute().count()
+    total = [0, 0]
+
+    def walk(p: object) -> None:
+        kind = p.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(p.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(p.plan())
+        if kind == "ShuffleExchangeExec":
+            metrics = p.metrics()
+            total[0] += metrics.apply("shuffleBytesWritten").value()
+            total[1] += metrics.apply("shuffleRecordsWritten").value()
+        kids = p.children()
+        for k in range(kids.size()):
+            walk(kids.apply(k))
+
+    walk(plan)
+    return total[0], total[1]
+
+
 def leaf_load(df: DataFrame) -> DataFrame:
     """Stream rows each host takes in (a frame with ``_hid``)."""
     return df.groupBy(HID).agg(F.count("*").alias("rows"))

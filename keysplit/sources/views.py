@@ -53,7 +53,9 @@ def materialise(df: DataFrame, m: int, how: str, target: str) -> DataFrame:
     """A split stream (with ``_pid``) laid out once for all queries.
 
     ``dirs`` writes one folder a partition, ``bucketed`` a table bucketed and sorted by ``_pid`` (later
-    operators that carry ``_pid`` need no exchange), ``memory`` keeps the moved rows in executors' storage.
+    operators that carry ``_pid`` need no exchange; for joins set spark.sql.requireAllClusterKeysForCoPartition to
+    false, else Spark wants both sides dealt by all of the join's keys), ``memory`` keeps the moved rows in
+    executors' storage.
     """
     spark = df.sparkSession
     if how == "dirs":

@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from keysplit.functions.terms import Mask, term
 from keysplit.operators.engine import NAIVE, OPTIMISED, Config, Engine, split_by
 from keysplit.plans.infer import Inference
-from keysplit.plans.nodes import QuerySet
+from keysplit.plans.nodes import QuerySet, Source
 from keysplit.sources import views
 
 from . import sets
@@ -21,15 +22,28 @@ BY_DST = frozenset({DST})
 SUBNET_DST = frozenset({NET, DST})
 
 
-def engine(spark: SparkSession, sf_dir: str, qs: QuerySet, hosts: int = 4, view: str = "l", move: bool = True) -> Engine:
-    df = views.pkt_l(spark, sf_dir) if view == "l" else views.pkt_e(spark, sf_dir)
-    return Engine(Inference(spark, qs), {"pkt": df}, hosts, move=move)
+def sources(spark: SparkSession, sf_dir: str, view: str = "l") -> dict[str, DataFrame]:
+    """The streams and dimensions that the query sets name."""
+    table = lambda name: views.table(spark, sf_dir, name)
+    return {
+        "pkt": views.pkt_l(spark, sf_dir) if view == "l" else views.pkt_e(spark, sf_dir),
+        "pkt_e": views.pkt_e(spark, sf_dir),
+        "suppliers": table("supplier").join(table("nation"), F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").cast("long").alias("s_suppkey"), "n_name"),
+        "orders": table("orders").select(F.col("o_custkey").alias("customer"), F.col("o_orderpriority").alias("priority"), F.col("o_orderstatus").alias("status"), F.datediff(F.to_date("o_orderdate"), F.lit("1995-01-01").cast("date")).cast("long").alias("day"), F.round(F.col("o_totalprice") * 100).cast("long").alias("cents")),
+        "conversations": table("conversations").select("conv_id", "turn", "role", F.length("text").cast("long").alias("n_chars")),
+        "documents": table("documents").select("lang", "source", F.col("n_chars").cast("long").alias("n_chars")),
+    }
+
+
+def engine(spark: SparkSession, sf_dir: str, qs: QuerySet, hosts: int = 4, view: str = "l", move: bool = True, per_host: int | None = 2) -> Engine:
+    named = sources(spark, sf_dir, view)
+    return Engine(Inference(spark, qs), {n.name: named[n.name] for n in qs.nodes if isinstance(n, Source)}, hosts, per_host, move=move)
 
 
 def answer(spark: SparkSession, sf_dir: str, qs: QuerySet, config: Config, root: str | None = None, view: str = "l") -> DataFrame:
     """A query's result under a configuration; an inner query of the set becomes a root."""
     qs = QuerySet(qs[root]) if root else qs
-    return engine(spark, sf_dir, qs, view=view).run(config).results[root or qs.roots[0].name]
+    return engine(spark, sf_dir, qs, view=view, per_host=None).run(config).results[root or qs.roots[0].name]
 
 
 def frame(spark: SparkSession, schema: str, rows: list[tuple]) -> DataFrame:

@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 from keysplit.functions import splitter
 from keysplit.functions.splitter import Capability, restrict, shown
-from keysplit.functions.terms import Div, Mask, Mod, Opaque, Prefix, Trunc, term
-from keysplit.operators import audit, meters, skew
-from keysplit.operators.engine import CENTRAL_ONLY, SHIP_RAW
+from keysplit.functions.terms import Div, Mask, Mod, Offset, Opaque, Prefix, Trunc, term
+from keysplit.operators import asof, audit, meters, skew
+from keysplit.operators.engine import CENTRAL_ONLY, SHIP_RAW, Engine
 from keysplit.plans import search
 from keysplit.plans.cost import CostModel, NodeStats, collect_stats, plan_partitioning
 from keysplit.plans.infer import Inference
@@ -64,6 +64,10 @@ for _name, _config in (("naive", NAIVE), ("optimised", OPTIMISED), ("partial", s
     workload(f"w3_pair_counts_{_name}", sets.chain, _config, sql.on_l("SELECT * FROM counts", sql.COUNTS), "pair_counts")
     workload(f"w3_peak_{_name}", sets.chain, _config, sql.on_l("SELECT * FROM peak", sql.COUNTS, sql.PEAK), "peak")
     workload(f"w3_succession_{_name}", sets.chain, _config, sql.on_l(sql.SUCCESSION, sql.COUNTS, sql.PEAK))
+_THREE = frozenset({SRC, SPORT, DPORT})
+for _name, _config in (("naive", NAIVE), ("dst", split_by("dst", BY_DST)), ("ports", split_by("ports", _THREE))):
+    workload(f"w2d_by_dst_{_name}", sets.conflicting, _config, sql.on_l(sql.BY_DST), "by_dst")
+    workload(f"w2d_jitter_{_name}", sets.conflicting, _config, sql.on_l(sql.JITTER_D, sql.RANKED_D), "jitter")
 workload("w3_dst_only", sets.chain, split_by("dst", BY_DST), sql.on_l(sql.SUCCESSION, sql.COUNTS, sql.PEAK))
 workload("w4_conn", sets.fanout, split_by("pair", PAIR), sql.on_l(sql.CONN), "conn")
 workload("w4_fanout", sets.fanout, split_by("pair", PAIR), sql.on_l(sql.FANOUT))
@@ -164,12 +168,38 @@ def sliding_by_panes(spark, sf_dir):
     return panes.select(F.explode(F.sequence(F.col("p"), F.col("p") + 3)).alias("w"), "src", "n").groupBy("w", "src").agg(F.sum("n").alias("n_bytes"))
 
 
-@query("enrich_dim", sql.on_l("SELECT n_name AS nation, count(*) AS n, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt JOIN supplier ON src = s_suppkey JOIN nation ON s_nationkey = n_nationkey GROUP BY ALL"))
-def enrich_dim(spark, sf_dir):
-    """The stream, pre-aggregated inside partitions, against static dimensions; nations number few, suppliers are joined by size."""
-    per = answer(spark, sf_dir, QuerySet(Aggregate("per_src", sets.stream(), {"src": "src"}, {"n": ("count", "*"), "n_bytes": ("sum", "len")})), FULL)
-    dims = views.table(spark, sf_dir, "supplier").join(views.table(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey"))
-    return per.join(dims, F.col("src") == F.col("s_suppkey")).groupBy(F.col("n_name").alias("nation")).agg(F.sum("n").alias("n"), F.sum("n_bytes").alias("n_bytes"))
+workload("enrich_dim", sets.nations, FULL, sql.on_l("SELECT n_name AS nation, CAST(count(*) AS BIGINT) AS n, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt JOIN supplier ON src = s_suppkey JOIN nation ON s_nationkey = n_nationkey GROUP BY ALL"))
+workload("join_shifted_central", sets.shifted, FULL, sql.on_l("SELECT a.src, b.dst, a_n, b_n FROM a JOIN b ON a.src = b.src + 1", _pairs_sql("a", "len > 25", "src"), _pairs_sql("b", "len > 40")))
+workload("mask_negative_local", sets.masked, split_by("high", frozenset({term("src", Offset(-50), Mask(-16))})), sql.on_l("SELECT (src - 50) & -16 AS high, count(*) AS n, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt GROUP BY ALL"))
+
+
+@query("join_asof", sql.on_l("SELECT l.src, l.t, l.seq, max(r.t) AS t_before FROM (SELECT * FROM pkt WHERE dst = 1) l LEFT JOIN (SELECT * FROM pkt WHERE dst = 2) r ON l.src = r.src AND r.t <= l.t GROUP BY l.src, l.t, l.seq, l.sport, l.dport, l.flags, l.len"))
+def join_asof(spark, sf_dir):
+    """Each packet to destination 1 with the newest one from the same source to destination 2 that was not later."""
+    p = views.pkt_l(spark, sf_dir)
+    right = p.filter("dst = 2").select("src", "t")
+    left = p.filter("dst = 1").select("src", "t", "seq", "sport", "dport", "flags", "len").distinct()
+    return asof.join(left, right, ("src",), "t", {"t_before": "t"}).select("src", "t", "seq", "t_before")
+
+
+@query("agg_pivot", sql.on_l("SELECT src, count(*) FILTER (WHERE dst = 1) AS d1, count(*) FILTER (WHERE dst = 4) AS d4, count(*) FILTER (WHERE dst = 7) AS d7 FROM pkt GROUP BY src"))
+def agg_pivot(spark, sf_dir):
+    """Destinations as columns, inside partitions; their values are given, so that no scan looks for them."""
+    df = splitter.moved(splitter.assign_pid(views.pkt_l(spark, sf_dir).select("src", "dst"), BY_SRC, 8), 8)
+    wide = df.groupBy("_pid", "src").pivot("dst", [1, 4, 7]).agg(F.count(F.lit(1)))
+    return wide.select("src", *[F.coalesce(F.col(str(d)), F.lit(0)).alias(f"d{d}") for d in (1, 4, 7)])
+
+
+_ODD_SRC = "odd AS (SELECT t, CASE WHEN src % 3 = 0 THEN 3 ELSE src END AS src, dst FROM pkt)"
+
+
+@query("skewed_chain", sql.on_l(sql.SUCCESSION, _ODD_SRC, sql.COUNTS.replace("FROM pkt", "FROM odd"), sql.PEAK))
+def skewed_chain(spark, sf_dir):
+    """The chain when one source sends a third of all packets: its rows are spread, all others stay in partitions."""
+    qs = sets.chain()
+    odd = views.pkt_l(spark, sf_dir).withColumn("src", F.when(F.col("src") % 3 == 0, 3).otherwise(F.col("src")).cast("long"))
+    e = Engine(Inference(spark, qs), {"pkt": odd}, per_host=None)
+    return e.run(split_by("full", BY_SRC, heavy=1.0)).results["succession"]
 
 
 # -- partial aggregates
@@ -281,7 +311,7 @@ _RECONCILED = [
 _EXPRS = [
     ({term("t", Div(60)), SRC, DST}, {term("t", Div(90)), NET}, {term("t", Div(180)), NET}),
     ({term("src", Mask(0xFF00))}, {term("src", Mask(0xFF0))}, {term("src", Mask(0xF00))}),
-    ({term("src", Div(16))}, {NET}, {NET}),
+    ({term("src", Div(16), unsigned=True)}, {NET}, {NET}),
     ({term("src", Mod(12))}, {term("src", Mod(18))}, {term("src", Mod(6))}),
     ({term("url", Prefix(8))}, {term("url", Prefix(5))}, {term("url", Prefix(5))}),
     ({term("ts", Trunc("hour"))}, {term("ts", Trunc("month"))}, {term("ts", Trunc("month"))}),
@@ -304,7 +334,7 @@ _reconciled("reconcile_exprs", _EXPRS)
 @query("coarsening_holds", sql.on_l(" UNION ALL ".join(f"SELECT '{c}' AS coarse, '{f}' AS fine, count(*) AS fine_values, CAST(sum(b) AS BIGINT) AS broken_values FROM (SELECT CAST(count(DISTINCT {cs}) > 1 AS BIGINT) AS b FROM pkt GROUP BY {fs})" for c, cs, f, fs in (("t div 180", "t // 180", "t div 60", "t // 60"), ("t div 180", "t // 180", "t div 90", "t // 90"), ("src & 65520", "src & 65520", "src", "src"), ("src & 65520", "src & 65520", "src div 8", "src // 8"), ("t div 90", "t // 90", "t div 60", "t // 60")))))
 def coarsening_holds(spark, sf_dir):
     df = views.pkt_l(spark, sf_dir)
-    cases = ((term("t", Div(180)), term("t", Div(60))), (term("t", Div(180)), term("t", Div(90))), (NET, SRC), (NET, term("src", Div(8))), (term("t", Div(90)), term("t", Div(60))))
+    cases = ((term("t", Div(180)), term("t", Div(60))), (term("t", Div(180)), term("t", Div(90))), (NET, SRC), (NET, term("src", Div(8), unsigned=True)), (term("t", Div(90)), term("t", Div(60))))
     return _union([audit.is_function_of(df, c, f).select(F.lit(str(c)).alias("coarse"), F.lit(str(f)).alias("fine"), "fine_values", "broken_values") for c, f in cases])
 
 
@@ -411,18 +441,32 @@ def objective_compare(spark, sf_dir):
     return frame(spark, "objective string, keys string, cost long", rows)
 
 
-@query("w2_conflict_costs", sql.on_l("SELECT 'dst' AS split, n * 64 AS cost FROM (SELECT count(*) AS n FROM pkt) UNION ALL SELECT 'src, sport, dport', n * 64 FROM (SELECT count(*) AS n FROM pkt)"))
+_CONFLICT = "sizes AS (SELECT (SELECT count(*) FROM pkt) AS n0, (SELECT count(*) FROM (%s)) AS n1, (SELECT count(*) FROM (%s)) AS n2)" % (sql.BY_DST, sql.JITTER_D)
+
+
+@query("w2_conflict_costs", sql.on_l("SELECT 'dst' AS split, n0 * 64 AS cost, n0 * 64 + n1 * 32 AS total FROM sizes UNION ALL SELECT 'src, sport, dport', greatest(n0 * 64, n2 * 48), n0 * 64 + n2 * 48 FROM sizes UNION ALL SELECT 'none', n0 * 64, n0 * 128 FROM sizes", sql.RANKED_D, _CONFLICT))
 def w2_conflict_costs(spark, sf_dir):
-    qs = sets.conflicting()
-    e = engine(spark, sf_dir, qs)
-    n = e.sources["pkt"].count()
-    stats = {x.name: NodeStats(n, n if x.name in {"pkt", "in_epoch", "ranked", "next_rank"} else 49 if x.name == "by_dst" else n, 64) for x in qs.nodes}
-    model = CostModel(e.inference, stats)
-    return frame(spark, "split string, cost long", [(name, round(model.plan_cost(keys))) for name, keys in (("dst", BY_DST), ("src, sport, dport", frozenset({SRC, SPORT, DPORT})))])
+    """No split serves both queries: each leaves the other to take in the whole stream (cost), and the sums differ."""
+    model = _model(spark, sf_dir, sets.conflicting())
+    rows = []
+    for name, keys in (("dst", BY_DST), ("src, sport, dport", _THREE), ("none", frozenset())):
+        rows.append((name, round(model.plan_cost(keys)), round(sum(model.node_costs(keys).values()))))
+    return frame(spark, "split string, cost long, total long", rows)
 
 
-@query("w6_best_keyset", sql.values(["queries", "keys"], [(50, "(src & 65520)")]))
+_MIXED = [("conversations", 2, "(conv_id)"), ("documents", 4, "(prefix(source, 3))"), ("orders", 3, "(customer)"), ("pkt", 26, "(src & 65520)"), ("pkt_e", 15, "(src)")]
+
+
+@query("w6_best_keyset", sql.values(["stream", "queries", "keys"], _MIXED))
 def w6_best_keyset(spark, sf_dir):
+    """Fifty queries over five streams: the level-wise search, stream by stream, on counted statistics."""
+    e = engine(spark, sf_dir, sets.mixed())
+    n = {read: len(part.queries) for read, part in search.streams(e.qs).items()}
+    return frame(spark, "stream string, queries long, keys string", [(", ".join(read), n[read], shown(found.keys)) for read, found in search.by_stream(e).items()])
+
+
+@query("w6_one_stream", sql.values(["queries", "keys"], [(50, "(src & 65520)")]))
+def w6_one_stream(spark, sf_dir):
     """The level-wise search over fifty queries of one stream, on counted statistics."""
     qs = sets.large()
     found = search.levelwise(_model(spark, sf_dir, qs))
@@ -567,6 +611,72 @@ def expected_partials(spark, sf_dir):
     return groups.groupBy(F.col("m").cast("long").alias("partitions")).agg(F.round(F.sum(F.col("m") * (1 - F.pow(1 - F.lit(1.0) / F.col("m"), F.col("n"))))).cast("long").alias("expected"))
 
 
+def _works(spark, sf_dir, make: Callable[[], QuerySet], configs: dict[str, Config], hosts: tuple[int, ...] = (1, 2, 3, 4)) -> DataFrame:
+    parts = []
+    for h in hosts:
+        e = engine(spark, sf_dir, make(), hosts=h, move=False)
+        for name, c in configs.items():
+            parts.append(meters.cpu_load(e.run(c)).select(F.lit(name).alias("config"), F.lit(h).cast("long").alias("hosts"), "root_rows", "leaf_rows"))
+    return _union(parts)
+
+
+def _work_sql(rows: dict[str, tuple[str, str]], hosts: tuple[int, ...] = (1, 2, 3, 4)) -> str:
+    """rows: by configuration, SQL of the numbers of rows worked at the root and on hosts; {m} partitions."""
+    return " UNION ALL ".join(f"SELECT '{name}' AS config, CAST({h} AS BIGINT) AS hosts, CAST({root} AS BIGINT) AS root_rows, CAST({leaf} AS BIGINT) AS leaf_rows".replace("{m}", str(2 * h)) for h in hosts for name, (root, leaf) in rows.items())
+
+
+def _n(rows: str) -> str:
+    return f"(SELECT count(*) FROM ({rows}))"
+
+
+_N0, _N1, _N2, _N3 = _n("SELECT 1 FROM pkt"), _n("SELECT 1 FROM counts"), _n("SELECT 1 FROM peak"), _n(sql.SUCCESSION)
+# partials arrive and are read by the root's half of the query; hosts read the stream
+_W1_WORK = {"naive": (f"2 * {_n(_W1_SQL['naive'])}", _N0), "optimised": (f"2 * {_n(_W1_SQL['optimised'])}", _N0), "partitioned": (_n(_W1_SQL["partitioned"]), _N0)}
+_W3_WORK = {
+    "naive": (f"2 * {_n(_W3_SQL['naive'])} + {_N1} + 2 * {_N2}", _N0),
+    "optimised": (f"2 * {_n(_W3_SQL['optimised'])} + {_N1} + 2 * {_N2}", _N0),
+    "partial": (f"2 * {_N1} + 2 * {_N2}", _N0),
+    "full": (_N3, f"{_N0} + {_N1} + 2 * {_N2}"),
+}
+_NJ = _n(sql.JITTER)
+# the raw stream arrives, is ranked, moved on by one and joined to itself; hosts add the epoch and group
+_RAW_JOIN = f"5 * {_N0}"
+_W2_PARTS = f"SELECT DISTINCT seq % {{m}} AS pid, {_W2_KEYS} FROM pkt"
+_W2_FOURS = f"SELECT DISTINCT {_own(_FOURS)} AS pid, {_W2_KEYS} FROM pkt"
+_W2_NET = _n(f"SELECT DISTINCT {_W2_KEYS} FROM pkt")
+_W2_WORK = {
+    "naive": (f"{_RAW_JOIN} + 2 * {_n(_W2_PARTS)}", f"2 * {_N0}"),
+    "subopt": (f"{_NJ} + 2 * {_n(_W2_FOURS)}", f"6 * {_N0}"),
+    "opt": (f"{_NJ} + {_W2_NET}", f"6 * {_N0}"),
+    "opt_join_central": (f"{_RAW_JOIN} + {_W2_NET}", f"2 * {_N0}"),
+}
+query("cpu_load_w1", sql.on_l(_work_sql(_W1_WORK)))(lambda spark, sf_dir: _works(spark, sf_dir, sets.suspicious, _W1))
+query("cpu_load_w2", sql.on_l(_work_sql(_W2_WORK), sql.RANKED))(lambda spark, sf_dir: _works(spark, sf_dir, sets.subnet_jitter, _W2))
+query("cpu_load_w3", sql.on_l(_work_sql(_W3_WORK), sql.COUNTS, sql.PEAK))(lambda spark, sf_dir: _works(spark, sf_dir, sets.chain, _W3))
+
+
+_W1_HOSTS = {"naive": "seq % {m}", "optimised": "seq % {m}", "partitioned": _own(_FOURS)}
+
+
+@query("leaf_load_w1", sql.on_l(" UNION ALL ".join(f"SELECT '{c}' AS config, CAST({h} AS BIGINT) AS hosts, ({p}) // 2 AS hid, count(*) AS n FROM pkt GROUP BY ALL".replace("{m}", str(2 * h)) for h in (1, 2, 3, 4) for c, p in _W1_HOSTS.items())))
+def leaf_load_w1(spark, sf_dir):
+    """Rows that each of one to four hosts works, under every configuration."""
+    parts = []
+    for h in (1, 2, 3, 4):
+        e = engine(spark, sf_dir, sets.suspicious(), hosts=h, move=False)
+        for name, c in _W1.items():
+            n = meters.work(e.run(c)).filter("_hid is not null")
+            parts.append(n.select(F.lit(name).alias("config"), F.lit(h).cast("long").alias("hosts"), F.col("_hid").cast("long").alias("hid"), F.col("rows").alias("n")))
+    return _union(parts)
+
+
+# widths: a key or partial is eight bytes
+@query("net_bytes_w3", sql.on_l(" UNION ALL ".join(f"SELECT '{c}' AS config, CAST({n} * {w} AS BIGINT) AS all_bytes".replace("{m}", "8") for c, n, w in (("naive", _n(_W3_SQL["naive"]), 32), ("optimised", _n(_W3_SQL["optimised"]), 32), ("partial", _N1, 32), ("full", _N3, 32))), sql.COUNTS, sql.PEAK))
+def net_bytes_w3(spark, sf_dir):
+    e = engine(spark, sf_dir, sets.chain(), move=False)
+    return _union([meters.network_bytes(e.run(c)).select(F.lit(name).alias("config"), "all_bytes") for name, c in _W3.items()])
+
+
 @query("leaf_load", sql.on_l(f"SELECT {_SLICE['four']} // 2 AS hid, count(*) AS n FROM pkt GROUP BY ALL"))
 def leaf_load(spark, sf_dir):
     hosts = splitter.assign_hid(_split(spark, sf_dir, FOUR))
@@ -582,11 +692,20 @@ def split_fanout(spark, sf_dir):
     return _union([splitter.fanout(df, _KEYSETS[n], exact=True).select(F.lit(n).alias("split"), "key_values") for n in ("src", "net", "pair")])
 
 
-@query("best_keyset_wide", sql.values(["query_set", "keys"], [("subnet_jitter", "(dport, dst, sport, src)")]))
+#: a key set is wide enough for eight partitions with so many values for each
+WIDE = 16
+
+
+@query(
+    "best_keyset_wide",
+    sql.on_l(
+        f"SELECT 'subnet_jitter' AS query_set, CASE WHEN (SELECT count(*) FROM (SELECT DISTINCT src & 65520, dst FROM pkt)) >= {8 * WIDE} THEN '(dst, src & 65520)' WHEN (SELECT count(*) FROM (SELECT DISTINCT src, dst, sport, dport FROM pkt)) >= {8 * WIDE} THEN '(dport, dst, sport, src)' ELSE '()' END AS keys"
+    ),
+)
 def best_keyset_wide(spark, sf_dir):
-    """Key sets of fewer than a hundred values a partition are left out: the subnet mask goes, the flow stays."""
+    """Key sets of fewer than ``WIDE`` values a partition are left out, whatever they are: at small scales the subnet goes."""
     model, df = _model(spark, sf_dir, sets.subnet_jitter()), views.pkt_l(spark, sf_dir)
-    wide = lambda keys: splitter.fanout(df, keys, exact=True).first()[0] >= (8 * 100 if NET in keys else 8)
+    wide = lambda keys: splitter.fanout(df, keys, exact=True).first()[0] >= 8 * WIDE
     return frame(spark, "query_set string, keys string", [("subnet_jitter", shown(search.levelwise(model, seed_leaves=False, accept=wide).keys))])
 
 
@@ -605,10 +724,19 @@ def agg_skew_safe(spark, sf_dir):
     return skew.aggregate(df, {"dst": "dst", "sport": "sport"}, {"n": ("count", "*"), "n_bytes": ("sum", "len"), "last_t": ("max", "t")}, 8)
 
 
-@query("skew_safe_balance", sql.on_l("SELECT count(*) AS n_rows, CAST(count(*) FILTER (WHERE dst IN (SELECT dst FROM heavy)) AS BIGINT) AS heavy_rows FROM pkt", f"heavy AS ({_HEAVY_SQL})"))
+_SPREAD = f"CASE WHEN dst IN (SELECT dst FROM heavy) THEN seq % 8 ELSE {_SLICE['dst']} END"
+
+
+@query(
+    "skew_safe_balance",
+    sql.on_l(" UNION ALL ".join(f"SELECT '{n}' AS split, CAST(sum(n) AS BIGINT) AS n_rows, count(*) AS used, max(n) AS largest, CAST(max(n) * 8 * 100 // sum(n) AS BIGINT) AS of_fair_pct FROM (SELECT {e} AS pid, count(*) AS n FROM pkt GROUP BY ALL)" for n, e in (("hash", _SLICE["dst"]), ("spread", _SPREAD))), f"heavy AS ({_HEAVY_SQL})"),
+)
 def skew_safe_balance(spark, sf_dir):
-    df = skew.split(views.pkt_l(spark, sf_dir), BY_DST, 8)
-    return df.agg(F.count("*").alias("n_rows"), F.coalesce(F.sum(F.col("_heavy").cast("long")), F.lit(0)).alias("heavy_rows"))
+    """Rows by partition under a split by seven destinations, and with the heavy ones spread: the largest in per cent of a fair part."""
+    df = views.pkt_l(spark, sf_dir)
+    frames = {"hash": splitter.assign_pid(df, BY_DST, 8, "portable"), "spread": skew.split(df, BY_DST, 8, hash="portable")}
+    fair = F.call_function("div", F.col("largest") * 8 * 100, F.col("n_rows")).alias("of_fair_pct")
+    return _union([splitter.balance(d, 8).select(F.lit(n).alias("split"), "n_rows", "used", "largest", fair) for n, d in frames.items()])
 
 
 @query("plan_partitioning", sql.on_l("SELECT 'pair_counts' AS query, CAST(0 AS BIGINT) AS host, n0 * 64 AS intake, false AS feasible FROM sizes UNION ALL SELECT 'peak', 1, n1 * 32, true FROM sizes UNION ALL SELECT 'succession', 2, n2 * 24, true FROM sizes", *_CHAIN))

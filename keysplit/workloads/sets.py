@@ -93,6 +93,48 @@ def large(n: int = 50) -> QuerySet:
     return QuerySet(*roots)
 
 
+def shifted(split_terms: bool = False) -> QuerySet:
+    """Sources beside their neighbours' destinations: the join's sides differ by an offset, so no split by source suits it."""
+    s = stream()
+    a = Aggregate("a", s, {"src": "src"}, {"a_n": ("count", "*")}, where="len > 25")
+    b = Aggregate("b", s, {"src": "src", "dst": "dst"}, {"b_n": ("count", "*")}, where="len > 40")
+    return QuerySet(Join("neighbours", a, b, (("src", "src + 1"),), columns={"src": "l.src", "dst": "r.dst", "a_n": "l.a_n", "b_n": "r.b_n"}))
+
+
+def masked() -> QuerySet:
+    """Groups by the high bits of a number that may be negative."""
+    s = Select("moved", stream(), {"part": "src * 1", "src": "src", "low": "src - 50", "len": "len"})
+    return QuerySet(Aggregate("high", s, {"high": "low & -16"}, {"n": ("count", "*"), "n_bytes": ("sum", "len")}))
+
+
+def nations() -> QuerySet:
+    """The stream grouped by source, against static dimensions, grouped by nation."""
+    per = Aggregate("per_src", stream(), {"src": "src"}, {"n": ("count", "*"), "n_bytes": ("sum", "len")})
+    dims = Source("suppliers", ("s_suppkey", "n_name"), static=True)
+    named = Join("named", per, dims, (("src", "s_suppkey"),), columns={"src": "l.src", "nation": "r.n_name", "n": "l.n", "n_bytes": "l.n_bytes"})
+    return QuerySet(Aggregate("by_nation", named, {"nation": "nation"}, {"n": ("sum", "n"), "n_bytes": ("sum", "n_bytes")}))
+
+
+def mixed() -> QuerySet:
+    """Fifty queries over five streams, as a site runs them: most on packets, some on the results of others."""
+    roots = list(large(26).roots)
+    e = stream(PKT_E, "pkt_e")
+    for k in range(12):
+        keys = (("src", "dst"), ("src",), ("src", "k"))[k % 3]
+        a = Aggregate(f"e{k:02d}", e, {"tb": f"t div {DAY * (1 + k)}", **{c: c for c in keys}}, {"n": ("count", "*"), "n_bytes": ("sum", "len")}, where=f"len > {100 * k}")
+        roots.append(a if k % 4 else Aggregate(f"e{k:02d}_peak", a, {"tb": "tb", "src": "src"}, {"n": ("max", "n")}))
+    orders = Source("orders", ("customer", "priority", "status", "day", "cents"), frozenset({"day"}), 40, frozenset({"customer", "cents"}))
+    for k, keys in enumerate((("customer",), ("customer", "priority"), ("customer", "status"))):
+        roots.append(Aggregate(f"o{k}", orders, {"decade": "day div 3650", **{c: c for c in keys}}, {"n": ("count", "*"), "cents": ("sum", "cents")}))
+    turns = Source("conversations", ("conv_id", "turn", "role", "n_chars"), frozenset({"turn"}), 32)
+    for k, keys in enumerate((("conv_id",), ("conv_id", "role"))):
+        roots.append(Aggregate(f"c{k}", turns, {c: c for c in keys}, {"n": ("count", "*"), "n_chars": ("sum", "n_chars")}))
+    docs = Source("documents", ("lang", "source", "n_chars"), frozenset(), 48)
+    for k, keys in enumerate(({"source": "source", "lang": "lang"}, {"family": "left(source, 4)", "lang": "lang"}, {"family": "left(source, 4)"}, {"family": "left(source, 3)"})):
+        roots.append(Aggregate(f"d{k}", docs, keys, {"n": ("count", "*"), "n_chars": ("sum", "n_chars")}))
+    return QuerySet(*roots)
+
+
 def unioned() -> QuerySet:
     s = stream()
     light = Select("light", s, {c: c for c in PKT_L}, where="len < 10")

@@ -41,6 +41,9 @@ FLOWS = f"SELECT t // 1250 AS tb, {FLOW}, count(*) AS n_packets, CAST(sum(len) A
 SUBNET = "SELECT t // 365 AS tb, src & 65520 AS net, dst, count(*) AS n_packets, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt GROUP BY ALL"
 RANKED = f"ranked AS (SELECT t // 365 AS tb, {FLOW}, t, row_number() OVER (PARTITION BY t // 365, {FLOW} ORDER BY t, seq, len) AS rn FROM pkt)"
 JITTER = "SELECT a.tb, a.src, a.dst, a.sport, a.dport, CAST(a.rn AS INTEGER) AS rn, b.t - a.t AS delay FROM ranked a JOIN ranked b ON a.tb = b.tb AND a.src = b.src AND a.dst = b.dst AND a.sport = b.sport AND a.dport = b.dport AND b.rn = a.rn + 1"
+BY_DST = "SELECT t // 365 AS tb, dst, count(*) AS n_packets, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt GROUP BY ALL"
+RANKED_D = "ranked AS (SELECT t // 365 AS tb, src, sport, dport, t, row_number() OVER (PARTITION BY t // 365, src, sport, dport ORDER BY t, seq, len, dst, flags) AS rn FROM pkt)"
+JITTER_D = "SELECT a.tb, a.src, a.sport, a.dport, CAST(a.rn AS INTEGER) AS rn, b.t - a.t AS delay FROM ranked a JOIN ranked b ON a.tb = b.tb AND a.src = b.src AND a.sport = b.sport AND a.dport = b.dport AND b.rn = a.rn + 1"
 CONN = f"SELECT t // 1250 AS tb, {FLOW}, count(*) AS n_packets, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt GROUP BY ALL"
 FANOUT = f"SELECT tb, src, dst, count(*) AS n_conn FROM (SELECT DISTINCT t // 1250 AS tb, {FLOW} FROM pkt) GROUP BY ALL"
 
