@@ -2,11 +2,12 @@
 
 Texts are cut into windows of ``WINDOW`` bytes, each read in both directions from an empty state; every
 position is labelled from the two states, and a document's probabilities pool the log probabilities of
-all its positions. The network is trained in numpy by backpropagation through time with Adam, on a
-bounded sample: about ``SAMPLE`` texts a language, ``PIECE`` characters of each from a place that its hash
-chooses. Every language of the training rows is learnt; where there are so many that the sample would pass
-about ``ROWS`` texts, they share these evenly, with one text each at least. The sample is drawn by hash, its
-size does not grow with the rows of a language; prediction reads every byte of every text.
+all its positions. The network is trained in numpy by backpropagation through time with Adam, on windows of the
+same length drawn from a bounded sample of whole texts: about ``SAMPLE`` texts a language, of ``TEXT_BYTES`` each
+and ``BYTES`` in all at most. Every language of the training rows is learnt; where there are so many that the
+sample would pass about ``ROWS`` texts, they share these evenly, with one text each at least (of a language that
+has longer texts only, the beginning of one). The sample is drawn by hash, its size does not grow with the rows
+of a language; prediction reads every byte of every text.
 
 Defined results: ``und`` with score 0 for a null text or one without a letter; with no labelled text at
 all every text is ``und``; repeated rows get the same answer; an empty table gives no rows.
@@ -25,12 +26,11 @@ from . import common
 
 WINDOW = 128
 SAMPLE = 800
-PIECE = 1024
+TEXT_BYTES, BYTES = 1 << 20, 32 << 20
 ROWS = 51_200
 HIDDEN = 6
 STEPS = 260
-BATCH = 192
-TRAIN_WINDOW = 48
+BATCH = 96
 UND = "und"
 
 
@@ -103,19 +103,48 @@ class Network:
             g["x" + d], g["u" + d] = gx, gu
         return g
 
+    def votes(self, seq: np.ndarray, d: str) -> np.ndarray:
+        """What one direction adds to each position's logits, (steps, languages, batch).
+
+        The same states as ``states``, with the batch in the last place, where numpy works on whole rows.
+        """
+        n = self.hidden
+        x, u = (np.ascontiguousarray(self.p[k + d].T) for k in "xu")
+        x[: 2 * n] *= 0.5  # half the argument, for the gates' form by tanh
+        u[: 2 * n] *= 0.5
+        o = np.ascontiguousarray((self.p["o"][:n] if d == "f" else self.p["o"][n:]).T)
+        h, a, r = (np.zeros((k * n, seq.shape[1]), o.dtype) for k in (1, 3, 3))
+        out = np.empty((len(seq), len(self.names), seq.shape[1]), o.dtype)
+        for t in range(len(seq)):
+            np.take(x, seq[t], axis=1, out=a, mode="clip")
+            np.matmul(u, h, out=r)
+            twice, cand, rest = a[: 2 * n], a[2 * n :], r[2 * n :]
+            twice += r[: 2 * n]
+            np.tanh(twice, out=twice)
+            twice += 1  # both gates, doubled
+            rest *= twice[n:]
+            rest *= 0.5
+            cand += rest
+            np.tanh(cand, out=cand)
+            h -= cand
+            h *= twice[:n]
+            h *= 0.5
+            h += cand
+            np.matmul(o, h, out=out[t])
+        return out
+
     def log_probabilities(self, rows: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         """Sums over positions of each window's log probabilities; rows (windows, WINDOW), padded after their length."""
         order = np.ascontiguousarray(rows.T)
         t = np.arange(rows.shape[1])[:, None]
         back = np.where(t < lengths, lengths - 1 - t, t)
-        f = self.states(order, "f")
-        b = self.states(np.take_along_axis(order, back, axis=0), "b")
-        logit = f @ self.p["o"][: self.hidden] + self.p["c"]
-        logit += np.take_along_axis(b @ self.p["o"][self.hidden :], back[:, :, None], axis=0)
-        logit -= logit.max(axis=2, keepdims=True)
-        logit -= np.log(np.exp(logit).sum(axis=2, keepdims=True))
-        logit[t[:, 0][:, None] >= lengths] = 0
-        return logit.sum(axis=0)
+        logit = self.votes(order, "f")
+        logit += self.p["c"][:, None]
+        logit += np.take_along_axis(self.votes(np.take_along_axis(order, back, axis=0), "b"), back[:, None, :], axis=0)
+        logit -= logit.max(axis=1, keepdims=True)
+        logit -= np.log(np.exp(logit).sum(axis=1, keepdims=True))
+        logit *= (t < lengths)[:, None, :]
+        return logit.sum(axis=0, dtype=np.float64).T
 
 
 def train(texts: list[bytes], labels: list[str], steps: int | None = None, seed: int = 11) -> Network:
@@ -127,11 +156,11 @@ def train(texts: list[bytes], labels: list[str], steps: int | None = None, seed:
     first, second = ({k: np.zeros_like(v) for k, v in net.p.items()} for _ in range(2))
     for step in range(1, steps + 1):
         y = rng.integers(len(names), size=BATCH)
-        rows = np.full((BATCH, TRAIN_WINDOW), 32, np.uint8)
+        rows = np.full((BATCH, WINDOW), 32, np.uint8)
         for k, c in enumerate(y):
             t = of[c][rng.integers(len(of[c]))]
-            at = rng.integers(max(1, len(t) - TRAIN_WINDOW + 1))
-            piece = t[at : at + TRAIN_WINDOW]
+            at = rng.integers(max(1, len(t) - WINDOW + 1))
+            piece = t[at : at + WINDOW]
             rows[k, : len(piece)] = np.frombuffer(piece, np.uint8)
         rate = 0.02 * min(1.0, step / 20) * (1 - 0.9 * step / steps)
         for k, g in net.gradients(rows, y).items():
@@ -181,10 +210,12 @@ def sample(docs: DataFrame, held_mod: int, held_rest: int) -> list[tuple[bytes,
     # the least hash of a language is always in, so that none is left out by chance
     limits = [(r["lang"], max(r["least"], int(min(1.0, each / r["n"]) * (1 << 53)))) for r in counts]
     limit = docs.sparkSession.createDataFrame(limits, "lang string, most long")
-    start = F.pmod("h", F.greatest(F.length("text") - PIECE, F.lit(1))).cast("int") + 1
-    picked = known.join(F.broadcast(limit), "lang").filter("place <= most").select("lang", F.substring("text", start, F.lit(PIECE)).alias("text"), "h")
-    order = Window.partitionBy("lang").orderBy("h", "text")
-    rows = picked.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= 2 * each).orderBy("h", "text").collect()
+    picked = known.join(F.broadcast(limit), "lang").filter("place <= most").select("lang", "text", "h", F.octet_length("text").alias("size"))
+    fits = F.col("size") <= TEXT_BYTES
+    order = Window.partitionBy("lang").orderBy(~fits, "h", F.xxhash64("text"))
+    ranked = picked.withColumns({"rank": F.row_number().over(order), "upto": F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0))})
+    kept = ranked.filter((F.col("rank") == 1) | (fits & (F.col("rank") <= 2 * each) & (F.col("upto") <= BYTES // len(counts))))
+    rows = kept.orderBy("h", "lang", "rank").select("lang", F.substring("text", 1, TEXT_BYTES // 4).alias("start"), "text", fits.alias("fits")).select("lang", F.when(F.col("fits"), F.col("text")).otherwise(F.col("start")).alias("text")).collect()
     return [(r["text"].encode(), r["lang"]) for r in rows]
 
 
