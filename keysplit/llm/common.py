@@ -72,9 +72,35 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
 
 def settled(df: DataFrame, tag: str) -> DataFrame:
     """``df`` written to the shared folder and read back: lineage is cut, lost executors lose nothing."""
+    return settled_at(df, tag)[0]
+
+
+def settled_at(df: DataFrame, tag: str) -> tuple[DataFrame, str]:
+    """The same, and the folder, to be deleted once nothing reads it any more."""
     path = scratch_path(df.sparkSession, tag)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
+#: a key with more than this share of a side's rows is hot; there are fewer hot keys than its inverse
+HOT_SHARE = 1 / 1000
+
+
+def joined(many: DataFrame, one: DataFrame, key: str, hot: DataFrame | None = None) -> DataFrame:
+    """The equi-join of rows with a table that has each key once; ``many`` should be cheap to read twice.
+
+    Rows of hot keys would all go to one task: they meet their keys by broadcast, of fewer than 1 / HOT_SHARE rows
+    whatever the data; all others are shuffled. hot: ``many``'s rows by key, columns key and n, if known.
+    """
+    hot = many.groupBy(key).agg(F.count("*").alias("n")) if hot is None else hot.select(key, "n")
+    total = hot.agg(F.sum("n").alias("n")).first()["n"] or 0
+    hot = settled(hot.filter(F.col("n") > max(1.0, total * HOT_SHARE)).select(key), "hot-keys")
+    if not hot.limit(1).count():
+        return many.join(one, key)
+    few = settled(one.join(F.broadcast(hot), key, "left_semi"), "hot-rows")  # fewer than 1 / HOT_SHARE rows
+    by_few = many.join(F.broadcast(few), key)
+    by_key = many.join(F.broadcast(hot), key, "left_anti").join(one, key)
+    return by_few.unionByName(by_key)
 
 
 def slices(batch: pa.RecordBatch, rows: int = 512, size: int = 4 << 20) -> Iterator[pa.RecordBatch]:

@@ -4,6 +4,8 @@ Every text is known by the SHA-256 of its content; counts are stored under (cont
 digest). A run joins its texts to the stored counts, encodes each distinct missing text once and
 appends the new counts to the store.
 
+A digest that many rows share is met by broadcast (see ``common.joined``), all others by a shuffle of digests.
+
 Content is "normalised" by identity only, as the count must be the library's for the very bytes; a
 null text counts as the empty one. Repeated texts are encoded once; an empty table gives no rows.
 """
@@ -34,9 +36,10 @@ def counted(docs: DataFrame, store: str, tokenizer: str = TOKENIZER, limit: int
     """doc_id, n_bytes, n_tokens, over_limit; ``store`` is the folder of stored counts (made if absent)."""
     spark, version = docs.sparkSession, vocab.version(tokenizer)
     text = common.texts(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    marked = text.select("doc_id", F.sha2(F.col("text").cast("binary"), 256).alias("digest"), F.octet_length("text").cast("long").alias("n_bytes"))
+    marked = common.settled(text.select("doc_id", F.sha2(F.col("text").cast("binary"), 256).alias("digest"), F.octet_length("text").cast("long").alias("n_bytes")), "digests")
     stored = _stored(spark, store).filter(F.col("tokenizer") == version).select("digest", "n_tokens")
-    misses = marked.groupBy("digest").agg(F.min("doc_id").alias("doc_id")).join(stored, "digest", "left_anti")
+    each = common.settled(marked.groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n")), "distinct-digests")
+    misses = each.drop("n").join(stored, "digest", "left_anti")
     one = text.withColumn("digest", F.sha2(F.col("text").cast("binary"), 256)).join(misses.hint("shuffle_hash"), ["doc_id", "digest"], "left_semi")
     # a null or repeated doc_id could name several rows, or none, of one digest: the few that are left come by digest
     _encode(one.select("digest", "text"), tokenizer).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens")).withColumn("tokenizer", F.lit(version)).select("digest", "tokenizer", "n_tokens").write.mode("append").parquet(store)
@@ -45,7 +48,7 @@ def counted(docs: DataFrame, store: str, tokenizer: str = TOKENIZER, limit: int
         rest = text.filter("doc_id is null").withColumn("digest", F.sha2(F.col("text").cast("binary"), 256)).join(known, "digest", "left_anti")
         _encode(rest.select("digest", "text").dropDuplicates(["digest"]), tokenizer).withColumn("tokenizer", F.lit(version)).select("digest", "tokenizer", "n_tokens").write.mode("append").parquet(store)
         known = _stored(spark, store).filter(F.col("tokenizer") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
-    return marked.join(known, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
+    return common.joined(marked, known, "digest", each).select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 
 def _stored(spark, store: str) -> DataFrame:
