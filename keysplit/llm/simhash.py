@@ -156,14 +156,15 @@ def _rooted(marked: DataFrame) -> DataFrame:
     distinct = common.settled(marked.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "simhash-distinct")
     joined = components(links(distinct.select("fp")))  # node, root: of linked fingerprints only
     rooted = distinct.join(joined.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
+    rooted = common.settled(rooted, "simhash-rooted")
     least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    return rooted.join(least, "root").select("fp", "root", "component_id")
+    return common.joined(rooted, least, "root").select("fp", "root", "component_id")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 4) -> DataFrame:
     """doc_id, fp (signed) and component_id (smallest doc_id reachable through links) of every row."""
     marked = common.settled(fingerprints(docs, shingle), "simhash-fp")
-    return marked.join(_rooted(marked).select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    return common.joined(marked, _rooted(marked).select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
 def _digests(text: Column) -> tuple[Column, Column]:
@@ -180,12 +181,23 @@ def representatives(docs: DataFrame, shingle: int = 4) -> DataFrame:
     read = common.texts(docs).select("doc_id", "text", *_digests(F.col("text")))
     row = lambda ids, ts, marks, more: [(i, signed(fingerprint(t, shingle)), a, b) for i, t, a, b in zip(ids, ts, marks, more, strict=True)]
     marked = common.settled(common.by_rows(read, "doc_id long, fp long, _mark long, _more long", row), "simhash-fp")
-    each = marked.groupBy("doc_id", "fp", "_mark", "_more").agg(F.count("*").alias("n"))
+    each = common.settled(marked.groupBy("doc_id", "fp", "_mark", "_more").agg(F.count("*").alias("n")), "simhash-texts")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "_mark", "_more", "n"))
-    kept = common.settled(each.join(_rooted(marked), "fp").groupBy("root").agg(first.alias("x")).select("x.*"), "simhash-kept")
-    own = docs.select("*", docs["doc_id"].cast("long").alias("_id"), *_digests(docs["text"].cast("string")))
-    same = [own["_id"].eqNullSafe(kept["doc_id"]), own["_mark"] == kept["_mark"], own["_more"] == kept["_more"]]
-    out = own.join(kept.hint("shuffle_hash"), same, "left_semi")
-    if kept.filter("n > 1").limit(1).count():
+    kept = common.settled(common.joined(each, _rooted(marked), "fp").groupBy("root").agg(first.alias("x")).select("x.*"), "simhash-kept")
+    names = docs.columns
+    own = docs.toDF(*[f"c{k}" for k in range(len(names))])  # whatever the columns' names, none clashes
+    text, key = own[f"c{names.index('text')}"].cast("string"), own[f"c{names.index('doc_id')}"].cast("long")
+    own = own.select("*", key.alias("_id"), *_digests(text))
+    total = kept.agg(F.sum("n").alias("n")).first()["n"] or 0
+    hot = F.col("n") > max(1.0, total * common.HOT_SHARE)
+
+    def among(rows: DataFrame, table: DataFrame, how: str) -> DataFrame:
+        return rows.join(table, [rows["_id"].eqNullSafe(table["doc_id"]), rows["_mark"] == table["_mark"], rows["_more"] == table["_more"]], how)
+
+    if not kept.filter("n > 1").limit(1).count():
+        out = among(own, kept.hint("shuffle_hash"), "left_semi")
+    else:  # a row that is there very often goes to no task of its own
+        often = common.settled(kept.filter(hot), "simhash-often")  # fewer than 1 / HOT_SHARE rows
+        out = among(own, F.broadcast(often), "left_semi").unionByName(among(among(own, F.broadcast(often), "left_anti"), kept.filter(~hot).hint("shuffle_hash"), "left_semi"))
         out = out.dropDuplicates(["_id", "_mark", "_more"])
-    return out.select(*docs.columns)
+    return out.select(*[F.col(f"c{k}").alias(n) for k, n in enumerate(names)])
