@@ -9,8 +9,8 @@ verified by the look-up itself.
 The benchmark is broadcast in slices of at most ``SLICE_BYTES`` of text each. One slice is the usual
 case; a larger benchmark costs one more pass over the texts for each slice and no more memory.
 
-Defined results: a null text has no words and is never contaminated; null items are skipped;
-repeated items each count; an empty benchmark gives no hits; an empty table gives no rows.
+Defined results: a null text has no words and is never contaminated; items of a null text are skipped, those of a
+null id hit but are not listed; repeated items each count; an empty benchmark gives no hits; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -19,9 +19,12 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from keysplit.ship import ship
+
 from . import common
 
 WINDOW = 13
@@ -38,14 +41,14 @@ class Windows:
 
     def __init__(self, items: list[tuple[str, str]], window: int = WINDOW):
         self.ids: dict[bytes, int] = {}
-        self.by_size: dict[int, dict[tuple, list[str]]] = {}
+        self.by_size: dict[int, dict[tuple, dict[str, None]]] = {}
         for item, text in items:
             w = [self.ids.setdefault(x, len(self.ids)) for x in words(text)]
             n = min(window, len(w))
             for at in range(len(w) - n + 1) if n else ():
-                owners = self.by_size.setdefault(n, {}).setdefault(tuple(w[at : at + n]), [])
-                if item not in owners:
-                    owners.append(item)
+                owners = self.by_size.setdefault(n, {}).setdefault(tuple(w[at : at + n]), {})
+                if item is not None:
+                    owners[item] = None
 
     def hits(self, ws: list[bytes]) -> tuple[np.ndarray, set[str]]:
         """A mask of the words inside an occurring window, and the items whose windows occur."""
@@ -57,16 +60,28 @@ class Windows:
         for n, found in self.by_size.items():
             for a, b in zip(edge[::2][np.diff(edge)[::2] >= n], edge[1::2][np.diff(edge)[::2] >= n], strict=True):
                 for at in range(a, b - n + 1):
-                    if owners := found.get(tuple(ids[at : at + n])):
+                    owners = found.get(tuple(ids[at : at + n]))
+                    if owners is not None:
                         mask[at : at + n] = True
                         items.update(owners)
         return mask, items
 
 
+_made: list = []  # of this worker: the items last seen and their windows
+
+
+def _windows(shared, window: int) -> Windows:
+    """The hash set of a broadcast slice, made once in a worker whatever tasks it runs."""
+    items = shared.value
+    if not _made or _made[0] is not items or _made[1] != window:
+        _made[:] = [items, window, Windows(items, window)]
+    return _made[2]
+
+
 def _slices(benchmark: DataFrame) -> Iterator[list[tuple[str, str]]]:
     """Item ids (as strings) and texts, in lists of bounded size; rows arrive one by one, at least one list comes."""
     out, size = [], 0
-    rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).filter("text is not null and item_id is not null")
+    rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).filter("text is not null")
     for item, text in rows.toLocalIterator():
         if size and size + len(text) > SLICE_BYTES:
             yield out
@@ -85,15 +100,12 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFra
     while items is not None:
         after = next(slices, None)
         shared = spark.sparkContext.broadcast(items)
-        made: dict[int, Windows] = {}
 
-        def rows(ids, ts, hits, known, shared=shared, made=made):
-            if not made:
-                made[0] = Windows(shared.value, window)
-            out = []
+        def rows(ids, ts, hits, known, shared=shared):
+            known_windows, out = _windows(shared, window), []
             for i, t, h, old in zip(ids, ts, hits, known, strict=True):
                 ws = words(t)
-                mask, found = made[0].hits(ws)
+                mask, found = known_windows.hits(ws)
                 if h:
                     mask |= np.unpackbits(np.frombuffer(h, np.uint8), count=len(ws)).astype(bool)
                 out.append((i, t, len(ws), np.packbits(mask).tobytes() if mask.any() else None, sorted({*old, *found})))
@@ -139,24 +151,31 @@ def without_spans(text: str | None, mask: np.ndarray) -> str | None:
 
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The rows, whole, that are not contaminated."""
-    slices = _slices(benchmark)
-    first = next(slices)
-    if next(slices, None) is not None:  # hits of a text add up over slices; the verdict is the same for equal texts
-        mark = F.xxhash64(F.col("text").cast("string"))
-        verdict = F.xxhash64("text").alias("of_mark")
-        bad = _judged(scan(docs, benchmark, window).select(verdict, "n_words", "hit", "items"), "of_mark").filter("contaminated").select("of_mark").distinct()
-        return docs.withColumn("of_mark", mark).join(bad, "of_mark", "left_anti").select(*docs.columns)
-    shared = docs.sparkSession.sparkContext.broadcast(first)
-    made: dict[int, Windows] = {}
-
-    def keep(part) -> list[bool]:
-        if not made:
-            made[0] = Windows(shared.value, window)
-        out = []
-        for text in common.text_of(part):
-            ws = words(text)
-            n = int(made[0].hits(ws)[0].sum())
-            out.append(not (n > 0 and 20 * n >= len(ws)))
-        return out
+    spark, at = docs.sparkSession, docs.columns.index("text")
+    ship(spark)
+    mask_column = "hit" + "_" * max(map(len, docs.columns))  # a name that no input column has
+    out, slices = docs.withColumn("text", docs["text"].cast("string")).select("*", F.lit(None).cast("binary").alias(mask_column)), _slices(benchmark)
+    items = next(slices)
+    while items is not None:
+        after = next(slices, None)
+        shared = spark.sparkContext.broadcast(items)
 
-    return common.filtered(docs, keep)
+        def run(batches, shared=shared, last=after is None):
+            known = _windows(shared, window)
+            for batch in batches:
+                for part in common.slices(batch, 2048):
+                    masks = []
+                    for t, old in zip(part.column(at).to_pylist(), part.column(part.num_columns - 1).to_pylist(), strict=True):
+                        ws = words(t)
+                        mask, _ = known.hits(ws)
+                        if old:
+                            mask |= np.unpackbits(np.frombuffer(old, np.uint8), count=len(ws)).astype(bool)
+                        masks.append((np.packbits(mask).tobytes() if mask.any() else None, 20 * int(mask.sum()) < max(1, len(ws))))
+                    part = part.set_column(part.num_columns - 1, mask_column, pa.array([m for m, _ in masks], pa.binary()))
+                    yield part.filter(pa.array([ok or not m for m, ok in masks], pa.bool_())) if last else part
+
+        out = out.mapInArrow(run, out.schema)
+        if after is not None:
+            out = common.settled(out, "benchmark-slice")
+        items = after
+    return out.drop(mask_column)

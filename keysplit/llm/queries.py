@@ -83,7 +83,7 @@ seen AS (
   FROM (SELECT doc_id, w, n, unnest(range(1, len(w) - n + 2)) AS k FROM folded, (SELECT DISTINCT n FROM windows) WHERE len(w) >= n)),
 hits AS (SELECT doc_id, k, seen.n, item FROM seen JOIN windows USING (n, gram)),
 covered AS (SELECT doc_id, count(*) AS n_hit FROM (SELECT DISTINCT doc_id, unnest(range(k, k + n)) AS at FROM hits) GROUP BY doc_id),
-owners AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS names FROM (SELECT DISTINCT doc_id, item FROM hits) GROUP BY doc_id)
+owners AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS names FROM (SELECT DISTINCT doc_id, item FROM hits WHERE item IS NOT NULL) GROUP BY doc_id)
 SELECT f.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items,
        sha256(coalesce(names, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
 FROM folded f LEFT JOIN covered USING (doc_id) LEFT JOIN owners USING (doc_id)

@@ -250,9 +250,9 @@ def test_decontamination(spark, data, docs, monkeypatch, small):
     if small:  # several passes over slices of the benchmark
         monkeypatch.setattr(decontaminate, "SLICE_BYTES", 2000)
     items = [(r["item_id"], r["text"]) for r in common.table(spark, data, "benchmark").collect()]
-    items += [(900, "only four words here"), (901, ""), (902, None)]
+    items += [(900, "only four words here"), (901, ""), (902, None), (None, "an item without a name")]
     bench = spark.createDataFrame(items, "item_id long, text string")
-    extra = [(5000, "x only four words here y"), (5001, items[0][1] + " tail " * 9), (5002, None), (5003, " ".join(plain_words(items[1][1])[:13]) + " z" * 400), *ODD]
+    extra = [(5004, "see an item without a name"), (5000, "x only four words here y"), (5001, items[0][1] + " tail " * 9), (5002, None), (5003, " ".join(plain_words(items[1][1])[:13]) + " z" * 400), *ODD]
     df = docs.select("doc_id", "text").unionByName(frame(spark, extra).select("doc_id", "text"))
     windows = {}
     for i, t in items:
@@ -267,7 +267,7 @@ def test_decontamination(spark, data, docs, monkeypatch, small):
             for k in range(len(w) - n + 1):
                 if owners := windows.get(tuple(w[k : k + n])):
                     hit.update(range(k, k + n))
-                    found |= owners
+                    found |= owners - {"None"}  # an item without a name is not listed
         want.append((str(i), len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(found)).encode()).hexdigest(), bool(hit) and 20 * len(hit) >= len(w)))
     got = [(str(r["doc_id"]), r["n_words"], r["n_hit"], r["n_items"], r["items_sha256"], r["contaminated"]) for r in decontaminate.judge(df, bench).collect()]
     assert sorted(got) == sorted(want) and any(x[-1] for x in want)
@@ -566,3 +566,73 @@ def test_every_query_takes_odd_tables(spark, tmp_path, data):
         for name, q in queries.queries().items():
             got = q(spark, str(tmp_path)).collect()
             assert len(got) == len(rows) or name == "op2_packing", name
+
+
+# -- stages on odd tables, and joins with hot keys
+
+
+CLASHING = "_id long, _mark string, _more string, fp long, root long, hit string, spans string, h long, n long, of_mark string, added_spans string, toxic int, upto long"
+
+
+@pytest.fixture(scope="module")
+def clashing(spark):
+    """Odd rows under columns whose names operators might use themselves."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, " + CLASHING
+    more = [(20, "mail joe@site.org"), (20, "mail joe@site.org"), (None, "mail ann@site.org"), (None, None), (21, BASE * 40 + " once")]
+    names = CLASHING.count(",") + 1
+    made = [k.strip().split()[1] for k in CLASHING.split(",")]
+    values = tuple("7" if t == "string" else 7 for t in made)
+    assert len(values) == names
+    return spark.createDataFrame([(i, t, "en", "s", len(t or ""), *values) for i, t in [*ODD, *more]], schema)
+
+
+def test_representatives_of_odd_tables(clashing):
+    kept = simhash.representatives(clashing)
+    assert kept.columns == clashing.columns and kept.schema == clashing.schema
+    rows = [(r["doc_id"], r["text"]) for r in kept.collect()]
+    groups = {}
+    for i, t in texts(clashing):
+        groups.setdefault(simhash.fingerprint(t), []).append((i, t))
+    fps = list(groups)
+    linked = {f: f for f in fps}
+    for f in fps:
+        for g in fps:
+            if (f ^ g).bit_count() <= 4:
+                a, b = linked[f], linked[g]
+                linked = {k: min(a, b) if v in (a, b) else v for k, v in linked.items()}
+    roots = {}
+    for f, members in groups.items():
+        roots.setdefault(linked[f], []).extend(members)
+    assert len(rows) == len(roots)
+    for members in roots.values():
+        best = min((i for i, _ in members if i is not None), default=None)
+        assert sum(r in members for r in set(rows)) == 1 and any(r[0] == best for r in rows if r in members)
+    assert simhash.representatives(clashing.limit(0)).count() == 0
+
+
+def test_clean_mask_and_ordinary_on_odd_tables(spark, data, clashing, monkeypatch):
+    bench = spark.createDataFrame([(1, "mail joe site org"), (None, "word word word"), (2, None)], "item_id long, text string")
+    for size in (decontaminate.SLICE_BYTES, 10):
+        monkeypatch.setattr(decontaminate, "SLICE_BYTES", size)
+        kept = decontaminate.clean(clashing, bench)
+        assert kept.schema == clashing.schema
+        want = [r for r in texts(clashing) if not (set(plain_words(r[1])) & {"joe", "word"})]
+        assert sorted(map(str, texts(kept))) == sorted(map(str, want))
+    masked = personal.mask(clashing)
+    assert masked.schema == clashing.schema and masked.count() == clashing.count()
+    got = sorted(str((i, t)) for i, t in texts(masked))
+    assert got == sorted(str((i, t.replace("joe@site.org", "[email]").replace("ann@site.org", "[email]") if t else t)) for i, t in texts(clashing))
+    assert all(r["n_chars"] == len(r["text"] or "") for r in masked.select("n_chars", "text").collect())
+    labels = common.table(spark, data, "labels")
+    ordinary = toxicity.ordinary(clashing, labels)
+    assert ordinary.schema == clashing.schema and ordinary.count() <= clashing.count()
+    for stage in (lambda d: decontaminate.clean(d, bench), personal.mask, lambda d: toxicity.ordinary(d, labels)):
+        assert stage(clashing.limit(0)).count() == 0
+
+
+def test_hot_keys_are_joined_like_others(spark):
+    many = spark.createDataFrame([(k, 1 if k % 3 else None if k % 6 else k) for k in range(3000)], "id long, k long")
+    one = spark.createDataFrame([(k, k * 10) for k in range(0, 3000, 2)] + [(1, 5)], "k long, v long")
+    got = common.joined(many, one, "k")
+    assert sorted(map(tuple, got.select("id", "k", "v").collect())) == sorted(map(tuple, many.join(one, "k").select("id", "k", "v").collect()))
+    assert common.joined(many.limit(0), one, "k").count() == 0
