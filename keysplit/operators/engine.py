@@ -68,9 +68,14 @@ class Run:
 
 
 class Engine:
-    """``per_host``: partitions of a host; by default as many as the session's shuffles have in all."""
+    """``per_host``: partitions of a host; None for as many as the session's shuffles have in all.
 
-    def __init__(self, inference: Inference, sources: dict[str, DataFrame], hosts: int = 4, per_host: int | None = 2, seq: str = "seq", move: bool = True):
+    in_force: the key set by which the sources carry ``_pid`` already, as they are stored; a run with these keys
+    takes them as they are.
+    """
+
+    def __init__(self, inference: Inference, sources: dict[str, DataFrame], hosts: int = 4, per_host: int | None = 2, seq: str = "seq", move: bool = True, in_force: frozenset | None = None):
+        self.in_force = in_force
         self.inference, self.qs, self.sources = inference, inference.qs, sources
         if per_host is None:
             per_host = max(2, -(-int(inference.spark.conf.get("spark.sql.shuffle.partitions")) // hosts))
@@ -133,6 +138,10 @@ class Engine:
         return out
 
     def _split(self, df: DataFrame, config: Config) -> DataFrame:
+        if self.in_force and config.keys == self.in_force:
+            return df
+        if self.in_force:
+            df = df.drop(PID)
         if config.name == "central":
             return df
         if config.keys:

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keysplit.sources.scratch import scratch_path
+from keysplit.sources.scratch import delete, scratch_path
 from keysplit.sources.views import packets
 
 EVENTS = "event_id bigint, user_id bigint, ts timestamp_ntz, event_type string, value double, props string"
@@ -24,11 +24,18 @@ def stream(spark: SparkSession, path: str, delay: str, files: int = 1000) -> Dat
 def drained(df: DataFrame, tag: str) -> DataFrame:
     """Runs a stream over what is there, in append mode, and reads its sink back."""
     spark, out, state = df.sparkSession, scratch_path(df.sparkSession, tag), scratch_path(df.sparkSession, f"{tag}-state")
+    spark.createDataFrame([], df.schema).write.parquet(out)  # a stream that gives nothing has a sink, too
     q = df.writeStream.format("parquet").outputMode("append").option("checkpointLocation", state).trigger(availableNow=True).start(out)
     q.awaitTermination()
+    delete(spark, state)
     return spark.read.schema(df.schema).parquet(out)
 
 
+def unrepeated(packets: DataFrame, columns: list[str]) -> DataFrame:
+    """Without rows that repeat ``columns`` within the watermark."""
+    return packets.dropDuplicatesWithinWatermark(columns)
+
+
 def tumbling(packets: DataFrame, length: str) -> DataFrame:
     return packets.groupBy(F.window("ts", length).alias("w"), "dst").agg(F.count("*").alias("n"), F.sum("len").alias("n_bytes")).select(F.unix_seconds("w.start").alias("start"), "dst", "n", "n_bytes")
 

@@ -82,8 +82,20 @@ def stream_epochs(spark, sf_dir):
     return store.run(_chain_e(), split_by("full", BY_SRC))
 
 
-@query("stream_hosts")
+@query("stream_hosts", sql.on_e(sql.SUCCESSION, _E_COUNTS, sql.PEAK))
 def stream_hosts(spark, sf_dir):
-    """Per-source peaks from keyed host state; each host closes an epoch when it sees a later one."""
-    raw = spark.readStream.schema(views.table(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events.parque[t]")
-    return builtin.drained(hosts.peaks(views.packets(raw), BY_SRC, 8, _DAY), "hosts")
+    """The three-query chain from keyed host state; timers close epochs as the watermark passes them."""
+    before = spark.conf.get(hosts.STORE)
+    spark.conf.set(hosts.STORE, hosts.ROCKS)
+    try:
+        return builtin.drained(hosts.chain(_stream(spark, sf_dir), BY_SRC, 8, _DAY), "hosts")
+    finally:
+        spark.conf.set(hosts.STORE, before)
+
+
+@query("stream_unrepeated", sql.on_e("SELECT DISTINCT src, dst, t // 86400 AS tb FROM pkt"))
+def stream_unrepeated(spark, sf_dir):
+    """One packet of each pair and day: the watermark lets state go, as rows come in order."""
+    day = F.call_function("div", F.col("t"), F.lit(_DAY)).alias("tb")
+    first = builtin.unrepeated(_stream(spark, sf_dir, "30 days").select("ts", "src", "dst", day), ["src", "dst", "tb"])
+    return builtin.drained(first.select("src", "dst", "tb"), "unrepeated")
