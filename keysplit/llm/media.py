@@ -7,14 +7,15 @@ are upsampled to full resolution, and the RGB tensor comes out. Bits are read on
 where a segment turns out to be one symbol repeated (checked for every symbol), all its bits are taken at
 once, with the same result.
 
-``encode`` stores a payload of bytes losslessly in the format's own unit, the coefficient: 192 bytes make
-the three blocks of a 4:4:4 unit, quantised by ones. A byte stands for a value of eight significant bits
-(-255..-128 and 128..255; -254..-127 for the DC), so every coefficient is coded alike. Scans: all DC but
-their last bit, with a restart after each unit; two AC bands of each component but for their last bit; then
-the last bits of DC and of each component's AC.
-
-Defined results: a null text is the empty one (one unit of blanks); equal texts give equal media; a damaged
-or other kind of file raises ``ValueError``; an empty table gives no rows.
+``encode`` stores a payload of bytes losslessly in the format's own unit, the coefficient: 384 bytes make
+the six blocks of a 4:2:0 unit (four of luma, one of either chroma plane at half its height and width), quantised
+by ones. A byte stands for a value of eight significant bits (-255..-128 and 128..255; -254..-127 for the DC),
+so every coefficient is coded alike. Scans: the DC of each component but for its last bit, with a restart after
+each block; two AC bands of each component but for their last bit; then the last bits of each component's DC and AC.
+``tensors`` gives the full-resolution RGB tensors as columns, chroma upsampled.
+
+Defined results: a null text is the empty one (192 blanks); equal texts give equal media; texts up to the 2 GB
+that Spark allows a value fit; a damaged or other kind of file raises ``ValueError``; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -31,7 +32,8 @@ from pyspark.sql import DataFrame
 from . import common
 
 UNIT = 192
-COLUMNS = 512
+SIX = 384  # bytes of a unit of six blocks
+COLUMNS, MOST = 256, 4095  # units in a row, usually and at most
 #: fixed value: the zigzag order of an 8 by 8 block follows its antidiagonals, turning at each
 ZIGZAG = np.array(sorted(range(64), key=lambda k: (k // 8 + k % 8, k // 8 if (k // 8 + k % 8) % 2 else k % 8)))
 BANDS = ((1, 5), (6, 63))
@@ -59,44 +61,61 @@ def _scan(components: bytes, start: int, end: int, high: int, low: int, data: by
     return _segment(0xDA, bytes([len(components)]) + ids + bytes([start, end, high << 4 | low])) + data
 
 
+def _rastered(units: np.ndarray, rows: int, cols: int) -> list[np.ndarray]:
+    """The blocks (n, 64) of each component, row by row, from units (rows x cols, 6, 64)."""
+    luma = units[:, :4].reshape(rows, cols, 2, 2, 64).transpose(0, 2, 1, 3, 4).reshape(-1, 64)
+    return [luma, np.ascontiguousarray(units[:, 4]), np.ascontiguousarray(units[:, 5])]
+
+
+def _dc_scan(c: int, top: np.ndarray) -> bytes:
+    """One byte a block, code and value, each in a restart interval of its own."""
+    n = len(top)
+    each = np.empty((n, 3), np.uint8)
+    each[:, 0], each[:, 1], each[:, 2] = top, 0xFF, 0xD0 + np.arange(n) % 8
+    return _scan(bytes([c]), 0, 0, 0, 1, each.tobytes()[:-2])
+
+
 def encode(payload: bytes) -> bytes:
     """A progressive JPEG whose coefficients are the payload (a positive multiple of UNIT bytes)."""
-    n = len(payload) // UNIT
-    cols = min(n, COLUMNS)
+    if not payload or len(payload) % UNIT:
+        raise ValueError("a payload is a positive multiple of 192 bytes")
+    n = -(-len(payload) // SIX)
+    cols = min(n, MOST, max(COLUMNS, -(-n // MOST)))
     rows = -(-n // cols)
-    if n == 0 or len(payload) % UNIT or rows > 8191:
-        raise ValueError("a payload is a positive multiple of 192 bytes, up to 800 MB")
-    data = np.frombuffer(payload + b" " * (UNIT * (cols * rows - n)), np.uint8).reshape(-1, 3, 64)
-    n = cols * rows
-    top, last = data >> 1, data & 1
+    if rows > MOST:
+        raise ValueError("a picture holds 6.4 GB at most")
+    units = np.frombuffer(payload + b" " * (SIX * cols * rows - len(payload)), np.uint8).reshape(-1, 6, 64)
+    parts = _rastered(units, rows, cols)
     one = lambda kind, symbol: bytes([kind, 1]) + bytes(15) + bytes([symbol])  # noqa: E731  a table of one code, the bit 0
     out = [b"\xff\xd8", _segment(0xE0, b"JFIF\0\1\1\0\0\1\0\1\0\0"), _segment(0xFE, b"payload %d" % len(payload)), _segment(0xDB, b"\0" + b"\1" * 64)]
-    out.append(_segment(0xC2, struct.pack(">BHHB", 8, 8 * rows, 8 * cols, 3) + b"".join(bytes([c, 0x11, 0]) for c in (1, 2, 3))))
+    out.append(_segment(0xC2, struct.pack(">BHHB", 8, 16 * rows, 16 * cols, 3) + b"".join(bytes([c, s, 0]) for c, s in ((1, 0x22), (2, 0x11), (3, 0x11)))))
     out.append(_segment(0xC4, one(0x00, 7) + one(0x10, 7) + one(0x11, 0)))
     out.append(_segment(0xDD, b"\0\1"))
-    first = np.empty((n, 5), np.uint8)
-    first[:, :3] = top[:, :, 0]
-    first[:, 3] = 0xFF
-    first[:, 4] = 0xD0 + np.arange(n) % 8
-    out.append(_scan(b"\1\2\3", 0, 0, 0, 1, first.tobytes()[:-2]))
+    out += [_dc_scan(k, part[:, 0] >> 1) for k, part in enumerate(parts, 1)]
     out.append(_segment(0xDD, b"\0\0"))
     for a, b in BANDS:
-        out += [_scan(bytes([c + 1]), a, b, 0, 1, top[:, c, a : b + 1].tobytes()) for c in range(3)]
-    bits = last[:, :, 0].ravel()
-    packed = np.packbits(np.concatenate([bits, np.ones(-len(bits) % 8, np.uint8)])).tobytes()
-    out.append(_scan(b"\1\2\3", 0, 0, 1, 0, packed.replace(b"\xff", b"\xff\0")))
-    fine = last ^ (data < 128)  # the last bit of the magnitude
-    fine[:, :, 0] = 0  # in the DC's place the code that leaves the rest of the block to corrections
-    out += [_scan(bytes([c + 1]), 1, 63, 1, 0, np.packbits(fine[:, c], axis=1).tobytes().replace(b"\xff", b"\xff\0"), 1) for c in range(3)]
+        out += [_scan(bytes([k]), a, b, 0, 1, (part[:, a : b + 1] >> 1).tobytes()) for k, part in enumerate(parts, 1)]
+    for k, part in enumerate(parts, 1):
+        bits = part[:, 0] & 1
+        out.append(_scan(bytes([k]), 0, 0, 1, 0, np.packbits(np.concatenate([bits, np.ones(-len(bits) % 8, np.uint8)])).tobytes().replace(b"\xff", b"\xff\0")))
+    for k, part in enumerate(parts, 1):
+        fine = (part & 1) ^ (part < 128)  # the last bit of the magnitude
+        fine[:, 0] = 0  # in the DC's place the code that leaves the rest of the block to corrections
+        out.append(_scan(bytes([k]), 1, 63, 1, 0, np.packbits(fine, axis=1).tobytes().replace(b"\xff", b"\xff\0"), 1))
     return b"".join([*out, b"\xff\xd9"])
 
 
 def payload_of(image: Image) -> bytes:
     """The bytes that ``encode`` stored."""
-    parts = np.stack([c.blocks.reshape(-1, 64) for c in image.components], axis=1)
+    luma, *chroma = (c.blocks for c in image.components)
+    rows, cols = chroma[0].shape[:2]
+    units = np.empty((rows * cols, 6, 64), np.int16)
+    units[:, :4] = luma.reshape(rows, 2, cols, 2, 64).transpose(0, 2, 1, 3, 4).reshape(-1, 4, 64)
+    for k, c in enumerate(chroma, 4):
+        units[:, k] = c.reshape(-1, 64)
     offset = np.full(64, 255, np.int16)
     offset[0] = 254
-    return np.where(parts >= 128, parts, parts + offset).astype(np.uint8).tobytes()[: image.payload]
+    return np.where(units >= 128, units, units + offset).astype(np.uint8).tobytes()[: image.payload]
 
 
 # -- reading
@@ -483,14 +502,14 @@ def tensors(media: DataFrame, column: str = "media") -> DataFrame:
 
 
 def read_back(media: DataFrame) -> DataFrame:
-    """What the stored bytes hold: payload and media sizes and digests, and the picture's feature."""
+    """What the stored bytes hold: payload and media sizes and digests, the picture's feature, and its tensor's size and check sum."""
 
     def rows(ids, sizes, datas):
         out = []
         for i, n, data in zip(ids, sizes, datas, strict=True):
             image = read(data)
-            payload = payload_of(image)
-            out.append((i, n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature(rgb(image))))
+            payload, pixels = payload_of(image), rgb(image)
+            out.append((i, n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature(pixels), *pixels.shape[:2], zlib.crc32(pixels)))
         return out
 
-    return common.by_rows(media.select("doc_id", "n_bytes", "media"), "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string", rows)
+    return common.by_rows(media.select("doc_id", "n_bytes", "media"), "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, height int, width int, rgb_crc32 long", rows)

@@ -383,7 +383,7 @@ def test_personal_slices_change_nothing(spark, monkeypatch, size):
 def test_payloads_come_back(docs, odd, empty):
     for df in (docs, odd, empty):
         ts = texts(df)
-        got = sorted(map(tuple, (r[:-1] for r in media.read_back(media.store(df)).collect())), key=str)
+        got = sorted(map(tuple, (r[:-4] for r in media.read_back(media.store(df)).collect())), key=str)
         want = []
         for i, t in ts:
             p = media.padded(t)
@@ -409,6 +409,185 @@ def test_serial_reading_agrees(monkeypatch, docs):
         media.read(b"not a picture")
 
 
+class _Written:
+    """A progressive JPEG written by the book, symbol by symbol, for the reader to be held against."""
+
+    def __init__(self, blocks, sampling, size, restart=0):
+        self.blocks, self.sampling, (self.height, self.width), self.restart = blocks, sampling, size, restart
+        self.bits, self.out = [], [b"\xff\xd8"]
+
+    def segment(self, marker, body):
+        self.out.append(bytes([0xFF, marker]) + (len(body) + 2).to_bytes(2, "big") + body)
+
+    def head(self):
+        self.segment(0xDB, b"\0" + bytes(range(1, 65)))
+        self.segment(0xC2, b"\x08" + self.height.to_bytes(2, "big") + self.width.to_bytes(2, "big") + b"\x03" + b"".join(bytes([k + 1, h << 4 | v, 0]) for k, (h, v) in enumerate(self.sampling)))
+        # every byte may be a symbol, of eight bits but for the last, so that no code is all ones
+        self.segment(0xC4, b"".join(bytes([kind, 0, 0, 0, 0, 0, 0, 0, 254, 4] + [0] * 7) + bytes(x for x in range(256)) + bytes([0, 0]) for kind in (0x00, 0x10)))
+        self.segment(0xDD, self.restart.to_bytes(2, "big"))
+
+    def put(self, value, n):
+        self.bits += [value >> (n - 1 - k) & 1 for k in range(n)]
+
+    def symbol(self, s):
+        self.put(s, 8) if s < 254 else self.put(2 * 254 + (s - 254), 9)
+
+    def number(self, v):
+        size = abs(v).bit_length()
+        self.put(v if v > 0 else v + (1 << size) - 1, size)
+
+    def flush(self):
+        self.bits += [1] * (-len(self.bits) % 8)
+        data = bytes(int("".join(map(str, self.bits[k : k + 8])), 2) for k in range(0, len(self.bits), 8))
+        self.bits = []
+        return data.replace(b"\xff", b"\xff\0")
+
+    def scan(self, comps, start, end, high, low, write):
+        self.segment(0xDA, bytes([len(comps)]) + b"".join(bytes([c + 1, 0]) for c in comps) + bytes([start, end, high << 4 | low]))
+        if len(comps) > 1:
+            h, v = (max(x) for x in zip(*self.sampling))
+            rows, cols = -(-self.height // (8 * v)), -(-self.width // (8 * h))
+            units = [[(c, y * self.sampling[c][1] + j, x * self.sampling[c][0] + i) for c in comps for j in range(self.sampling[c][1]) for i in range(self.sampling[c][0])] for y in range(rows) for x in range(cols)]
+        else:
+            c = comps[0]
+            h, v = (max(x) for x in zip(*self.sampling))
+            wide, tall = -(-(-(-self.width * self.sampling[c][0] // h)) // 8), -(-(-(-self.height * self.sampling[c][1] // v)) // 8)
+            units = [[(c, y, x)] for y in range(tall) for x in range(wide)]
+        each = self.restart or len(units)
+        for k in range(0, len(units), each):
+            if k:
+                self.out.append(bytes([0xFF, 0xD0 + (k // each - 1) % 8]))
+            write(units[k : k + each])
+            self.out.append(self.flush())
+
+    def dc(self, low):
+        def write(units):
+            before = [0, 0, 0]
+            for c, y, x in (b for u in units for b in u):
+                v = int(self.blocks[c][y, x, 0]) >> low
+                d, before[c] = v - before[c], v
+                self.symbol(abs(d).bit_length())
+                self.number(d) if d else None
+
+        self.scan([0, 1, 2], 0, 0, 0, low, write)
+
+    def dc_more(self, low):
+        self.scan([0, 1, 2], 0, 0, low + 1, low, lambda units: [self.put(int(self.blocks[c][y, x, 0]) >> low & 1, 1) for u in units for c, y, x in u])
+
+    def _run(self, run):
+        n = run.bit_length() - 1
+        self.symbol(n << 4)
+        self.put(run - (1 << n), n)
+
+    def ac(self, c, start, end, low):
+        def write(units):
+            run = 0
+            for _, y, x in (b for u in units for b in u):
+                skip = 0
+                cut = [int(np.sign(v)) * (abs(int(v)) >> low) for v in self.blocks[c][y, x, start : end + 1]]
+                last = max((k for k, v in enumerate(cut) if v), default=-1)
+                if last >= 0 and run:
+                    self._run(run)
+                    run = 0
+                for v in cut[: last + 1]:
+                    if not v:
+                        skip += 1
+                        continue
+                    while skip > 15:
+                        self.symbol(0xF0)
+                        skip -= 16
+                    self.symbol(skip << 4 | abs(v).bit_length())
+                    self.number(v)
+                    skip = 0
+                run += last + 1 < len(cut)
+            if run:
+                self._run(run)
+
+        self.scan([c], start, end, 0, low, write)
+
+    def ac_more(self, c, start, end, low):
+        def write(units):
+            run, kept = 0, []  # an end-of-band run and the corrections that it holds back
+            for _, y, x in (b for u in units for b in u):
+                cut = [int(np.sign(v)) * (abs(int(v)) >> low) for v in self.blocks[c][y, x, start : end + 1]]
+                last, skip, own = max((k for k, v in enumerate(cut) if abs(v) == 1), default=-1), 0, []
+                if last >= 0 and run:
+                    self._run(run)
+                    self.bits += kept
+                    run, kept = 0, []
+                for k, v in enumerate(cut):
+                    if k <= last and skip == 16:
+                        self.symbol(0xF0)
+                        self.bits += own
+                        skip, own = 0, []
+                    if abs(v) > 1:
+                        own.append(abs(v) & 1)
+                    elif v:
+                        self.symbol(skip << 4 | 1)
+                        self.put(int(v > 0), 1)
+                        self.bits += own
+                        skip, own = 0, []
+                    else:
+                        skip += 1
+                if last + 1 < len(cut):
+                    run, kept = run + 1, kept + own
+            if run:
+                self._run(run)
+                self.bits += kept
+
+        self.scan([c], start, end, low + 1, low, write)
+
+    def data(self):
+        return b"".join([*self.out, b"\xff\xd9"])
+
+
+@pytest.mark.parametrize("sampling,size,restart", [(((2, 2), (1, 1), (1, 1)), (37, 50), 0), (((2, 1), (1, 1), (1, 1)), (24, 33), 3), (((1, 1), (1, 1), (1, 1)), (17, 9), 1), (((1, 2), (1, 1), (1, 1)), (40, 16), 0)])
+def test_any_progressive_picture_is_read(sampling, size, restart):
+    """Differing symbols, zero runs, end-of-band runs, corrections and subsampled chroma, against pictures written by the book."""
+    rng = np.random.default_rng(sum(size) + restart)
+    h, v = (max(x) for x in zip(*sampling))
+    rows, cols = -(-size[0] // (8 * v)), -(-size[1] // (8 * h))
+    blocks = []
+    for ch, cv in sampling:
+        b = np.where(rng.random((rows * cv, cols * ch, 64)) < 0.2, np.round(rng.normal(0, 9, (rows * cv, cols * ch, 64))), 0).astype(int)
+        b[rng.random(b.shape[:2]) < 0.4, 1:] = 0  # whole blocks without AC, for runs of them
+        b[:, :, 0] = rng.integers(-300, 300, b.shape[:2])
+        blocks.append(b)
+    w = _Written(blocks, sampling, size, restart)
+    w.head()
+    w.dc(1)
+    for c in (1, 0, 2):
+        w.ac(c, 1, 5, 2)
+        w.ac(c, 6, 63, 2)
+    w.dc_more(0)
+    for low in (1, 0):
+        for c in (0, 2, 1):
+            w.ac_more(c, 1, 63, low)
+    image = media.read(w.data())
+    for c, want in zip(image.components, blocks, strict=True):
+        got, seen = c.blocks, want.copy()
+        seen[c.high :, :, 1:] = seen[:, c.wide :, 1:] = 0  # what no single-component scan covers
+        assert (got == seen).all()
+    pixels = media.rgb(image)
+    assert pixels.shape == (*size, 3)
+    # chroma at half the size covers two pixels either way
+    x, u = np.arange(8), np.arange(8)
+    basis = np.cos((2 * x[:, None] + 1) * u[None, :] * np.pi / 16) * np.where(u == 0, np.sqrt(1 / 8), 0.5)
+    planes = []
+    for c, (ch, cv) in zip(image.components, sampling, strict=True):
+        plane = np.zeros((c.blocks.shape[0] * 8, c.blocks.shape[1] * 8))
+        for y in range(c.blocks.shape[0]):
+            for z in range(c.blocks.shape[1]):
+                square = np.zeros((8, 8))
+                for k, at in enumerate(media.ZIGZAG):
+                    square[at // 8, at % 8] = c.blocks[y, z, k] * (k + 1)
+                plane[8 * y : 8 * y + 8, 8 * z : 8 * z + 8] = basis @ square @ basis.T
+        planes.append(np.clip(np.rint(np.array([[plane[i * cv // v, j * ch // h] for j in range(size[1])] for i in range(size[0])]) + 128), 0, 255))
+    lum, cb, cr = planes[0], planes[1] - 128, planes[2] - 128
+    want = np.clip(np.rint(np.stack([lum + 1.402 * cr, lum - 0.344136 * cb - 0.714136 * cr, lum + 1.772 * cb], axis=2)), 0, 255)
+    assert np.abs(pixels.astype(int) - want).max() <= 2
+
+
 # -- classifiers and scores
 
 
