@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .functions.splitter import Capability, shown
+from .functions.splitter import Capability, parts, shown
 from .operators.audit import audit
 from .operators.engine import Config, Engine, Run, split_by
 from .plans import search
@@ -20,9 +20,11 @@ from .ship import ship
 
 
 class Advisor:
-    def __init__(self, spark: SparkSession, queries: QuerySet, sources: dict[str, DataFrame], hosts: int = 4, per_host: int = 2, seq: str = "seq"):
+    def __init__(self, spark: SparkSession, queries: QuerySet, sources: dict[str, DataFrame], hosts: int = 4, per_host: int | None = None, seq: str = "seq", capability: Capability | None = None):
         ship(spark)
+        self.capability = capability
         self.engine = Engine(Inference(spark, queries), sources, hosts, per_host, seq)
+        self.engine.m = parts(self.engine.m, capability)
         self._stats: dict[str, NodeStats] | None = None
 
     def analyze(self) -> dict[str, str]:
@@ -35,7 +37,7 @@ class Advisor:
         return self._stats
 
     def recommend(self, rate: float | None = None, capability: Capability | None = None, objective: str = "max_intake") -> search.Recommendation:
-        return search.levelwise(CostModel(self.engine.inference, self.stats(), rate, objective), capability=capability)
+        return search.levelwise(CostModel(self.engine.inference, self.stats(), rate, objective, partitions=self.engine.m), capability=capability or self.capability)
 
     def explain(self, keys: frozenset | None = None, partials: str = "partition") -> list[tuple[str, str, str]]:
         """Where each query runs under a split, and why."""

@@ -87,9 +87,15 @@ class Capability:
     attrs: frozenset[str] | None = None
     kinds: frozenset[str] | None = None
     max_terms: int | None = None
+    max_parts: int | None = None
     coarsen: dict[str, KeyTerm] = field(default_factory=dict, hash=False)
 
 
+def parts(m: int, cap: Capability | None) -> int:
+    """How many partitions the hardware can make of a stream that ``m`` are wanted of."""
+    return m if cap is None or cap.max_parts is None else min(m, cap.max_parts)
+
+
 def restrict(keys: frozenset[KeyTerm], cap: Capability) -> frozenset[KeyTerm]:
     """The terms that the hardware can do: others are coarsened where it has a coarser one, or dropped."""
     from .terms import refines
@@ -104,4 +110,4 @@ def restrict(keys: frozenset[KeyTerm], cap: Capability) -> frozenset[KeyTerm]:
     return frozenset(sorted(out)[: cap.max_terms]) if cap.max_terms is not None else frozenset(out)
 
 
-__all__ = ["Capability", "HID", "KeySet", "PID", "assign_hid", "assign_pid", "assign_random", "assign_round_robin", "balance", "fanout", "keyset", "moved", "restrict", "shown", "slice_of"]
+__all__ = ["Capability", "HID", "KeySet", "PID", "assign_hid", "assign_pid", "assign_random", "assign_round_robin", "balance", "fanout", "keyset", "moved", "parts", "restrict", "shown", "slice_of"]

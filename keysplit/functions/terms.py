@@ -231,6 +231,10 @@ def to_column(t: KeyTerm) -> Column:
 # -- from Catalyst expressions
 
 
+#: fixed values: functions that give several rows, or not the same value each time
+NOT_SCALAR = frozenset("explode explode_outer posexplode posexplode_outer inline inline_outer stack json_tuple variant_explode rand randn random randstr uniform uuid shuffle monotonically_increasing_id spark_partition_id input_file_name current_timestamp current_date localtimestamp now".split())
+
+
 def from_catalyst(e: object, lineage: dict[str, KeyTerm | None] | None = None) -> KeyTerm | None:
     """The term of a parsed or resolved Catalyst expression, or None: not one attribute, or not deterministic.
 
@@ -266,7 +270,7 @@ def from_catalyst(e: object, lineage: dict[str, KeyTerm | None] | None = None) -
             return t and (t.then(Trunc(values[0])) if values[0].lower() in COARSER else t.then(Opaque(name, values[0])))
         elif name in {"div", "shiftright", "pmod", "mod"} and isinstance(values[1], int):
             step = {"div": Div, "shiftright": Shift, "pmod": Mod, "mod": Rem}[name](values[1])
-        elif name in {"rand", "randn", "uuid", "shuffle"}:
+        elif name in NOT_SCALAR:
             return None
         elif kids and all(v is not None for v in values[1:]):
             step = Opaque(name, *values[1:])

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from keysplit.functions import splitter
 from keysplit.functions.splitter import HID, PID
 from keysplit.plans.infer import Inference
-from keysplit.plans.nodes import Aggregate, Join, Node, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
+from keysplit.plans.nodes import Aggregate, Generate, Join, Node, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
 from keysplit.plans.planner import CENTRAL, LOCAL, SUBSUPER, TOP_TWO, Plan, agnostic, optimise
 
 from . import decompose, skew
@@ -200,6 +200,8 @@ def _apply(n: Node, dfs: list[DataFrame], carried: tuple[str, ...]) -> DataFrame
     if isinstance(n, Select):
         df = _where(df, n.where)
         return df.select(*carried, *[F.expr(e).alias(c) for c, e in n.columns.items()]) if n.columns else df
+    if isinstance(n, Generate):
+        return df.select(*carried, *[F.expr(e).alias(c) for c, e in n.columns.items()], F.expr(n.expr).alias(n.made))
     if isinstance(n, Aggregate):
         df = _where(df, n.where)
         if n.sets is not None:

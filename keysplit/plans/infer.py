@@ -6,7 +6,7 @@ from pyspark.sql import SparkSession
 
 from keysplit.functions.terms import KeyTerm, parse, partition, term
 
-from .nodes import Aggregate, Join, Node, Opaque, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
+from .nodes import Aggregate, Generate, Join, Node, Opaque, QuerySet, Select, SetOp, Source, TopK, Union, Windowed
 from .reconcile import ANY, NONE, compatible, pruned, reconcile
 
 Lineage = dict[str, KeyTerm | None]
@@ -35,6 +35,9 @@ class Inference:
         if isinstance(n, Select):
             below = self.lineage(n.child)
             return {c: self._term(e, below) for c, e in n.columns.items()} if n.columns else below
+        if isinstance(n, Generate):
+            below = self.lineage(n.child)
+            return {c: self._term(e, below) for c, e in n.columns.items()} | {n.made: None}
         if isinstance(n, Aggregate):
             below = self.lineage(n.child)
             return {c: self._term(e, below) if n.sets is None else None for c, e in n.keys.items()} | dict.fromkeys(n.aggs)
@@ -71,7 +74,7 @@ class Inference:
 
     def keys(self, n: Node) -> frozenset[KeyTerm]:
         """The finest key set that suits the node: ANY if it has no wish, NONE if nothing suits."""
-        if isinstance(n, (Source, Select, Union)):
+        if isinstance(n, (Source, Select, Generate, Union)):
             return ANY
         if isinstance(n, Aggregate):
             below = self.lineage(n.child)

@@ -40,6 +40,20 @@ class Select(Node):
         return (self.child,)
 
 
+@dataclass(eq=False)
+class Generate(Node):
+    """Several rows for each of the child's: its ``columns``, and what the generator ``expr`` gives as ``made``."""
+
+    child: Node = None
+    columns: dict[str, str] = field(default_factory=dict)
+    expr: str = ""
+    made: str = "made"
+
+    @property
+    def children(self):
+        return (self.child,)
+
+
 @dataclass(eq=False)
 class Aggregate(Node):
     """``aggs``: output name to (function, argument); see ``operators.decompose`` for the functions."""

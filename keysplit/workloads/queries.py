@@ -10,12 +10,12 @@ from pyspark.sql import functions as F
 from keysplit.functions import splitter
 from keysplit.functions.splitter import Capability, restrict, shown
 from keysplit.functions.terms import Div, Mask, Mod, Offset, Opaque, Prefix, Trunc, term
-from keysplit.operators import asof, audit, meters, skew
+from keysplit.operators import arrow_agg, asof, audit, meters, skew
 from keysplit.operators.engine import CENTRAL_ONLY, SHIP_RAW, Engine
 from keysplit.plans import search
 from keysplit.plans.cost import CostModel, NodeStats, collect_stats, plan_partitioning
 from keysplit.plans.infer import Inference
-from keysplit.plans.nodes import Aggregate, Join, QuerySet, Select, SetOp, TopK, Union, Windowed
+from keysplit.plans.nodes import Aggregate, Generate, Join, QuerySet, Select, SetOp, TopK, Union, Windowed
 from keysplit.plans.planner import optimise
 from keysplit.plans.reconcile import reconcile
 from keysplit.sources import views
@@ -163,12 +163,12 @@ _node("topk_two_phase", lambda s: TopK("k", Select("x", s, _S | {"seq": "seq", "
 
 @query("sliding_by_panes", sql.on_l("SELECT p + off AS w, src, CAST(sum(n) AS BIGINT) AS n_bytes FROM (SELECT t // 90 AS p, src, sum(len) AS n FROM pkt GROUP BY ALL), range(4) r(off) GROUP BY ALL"))
 def sliding_by_panes(spark, sf_dir):
-    """Windows of four panes, one pane apart: each pane is summed once and counted to the windows it is in."""
-    panes = answer(spark, sf_dir, QuerySet(Aggregate("panes", sets.stream(), {"p": "t div 90", "src": "src"}, {"n": ("sum", "len")})), FULL)
-    return panes.select(F.explode(F.sequence(F.col("p"), F.col("p") + 3)).alias("w"), "src", "n").groupBy("w", "src").agg(F.sum("n").alias("n_bytes"))
+    """Windows of four panes, one pane apart: each pane is summed once and counted to the windows it is in, all inside partitions."""
+    return answer(spark, sf_dir, sets.panes(), FULL)
 
 
 workload("enrich_dim", sets.nations, FULL, sql.on_l("SELECT n_name AS nation, CAST(count(*) AS BIGINT) AS n, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt JOIN supplier ON src = s_suppkey JOIN nation ON s_nationkey = n_nationkey GROUP BY ALL"))
+workload("generate_local", lambda: QuerySet(Aggregate("bits", Generate("each", sets.stream(), {"src": "src", "dst": "dst"}, "explode(sequence(0L, len % 3))", "k"), {"src": "src", "k": "k"}, {"n": ("count", "*")})), FULL, sql.on_l("SELECT src, k, count(*) AS n FROM (SELECT src, unnest(range(0, len % 3 + 1)) AS k FROM pkt) GROUP BY ALL"))
 workload("join_shifted_central", sets.shifted, FULL, sql.on_l("SELECT a.src, b.dst, a_n, b_n FROM a JOIN b ON a.src = b.src + 1", _pairs_sql("a", "len > 25", "src"), _pairs_sql("b", "len > 40")))
 workload("mask_negative_local", sets.masked, split_by("high", frozenset({term("src", Offset(-50), Mask(-16))})), sql.on_l("SELECT (src - 50) & -16 AS high, count(*) AS n, CAST(sum(len) AS BIGINT) AS n_bytes FROM pkt GROUP BY ALL"))
 
@@ -239,6 +239,12 @@ def subsuper_approx_median(spark, sf_dir):
     return answer(spark, sf_dir, QuerySet(Aggregate("g", sets.stream(), {"dst": "dst"}, {"mid_len": ("approx_median", "len")})), OPTIMISED)
 
 
+@query("subsuper_user_arrow", sql.on_l("SELECT dst, sport, list_reverse_sort(list(DISTINCT len))[2] AS second_len FROM pkt GROUP BY ALL"))
+def subsuper_user_arrow(spark, sf_dir):
+    """A user's own aggregate over Arrow batches, from states of partitions: the second largest length."""
+    return arrow_agg.aggregate(views.pkt_l(spark, sf_dir), {"dst": "dst", "sport": "sport"}, "second_len", sets.SECOND_LARGEST)
+
+
 # -- splits
 
 _SLICE = {"src": sql.slice_of(["src"], 8), "pair": sql.slice_of(["dst", "src"], 8), "four": sql.slice_of(["dport", "dst", "sport", "src"], 8), "dst": sql.slice_of(["dst"], 8), "net": sql.slice_of(["src & 65520"], 8), "subnet": sql.slice_of(["dst", "src & 65520"], 8), "epoch": sql.slice_of(["t // 365"], 8)}

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from keysplit.plans.nodes import Aggregate, Join, QuerySet, Select, Source, Union, Windowed
+import struct
+
+from keysplit.operators.arrow_agg import ArrowAggregate
+from keysplit.plans.nodes import Aggregate, Generate, Join, QuerySet, Select, Source, Union, Windowed
 
 PKT_L = ("seq", "t", "src", "dst", "sport", "dport", "flags", "len")
 PKT_E = ("seq", "ts", "t", "src", "dst", "k", "sport", "dport", "flags", "len")
@@ -93,7 +96,26 @@ def large(n: int = 50) -> QuerySet:
     return QuerySet(*roots)
 
 
-def shifted(split_terms: bool = False) -> QuerySet:
+def _second(batch) -> bytes:
+    return _best_two(batch.column(0).drop_null().to_pylist())
+
+
+def _best_two(values: list[int]) -> bytes:
+    return struct.pack(f"<{min(2, len(set(values)))}q", *sorted(set(values))[-2:])
+
+
+#: a user's own aggregate: the state is the two largest values
+SECOND_LARGEST = ArrowAggregate(("len",), _second, lambda a, b: _best_two([*struct.unpack(f"<{len(a) // 8}q", a), *struct.unpack(f"<{len(b) // 8}q", b)]), lambda s: struct.unpack("<2q", s)[0] if len(s) == 16 else None, "bigint")
+
+
+def panes() -> QuerySet:
+    """Sliding windows of four panes: a pane is summed once and counted to each window that it is in."""
+    pane = Aggregate("panes", stream(), {"p": "t div 90", "src": "src"}, {"n": ("sum", "len")})
+    windows = Generate("windows", pane, {"src": "src", "n": "n"}, "explode(sequence(p, p + 3))", "w")
+    return QuerySet(Aggregate("sliding", windows, {"w": "w", "src": "src"}, {"n_bytes": ("sum", "n")}))
+
+
+def shifted() -> QuerySet:
     """Sources beside their neighbours' destinations: the join's sides differ by an offset, so no split by source suits it."""
     s = stream()
     a = Aggregate("a", s, {"src": "src"}, {"a_n": ("count", "*")}, where="len > 25")

@@ -43,3 +43,36 @@ def test_user_aggregate(spark, data):
     run = Engine(Inference(spark, one), {"pkt": views.pkt_l(spark, data)}).run(NAIVE)
     assert run.plan.place["g"] == "partials"
     assert sorted(r["spread"] for r in run.results["g"].collect()) == sorted(r["s"] for r in views.pkt_l(spark, data).groupBy("dst").agg((F.max("len") - F.min("len")).alias("s")).collect())
+
+
+def test_arrow_aggregate(spark, data):
+    from keysplit.functions import splitter
+    from keysplit.operators import arrow_agg
+
+    rows = [(k, k % 3, None if k % 50 == 0 else k % 4, 1 if k % 2 else None, 0, 0, 1, None if k % 7 == 0 else k % 90 - 40) for k in range(5000)]
+    df = spark.createDataFrame(rows, "seq long, t long, src long, dst long, sport long, dport long, flags long, len long").repartition(5)
+    want = {}
+    for r in rows:
+        want.setdefault((r[2], r[3]), set()).add(r[7])
+    want = {k: (sorted(x for x in v if x is not None) or [None])[-2:] for k, v in want.items()}
+    want = {k: v[0] if len(v) == 2 else None for k, v in want.items()}
+    got = arrow_agg.aggregate(df, {"src": "src", "dst": "dst"}, "second", sets.SECOND_LARGEST)
+    assert {(r["src"], r["dst"]): r["second"] for r in got.collect()} == want and got.count() == len(want)
+    placed = splitter.moved(splitter.assign_pid(df, BY_SRC, 4), 4)
+    inside = arrow_agg.aggregate(placed, {"src": "src", "dst": "dst"}, "second", sets.SECOND_LARGEST, local=(splitter.PID,))
+    assert {(r["src"], r["dst"]): r["second"] for r in inside.collect()} == want
+    assert "Exchange hashpartitioning" not in inside._jdf.queryExecution().executedPlan().toString()
+    assert arrow_agg.aggregate(df.limit(0), {"src": "src"}, "second", sets.SECOND_LARGEST).count() == 0
+    assert arrow_agg.aggregate(df, {}, "second", sets.SECOND_LARGEST).collect()[0]["second"] == 48
+
+
+def test_generators_and_limits(spark, data):
+    from keysplit.functions.terms import parse
+    from keysplit.plans.planner import optimise
+
+    assert parse(spark, "explode(sequence(1, src))") is None and parse(spark, "uuid()") is None
+    i = Inference(spark, sets.panes())
+    assert optimise(i, BY_SRC).place == {"panes": "partition", "windows": "partition", "sliding": "partition"}
+    a = Advisor(spark, sets.chain(), {"pkt": views.pkt_l(spark, data)}, capability=Capability(attrs=frozenset({"dst"}), max_parts=3))
+    assert a.engine.m == 3 and a.recommend().keys == BY_DST
+    assert a.run().results["succession"].count() == a.run(CENTRAL_ONLY).results["succession"].count()
