@@ -12,14 +12,18 @@ null text counts as the empty one. Repeated texts are encoded once; an empty tab
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common, vocab
 
 TOKENIZER = "byte_bpe_50k.json"
 LIMIT = 512
-STORE = "digest string, tokenizer string, n_tokens long"
+STORE = "digest binary, tokenizer string, n_tokens long"
+
+
+def _digest() -> Column:
+    return F.unhex(F.sha2(F.col("text").cast("binary"), 256))
 
 
 def _encode(texts: DataFrame, tokenizer: str) -> DataFrame:
@@ -29,23 +33,23 @@ def _encode(texts: DataFrame, tokenizer: str) -> DataFrame:
         words = vocab.shared_counts(tokenizer)
         return [(d, words.count(t)) for d, t in zip(digests, ts, strict=True)]
 
-    return common.by_rows(texts, "digest string, n_tokens long", rows, 256)
+    return common.by_rows(texts, "digest binary, n_tokens long", rows, 256)
 
 
 def counted(docs: DataFrame, store: str, tokenizer: str = TOKENIZER, limit: int = LIMIT) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit; ``store`` is the folder of stored counts (made if absent)."""
     spark, version = docs.sparkSession, vocab.version(tokenizer)
     text = common.texts(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    marked = common.settled(text.select("doc_id", F.sha2(F.col("text").cast("binary"), 256).alias("digest"), F.octet_length("text").cast("long").alias("n_bytes")), "digests")
+    marked = common.settled(text.select("doc_id", _digest().alias("digest"), F.octet_length("text").cast("long").alias("n_bytes")), "digests")
     stored = _stored(spark, store).filter(F.col("tokenizer") == version).select("digest", "n_tokens")
-    each = common.settled(marked.groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n")), "distinct-digests")
+    each = marked.groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n"))
     misses = each.drop("n").join(stored, "digest", "left_anti")
-    one = text.withColumn("digest", F.sha2(F.col("text").cast("binary"), 256)).join(misses.hint("shuffle_hash"), ["doc_id", "digest"], "left_semi")
+    one = text.withColumn("digest", _digest()).join(misses.hint("shuffle_hash"), ["doc_id", "digest"], "left_semi")
     # a null or repeated doc_id could name several rows, or none, of one digest: the few that are left come by digest
     _encode(one.select("digest", "text"), tokenizer).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens")).withColumn("tokenizer", F.lit(version)).select("digest", "tokenizer", "n_tokens").write.mode("append").parquet(store)
     known = _stored(spark, store).filter(F.col("tokenizer") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
     if misses.filter("doc_id is null").limit(1).count():
-        rest = text.filter("doc_id is null").withColumn("digest", F.sha2(F.col("text").cast("binary"), 256)).join(known, "digest", "left_anti")
+        rest = text.filter("doc_id is null").withColumn("digest", _digest()).join(known, "digest", "left_anti")
         _encode(rest.select("digest", "text").dropDuplicates(["digest"]), tokenizer).withColumn("tokenizer", F.lit(version)).select("digest", "tokenizer", "n_tokens").write.mode("append").parquet(store)
         known = _stored(spark, store).filter(F.col("tokenizer") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
     return common.joined(marked, known, "digest", each).select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
