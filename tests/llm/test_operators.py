@@ -394,17 +394,18 @@ def test_payloads_come_back(docs, odd, empty):
     assert all(len(r["rgb"]) == 3 * r["height"] * r["width"] for r in pixels)
 
 
-def test_serial_reading_agrees(monkeypatch, docs):
-    data = [media.encode(media.padded(t)) for _, t in texts(docs)[:5]]
-    fast = [media.read(d) for d in data]
-    monkeypatch.setattr(media, "_alike_dc", lambda *a: False)
-    monkeypatch.setattr(media, "_alike_ac", lambda *a: False)
-    for d, f in zip(data, fast, strict=True):
-        slow = media.read(d)
+def test_serial_reading_agrees(docs):
+    payloads = [media.padded(t) for _, t in texts(docs)[:6]] + [bytes(range(256)) * 3, b"\xff" * 192, b"e t" * 640]
+    data = media.encode_many(payloads)
+    assert [media.encode(p) for p in payloads] == data
+    fast = media.read_many(data)
+    for d, f, p in zip(data, fast, payloads, strict=True):
+        slow = media.read_serially(d)
         assert all((a.blocks == b.blocks).all() for a, b in zip(slow.components, f.components, strict=True))
-        assert (media.rgb(slow) == media.rgb(f)).all()
-    with pytest.raises(ValueError):
-        media.read(data[0][:-40])
+        assert (media.rgb(slow) == media.rgb(f)).all() and media.payload_of(f) == p
+    for k in (2, 40, len(data[0]) // 2):
+        with pytest.raises(ValueError):
+            media.read(data[0][:-k])
     with pytest.raises(ValueError):
         media.read(b"not a picture")
 
@@ -563,7 +564,8 @@ def test_any_progressive_picture_is_read(sampling, size, restart):
     for low in (1, 0):
         for c in (0, 2, 1):
             w.ac_more(c, 1, 63, low)
-    image = media.read(w.data())
+    image, slow = media.read(w.data()), media.read_serially(w.data())
+    assert all((a.blocks == b.blocks).all() for a, b in zip(image.components, slow.components, strict=True))
     for c, want in zip(image.components, blocks, strict=True):
         got, seen = c.blocks, want.copy()
         seen[c.high :, :, 1:] = seen[:, c.wide :, 1:] = 0  # what no single-component scan covers
