@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from . import common
 
 SIZE = 4 << 20
+TEXTS = 1 << 16  # of a block at most, so that 16 bits number them
 
 
 def packed(value: object, level: int = 1) -> bytes:
@@ -43,7 +44,7 @@ def gathered(batches: Iterator[pa.RecordBatch], size: int = SIZE) -> Iterator[tu
             new = [(t or "").encode() for t in part.column(1).to_pylist()]
             texts += new
             held += sum(map(len, new))
-            if held >= size or len(ids) >= 1 << 18:
+            if held >= size or len(ids) + 4096 > TEXTS:
                 yield block, ids, texts
                 block, ids, texts, held = block + 1, [], [], 0
     if ids:

@@ -78,14 +78,16 @@ def pairs(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
     return code
 
 
-def distinct(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The distinct codes, rising, and the place of each code among them."""
-    order = np.argsort(codes)
-    rising = codes[order]
+def by_text(codes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct codes, rising; then, code by code, the place of each occurrence among them and its text.
+
+    Codes of 48 bits and at most ``blocks.TEXTS`` texts fit into one number, which sorts much faster than an index does.
+    """
+    size = np.diff(np.concatenate([starts, [len(codes)]]))
+    key = np.sort(codes << np.uint64(16) | np.repeat(np.arange(len(starts), dtype=np.uint64), size))
+    rising = key >> np.uint64(16)
     new = np.concatenate([[True], rising[1:] != rising[:-1]])
-    back = np.empty(len(codes), np.int64)
-    back[order] = np.cumsum(new) - 1
-    return rising[new], back
+    return rising[new], np.cumsum(new) - 1, (key & np.uint64(0xFFFF)).astype(np.int64)
 
 
 def closed(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -342,12 +344,12 @@ def _score(buckets: int, n_train: int, n_distinct: int):
                 got[kind, b] = data
         ids, held, texts = own
         data, starts = closed(texts)
-        codes, back = distinct(pairs(data, starts))
+        codes, place, text = by_text(pairs(data, starts), starts)
         of = bucket_of(codes, buckets)
         logs = np.empty(len(codes))
         for b in np.unique(of).tolist():
             logs[of == b] = np.frombuffer(got["pair", b], np.float32)
-        scores = np.add.reduceat(logs[back], starts) / math.log(10)
+        scores = np.bincount(text, logs[place], len(starts)) / math.log(10)
         words = sorted(set().union(*map(bytes.split, texts), [END]))
         of = word_bucket(words, buckets)
         count = np.empty(len(words), np.int64)
