@@ -2,6 +2,11 @@
 
 Toxic documents go; one document of each group of near-duplicates stays; documents contaminated by the
 benchmark go; personal data is masked; what is left is packed into sequences.
+
+Defined results: every stage takes any columns besides doc_id and text and, but for the last, gives them back as they
+came (n_chars follows a masked text). Null and empty texts are neither toxic nor contaminated nor masked; all texts
+without a word are near-duplicates of each other, so one row of them stays; a row without a doc_id takes part like
+others; of rows that repeat doc_id and text one stays; empty tables go through and give no rows.
 """
 
 from __future__ import annotations
