@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,6 +22,48 @@ def network_load(run: Run, root_host: int = 0) -> DataFrame:
     return every.agg(F.count("*").alias("all_rows"), F.coalesce(F.sum((F.col(HID) != root_host).cast("long")), F.lit(0)).alias("remote_rows"))
 
 
+def over_hosts(run: Run, m: int, hosts: tuple[int, ...], per_host: int = 2) -> DataFrame:
+    """Arrivals at the root for several host counts from one run over ``m`` partitions, whole inside them: (hosts, all_rows, remote_rows).
+
+    m is a multiple of every hosts x per_host. Equal slices of the hash's range nest, so that partition p of m is part
+    of partition p div (m / n) of n; no rows are read again.
+    """
+    parts = [df.groupBy(PID).agg(F.count("*").alias("n")) for _, df in run.shipped]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.union(p)
+    host = lambda h: F.call_function("div", F.col(PID), F.lit(m // h))
+    each = F.explode(F.array(*[F.struct(F.lit(h).cast("long").alias("hosts"), host(h).alias("hid")) for h in hosts]))
+    if any(m % (h * per_host) for h in hosts):
+        raise ValueError(f"{m} partitions do not make whole partitions for {hosts} hosts of {per_host}")
+    return out.select("n", each.alias("x")).groupBy("x.hosts").agg(F.sum("n").alias("all_rows"), F.coalesce(F.sum(F.when(F.col("x.hid") != 0, F.col("n"))), F.lit(0)).alias("remote_rows"))
+
+
+def round_robin_partials(df: DataFrame, keys: dict[str, str], seq: str, hosts: tuple[int, ...], per_host: int = 2) -> DataFrame:
+    """Partial groups that arrive at the root under round robin: (hosts, level, all_rows, remote_rows), from one grouping.
+
+    level: partition or host, where the partials are made. A group keeps, as bits, which remainders of the arrival number
+    its rows have; the partitions and hosts that hold it follow by folding the bits.
+    """
+    wide = math.lcm(*(h * per_host for h in hosts))
+    if wide > 62:
+        raise ValueError("the host counts have no common multiple of 62 partitions or fewer")
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.col(seq), F.lit(wide)).cast("int"))
+    groups = df.groupBy(*[F.expr(e).alias(c) for c, e in keys.items()]).agg(F.bit_or(bit).alias("seen"))
+    rows = []
+    for h in hosts:
+        m = h * per_host
+        parts = F.lit(0).cast("long")
+        for k in range(0, wide, m):
+            parts = parts.bitwiseOR(F.shiftrightunsigned("seen", k))
+        parts = parts.bitwiseAND(F.lit((1 << m) - 1).cast("long"))
+        on_host = [parts.bitwiseAND(F.lit(((1 << per_host) - 1) << (k * per_host)).cast("long")) for k in range(h)]
+        held = [(x != 0).cast("long") for x in on_host]
+        rows.append(F.struct(F.lit(h).cast("long").alias("hosts"), F.lit("partition").alias("level"), F.bit_count(parts).cast("long").alias("all"), (F.bit_count(parts) - F.bit_count(on_host[0])).cast("long").alias("remote")))
+        rows.append(F.struct(F.lit(h).cast("long").alias("hosts"), F.lit("host").alias("level"), sum(held[1:], held[0]).alias("all"), sum(held[1:], F.lit(0).cast("long")).alias("remote")))
+    return groups.select(F.explode(F.array(*rows)).alias("x")).groupBy("x.hosts", "x.level").agg(F.sum("x.all").alias("all_rows"), F.sum("x.remote").alias("remote_rows"))
+
+
 def by_query(run: Run) -> DataFrame:
     """Rows shipped for each query and host."""
     out = None

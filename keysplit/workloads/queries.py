@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -525,6 +526,21 @@ def _loads(spark, sf_dir, make: Callable[[], QuerySet], configs: dict[str, Confi
     return _union(parts)
 
 
+def _all_loads(spark, sf_dir, make: Callable[[], QuerySet], configs: dict[str, Config], hosts: tuple[int, ...] = (1, 2, 3, 4)) -> DataFrame:
+    """The same for all host counts at once, where the first query is all that ships partials, or nothing does."""
+    qs, parts, wide = make(), [], math.lcm(*(2 * h for h in hosts))
+    e = engine(spark, sf_dir, qs, hosts=wide // 2, move=False)
+    first = qs.leaves()[0]
+    source = e.sources["pkt"].filter(first.where) if first.where else e.sources["pkt"]
+    level = {c.partials: n for n, c in configs.items() if not c.keys}
+    name = F.create_map(*[F.lit(x) for k, n in level.items() for x in (k, n)])
+    parts.append(meters.round_robin_partials(source, first.keys, "seq", hosts).select(name[F.col("level")].alias("config"), "hosts", "all_rows", "remote_rows"))
+    for n, c in configs.items():
+        if c.keys:
+            parts.append(meters.over_hosts(e.run(c), wide, hosts).select(F.lit(n).alias("config"), "hosts", "all_rows", "remote_rows"))
+    return _union(parts)
+
+
 def _load_sql(rows: dict[str, str], hosts: tuple[int, ...] = (1, 2, 3, 4)) -> str:
     """rows: by configuration, SQL of the rows shipped, with their partition as ``pid``; {m} partitions."""
     out = []
@@ -568,27 +584,27 @@ _W2_SQL = {
     "opt_join_central": f"SELECT hid FROM (SELECT DISTINCT {_own(['dst', 'src & 65520'])} // 2 AS hid, {_W2_KEYS} FROM pkt) UNION ALL SELECT {_own(['dst', 'src & 65520'])} // 2 FROM pkt",
 }
 
-query("net_load_w1", sql.on_l(_load_sql(_W1_SQL)))(lambda spark, sf_dir: _loads(spark, sf_dir, sets.suspicious, _W1))
+query("net_load_w1", sql.on_l(_load_sql(_W1_SQL)))(lambda spark, sf_dir: _all_loads(spark, sf_dir, sets.suspicious, _W1))
 query("net_load_w2", sql.on_l(_load_sql(_W2_SQL), sql.RANKED))(lambda spark, sf_dir: _loads(spark, sf_dir, sets.subnet_jitter, _W2))
-query("net_load_w3", sql.on_l(_load_sql(_W3_SQL), sql.COUNTS, sql.PEAK))(lambda spark, sf_dir: _loads(spark, sf_dir, sets.chain, _W3))
+query("net_load_w3", sql.on_l(_load_sql(_W3_SQL), sql.COUNTS, sql.PEAK))(lambda spark, sf_dir: _all_loads(spark, sf_dir, sets.chain, _W3))
 _W3_LOADS = f"loads AS ({_load_sql(_W3_SQL)})"
 
 
 @query("overload_drops", sql.on_l("SELECT config, hosts, all_rows, greatest(0, all_rows - 20000) AS dropped, CAST(greatest(0, all_rows - 20000) * 1000 // all_rows AS BIGINT) AS dropped_permille FROM loads", sql.COUNTS, sql.PEAK, _W3_LOADS))
 def overload_drops(spark, sf_dir):
     """A root that can take in 20,000 rows an interval."""
-    d = meters.drops(_loads(spark, sf_dir, sets.chain, _W3), 20_000)
+    d = meters.drops(_all_loads(spark, sf_dir, sets.chain, _W3), 20_000)
     return d.select("config", "hosts", "all_rows", F.col("dropped").cast("long").alias("dropped"), "dropped_permille")
 
 
 @query("scaling_slope", sql.on_l("SELECT config, CAST(max_by(all_rows, hosts) * 100 // min_by(all_rows, hosts) AS BIGINT) AS growth_pct, round(regr_slope(all_rows, hosts), 3) AS rows_per_host FROM loads GROUP BY config", sql.COUNTS, sql.PEAK, _W3_LOADS))
 def scaling_slope(spark, sf_dir):
-    return meters.slope(_loads(spark, sf_dir, sets.chain, _W3))
+    return meters.slope(_all_loads(spark, sf_dir, sets.chain, _W3))
 
 
 @query("load_reduction", sql.on_l("SELECT a.config, a.hosts, CAST((b.all_rows - a.all_rows) * 1000 // b.all_rows AS BIGINT) AS less_permille FROM loads a JOIN loads b ON a.hosts = b.hosts AND b.config = 'naive' WHERE a.config <> 'naive'", sql.COUNTS, sql.PEAK, _W3_LOADS))
 def load_reduction(spark, sf_dir):
-    return meters.reduction(_loads(spark, sf_dir, sets.chain, _W3), "naive")
+    return meters.reduction(_all_loads(spark, sf_dir, sets.chain, _W3), "naive")
 
 
 @query("cost_vs_measured", sql.on_l("SELECT 'pair' AS split, n1 * 32 AS model_bytes, n1 AS measured_rows FROM sizes UNION ALL SELECT 'dst', n1 * 32, n1 FROM sizes UNION ALL SELECT 'src', n3 * 32, n3 FROM sizes UNION ALL SELECT 'none', n0 * 64, n0 FROM sizes", *_CHAIN))

@@ -290,3 +290,18 @@ def test_streams_have_splits_of_their_own(spark):
     assert sum(len(p.queries) for p in parts.values()) == 50
     joined = QuerySet(Join("j", Aggregate("a", Source("x", ("k",)), {"k": "k"}, {"n": ("count", "*")}), Aggregate("b", Source("y", ("k",)), {"k": "k"}, {"n": ("count", "*")}), (("k", "k"),), columns={"k": "l.k"}))
     assert list(search.streams(joined)) == [("x", "y")]
+
+
+def test_loads_of_all_host_counts_at_once(spark, data):
+    """The short way equals a run for each host count."""
+    from keysplit.workloads import queries
+
+    for make, configs in ((sets.suspicious, queries._W1), (sets.chain, queries._W3)):
+        slow = queries._loads(spark, data, make, configs, (1, 3))
+        fast = queries._all_loads(spark, data, make, configs, (1, 3))
+        assert rows(slow) == rows(fast) and slow.count() == 2 * len(configs)
+    with pytest.raises(ValueError):
+        meters.round_robin_partials(views.pkt_l(spark, data), {"src": "src"}, "seq", (5, 7, 9))
+    e = engine(spark, data, sets.chain(), hosts=4, move=False)
+    with pytest.raises(ValueError):
+        meters.over_hosts(e.run(split_by("full", BY_SRC)), 8, (3,))
