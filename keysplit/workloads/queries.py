@@ -14,7 +14,7 @@ from keysplit.functions.terms import Div, Mask, Mod, Offset, Opaque, Prefix, Tru
 from keysplit.operators import arrow_agg, asof, audit, meters, skew
 from keysplit.operators.engine import CENTRAL_ONLY, SHIP_RAW, Engine
 from keysplit.plans import search
-from keysplit.plans.cost import CostModel, NodeStats, collect_stats, plan_partitioning
+from keysplit.plans.cost import CostModel, collect_many, collect_stats, plan_partitioning
 from keysplit.plans.infer import Inference
 from keysplit.plans.nodes import Aggregate, Generate, Join, QuerySet, Select, SetOp, TopK, Union, Windowed
 from keysplit.plans.planner import optimise
@@ -415,10 +415,11 @@ _BEST = [("chain", "(src)"), ("fanout", "(dst, src)"), ("subnet_jitter", "(dst,
 
 @query("best_keyset", sql.values(["query_set", "keys"], _BEST))
 def best_keyset(spark, sf_dir):
-    rows = []
+    engines = {base: engine(spark, sf_dir, _SETS[base]()) for base in {name.partition(",")[0] for name, _ in _BEST}}
+    stats, rows = collect_many(engines), []
     for name, _ in _BEST:
         base, _, forced = name.partition(",")
-        model = _model(spark, sf_dir, _SETS[base](), force_central=("ranked", "jitter") if forced else ())
+        model = CostModel(engines[base].inference, stats[base], force_central=("ranked", "jitter") if forced else ())
         rows.append((name, shown(search.levelwise(model).keys)))
     return frame(spark, "query_set string, keys string", rows)
 
