@@ -22,22 +22,26 @@ BY_DST = frozenset({DST})
 SUBNET_DST = frozenset({NET, DST})
 
 
-def sources(spark: SparkSession, sf_dir: str, view: str = "l") -> dict[str, DataFrame]:
-    """The streams and dimensions that the query sets name."""
-    table = lambda name: views.table(spark, sf_dir, name)
-    return {
-        "pkt": views.pkt_l(spark, sf_dir) if view == "l" else views.pkt_e(spark, sf_dir),
-        "pkt_e": views.pkt_e(spark, sf_dir),
-        "suppliers": table("supplier").join(table("nation"), F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").cast("long").alias("s_suppkey"), "n_name"),
-        "orders": table("orders").select(F.col("o_custkey").alias("customer"), F.col("o_orderpriority").alias("priority"), F.col("o_orderstatus").alias("status"), F.datediff(F.to_date("o_orderdate"), F.lit("1995-01-01").cast("date")).cast("long").alias("day"), F.round(F.col("o_totalprice") * 100).cast("long").alias("cents")),
-        "conversations": table("conversations").select("conv_id", "turn", "role", F.length("text").cast("long").alias("n_chars")),
-        "documents": table("documents").select("lang", "source", F.col("n_chars").cast("long").alias("n_chars")),
-    }
+def source(spark: SparkSession, sf_dir: str, name: str, view: str = "l") -> DataFrame:
+    """A stream or dimension that the query sets name; only what is asked for is opened."""
+    table = lambda n: views.table(spark, sf_dir, n)
+    if name == "pkt":
+        return views.pkt_l(spark, sf_dir) if view == "l" else views.pkt_e(spark, sf_dir)
+    if name == "pkt_e":
+        return views.pkt_e(spark, sf_dir)
+    if name == "suppliers":
+        return table("supplier").join(table("nation"), F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").cast("long").alias("s_suppkey"), "n_name")
+    if name == "orders":
+        day = F.datediff(F.to_date("o_orderdate"), F.lit("1995-01-01").cast("date")).cast("long")
+        return table("orders").select(F.col("o_custkey").alias("customer"), F.col("o_orderpriority").alias("priority"), F.col("o_orderstatus").alias("status"), day.alias("day"), F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
+    if name == "conversations":
+        return table("conversations").select("conv_id", "turn", "role", F.length("text").cast("long").alias("n_chars"))
+    return table(name).select("lang", "source", F.col("n_chars").cast("long").alias("n_chars"))
 
 
 def engine(spark: SparkSession, sf_dir: str, qs: QuerySet, hosts: int = 4, view: str = "l", move: bool = True, per_host: int | None = 2) -> Engine:
-    named = sources(spark, sf_dir, view)
-    return Engine(Inference(spark, qs), {n.name: named[n.name] for n in qs.nodes if isinstance(n, Source)}, hosts, per_host, move=move)
+    named = {n.name: source(spark, sf_dir, n.name, view) for n in qs.nodes if isinstance(n, Source)}
+    return Engine(Inference(spark, qs), named, hosts, per_host, move=move)
 
 
 def answer(spark: SparkSession, sf_dir: str, qs: QuerySet, config: Config, root: str | None = None, view: str = "l") -> DataFrame:
