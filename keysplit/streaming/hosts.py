@@ -9,15 +9,16 @@ suits all three queries. State is one packed value for each open epoch, and the
 from __future__ import annotations
 
 import io
+import sys
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 from keysplit.functions import splitter
-from keysplit.ship import ship
 
 OUT = "tb long, src long, max_now long, max_before long"
 #: state of this kind needs the store that keeps it on disk
@@ -82,6 +83,7 @@ class ChainHost(StatefulProcessor):
 
 def chain(packets: DataFrame, keys: frozenset, m: int, length: int) -> DataFrame:
     """Pair counts, peaks and successive peaks of a stream of packets with a watermark on ``ts``, on m hosts that share nothing."""
-    ship(packets.sparkSession)
+    # the state's classes go by value: the process on the driver that reads them first has no package path
+    cloudpickle.register_pickle_by_value(sys.modules[__name__])
     split = splitter.assign_pid(packets.select("ts", "t", "src", "dst"), keys, m).withColumn("dst", F.col("dst").cast("string"))
     return split.groupBy(splitter.PID).transformWithStateInPandas(ChainHost(length), OUT, "Append", "EventTime")
