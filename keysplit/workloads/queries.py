@@ -654,8 +654,10 @@ def _n(rows: str) -> str:
 
 _N0, _N1, _N2, _N3 = _n("SELECT 1 FROM pkt"), _n("SELECT 1 FROM counts"), _n("SELECT 1 FROM peak"), _n(sql.SUCCESSION)
 # partials arrive and are read by the root's half of the query; hosts read the stream
-_W1_WORK = {"naive": (f"2 * {_n(_W1_SQL['naive'])}", _N0), "optimised": (f"2 * {_n(_W1_SQL['optimised'])}", _N0), "partitioned": (_n(_W1_SQL["partitioned"]), _N0)}
+_CENTRAL = {"central": CENTRAL_ONLY}
+_W1_WORK = {"central": (_N0, "0"), "naive": (f"2 * {_n(_W1_SQL['naive'])}", _N0), "optimised": (f"2 * {_n(_W1_SQL['optimised'])}", _N0), "partitioned": (_n(_W1_SQL["partitioned"]), _N0)}
 _W3_WORK = {
+    "central": (f"{_N0} + {_N1} + 2 * {_N2}", "0"),
     "naive": (f"2 * {_n(_W3_SQL['naive'])} + {_N1} + 2 * {_N2}", _N0),
     "optimised": (f"2 * {_n(_W3_SQL['optimised'])} + {_N1} + 2 * {_N2}", _N0),
     "partial": (f"2 * {_N1} + 2 * {_N2}", _N0),
@@ -673,9 +675,9 @@ _W2_WORK = {
     "opt": (f"{_NJ} + {_W2_NET}", f"6 * {_N0}"),
     "opt_join_central": (f"{_RAW_JOIN} + {_W2_NET}", f"2 * {_N0}"),
 }
-query("cpu_load_w1", sql.on_l(_work_sql(_W1_WORK)))(lambda spark, sf_dir: _works(spark, sf_dir, sets.suspicious, _W1))
+query("cpu_load_w1", sql.on_l(_work_sql(_W1_WORK)))(lambda spark, sf_dir: _works(spark, sf_dir, sets.suspicious, _CENTRAL | _W1))
 query("cpu_load_w2", sql.on_l(_work_sql(_W2_WORK), sql.RANKED))(lambda spark, sf_dir: _works(spark, sf_dir, sets.subnet_jitter, _W2))
-query("cpu_load_w3", sql.on_l(_work_sql(_W3_WORK), sql.COUNTS, sql.PEAK))(lambda spark, sf_dir: _works(spark, sf_dir, sets.chain, _W3))
+query("cpu_load_w3", sql.on_l(_work_sql(_W3_WORK), sql.COUNTS, sql.PEAK))(lambda spark, sf_dir: _works(spark, sf_dir, sets.chain, _CENTRAL | _W3))
 
 
 _W1_HOSTS = {"naive": "seq % {m}", "optimised": "seq % {m}", "partitioned": _own(_FOURS)}
