@@ -201,7 +201,7 @@ def predict(net: Network, texts: list[bytes], values: int = 1 << 14) -> list[tup
 def sample(docs: DataFrame, held_mod: int, held_rest: int) -> list[tuple[bytes, str]]:
     """The training sample, by hash: about SAMPLE texts of each language, or an even share of ROWS."""
     known = docs.filter("lang is not null and text is not null and trim(text) <> ''").filter(common.remainder(held_mod) != held_rest)
-    h = F.xxhash64(F.col("doc_id"), F.lit("language sample"))
+    h = F.xxhash64(F.col("doc_id"), F.col("text"), F.lit("language sample"))
     known = known.withColumn("h", h).withColumn("place", F.shiftrightunsigned("h", 11))
     counts = known.groupBy("lang").agg(F.count("*").alias("n"), F.min("place").alias("least")).collect()
     if not counts:
@@ -210,9 +210,10 @@ def sample(docs: DataFrame, held_mod: int, held_rest: int) -> list[tuple[bytes,
     # the least hash of a language is always in, so that none is left out by chance
     limits = [(r["lang"], max(r["least"], int(min(1.0, each / r["n"]) * (1 << 53)))) for r in counts]
     limit = docs.sparkSession.createDataFrame(limits, "lang string, most long")
-    picked = known.join(F.broadcast(limit), "lang").filter("place <= most").select("lang", "text", "h", F.octet_length("text").alias("size"))
+    picked = known.join(F.broadcast(limit), "lang").filter("place <= most")
+    picked = picked.groupBy("lang", "h").agg(F.min("text").alias("text")).withColumn("size", F.octet_length("text"))  # a repeated row counts once
     fits = F.col("size") <= TEXT_BYTES
-    order = Window.partitionBy("lang").orderBy(~fits, "h", F.xxhash64("text"))
+    order = Window.partitionBy("lang").orderBy(~fits, "h")
     ranked = picked.withColumns({"rank": F.row_number().over(order), "upto": F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0))})
     kept = ranked.filter((F.col("rank") == 1) | (fits & (F.col("rank") <= 2 * each) & (F.col("upto") <= BYTES // len(counts))))
     rows = kept.orderBy("h", "lang", "rank").select("lang", F.substring("text", 1, TEXT_BYTES // 4).alias("start"), "text", fits.alias("fits")).select("lang", F.when(F.col("fits"), F.col("text")).otherwise(F.col("start")).alias("text")).collect()
